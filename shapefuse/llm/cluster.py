@@ -47,3 +47,47 @@ def attach_groups(rows: DataFrame, groups: DataFrame, key: str, size: str) -> Da
     out = out.join(light.withColumn("_lk", F.col("_lk").cast("string")), F.col("_jk") == F.col("_lk"), "left")
     both = F.coalesce("_hot", "_cold")
     return out.select(*rows.columns, *[both[c].alias(c) for c in names])
+
+
+#: Bits of the filter that ``likely`` uses, a megabyte each 2**23.
+FILTER_BITS = 1 << 25
+
+
+def likely(rows: DataFrame, key: str, ids: DataFrame, id_: str) -> DataFrame:
+    """Rows whose key may be among ids: all that are, and few others while there are fewer ids than FILTER_BITS.
+
+    The filter is a bitmap of at most FILTER_BITS bits, so its broadcast is bounded; with more ids than that it
+    lets more rows through, and the join that must follow still decides.
+    """
+    bit = lambda c: F.pmod(F.xxhash64(c), F.lit(FILTER_BITS))
+    marks = ids.select(bit(id_).alias("p")).groupBy(F.bitmap_bucket_number("p").alias("_b")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("p")).alias("_m"))
+    out = rows.withColumn("_p", bit(key)).join(F.broadcast(marks), F.bitmap_bucket_number("_p") == F.col("_b"))
+    at = F.bitmap_bit_position("_p")
+    byte = F.conv(F.hex(F.substring(F.col("_m"), (F.expr("int(bitmap_bit_position(_p) div 8)") + 1), F.lit(1))), 16, 10).cast("int")
+    return out.where(F.getbit(byte, F.pmod(at, F.lit(8)).cast("int")) == 1).select(*rows.columns)
+
+
+def components(edges: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
+    """(node, comp) for all nodes of undirected edges; comp is the smallest node that can be reached.
+
+    Each round hooks every component to its smallest neighbour, follows those pointers, renames the edges and drops
+    those inside a component. Only minima are aggregated, so a node with very many edges is no burden to a task.
+    """
+    left = cut(edges.select(F.col(a).alias("x"), F.col(b).alias("y")).where("x != y").distinct())
+    found = None
+    while not left.isEmpty():
+        both = left.unionByName(left.select(F.col("y").alias("x"), F.col("x").alias("y")))
+        up = cut(both.groupBy("x").agg(F.least("x", F.min("y")).alias("p")))
+        for _ in range(3):
+            up = up.join(up.select(F.col("x").alias("p"), F.col("p").alias("q")), "p").select("x", F.col("q").alias("p"))
+        up = cut(up)
+        if found is None:
+            found = up.select(F.col("x").alias("node"), F.col("p").alias("comp"))
+        else:
+            found = found.join(up, found["comp"] == up["x"], "left").select("node", F.coalesce("p", "comp").alias("comp"))
+        found = cut(found)
+        ends = left.join(up.select("x", F.col("p").alias("px")), "x").join(up.select(F.col("x").alias("y"), F.col("p").alias("py")), "y")
+        left = cut(ends.where("px != py").select(F.least("px", "py").alias("x"), F.greatest("px", "py").alias("y")).distinct())
+    if found is None:
+        return left.select(F.col("x").alias("node"), F.col("y").alias("comp"))
+    return found
