@@ -13,13 +13,14 @@ from shapefuse.llm.cluster import attach_groups, cut
 from shapefuse.ship import mapped
 
 #: Bytes of keys a trie holds before it spills subtrees.
-TRIE_BYTES = 96 << 20
+TRIE_BYTES = 24 << 20
 #: What a node takes beside its label.
 NODE_BYTES = 400
 #: Rows a task turns into Python objects at once.
-SLICE = 256
+SLICE = 128
 
-OWNERS = "hash long, length long, sha string, body binary, owner long, copies long"
+LOCAL = "hash long, length long, sha string, body binary, owner long, copies long"
+OWNERS = "hash long, length long, sha string, owner long, copies long"
 
 
 class RadixTrie:
@@ -79,18 +80,27 @@ class RadixTrie:
         return max(self.bytes, key=self.bytes.get)
 
 
-def _emit(found: Iterator[tuple[bytes, list]]) -> Iterator[pa.RecordBatch]:
-    schema = pa.schema([("hash", pa.int64()), ("length", pa.int64()), ("sha", pa.string()), ("body", pa.binary()), ("owner", pa.int64()), ("copies", pa.int64())])
-    rows, held = [], 0
+def _emit(found: Iterator[tuple[bytes, list]], bodies: bool) -> Iterator[pa.RecordBatch]:
+    """Rows of LOCAL, whose bodies travel compressed, or of OWNERS."""
+    import zstandard
+
+    zip_, rows, held = zstandard.ZstdCompressor(level=1), [], 0
+    kinds = [("hash", pa.int64()), ("length", pa.int64()), ("sha", pa.string()), ("body", pa.binary()), ("owner", pa.int64()), ("copies", pa.int64())]
+    kinds = [k for k in kinds if bodies or k[0] != "body"]
+
+    def batch() -> pa.RecordBatch:
+        return pa.RecordBatch.from_arrays([pa.array(c, t) for c, (_, t) in zip(zip(*rows), kinds)], names=[n for n, _ in kinds])
+
     for key, (owner, copies, digest) in found:
         hashed, length = struct.unpack_from(">qq", key)
-        rows.append((hashed, length, digest, key[16:], owner, copies))
-        held += len(key)
-        if held > 4 << 20 or len(rows) >= 4096:
-            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows), schema.types)], schema=schema)
+        body = (zip_.compress(key[16:]),) if bodies else ()
+        rows.append((hashed, length, digest, *body, owner, copies))
+        held += len(body[0]) if bodies else 0
+        if held > 2 << 20 or len(rows) >= 4096:
+            yield batch()
             rows, held = [], 0
     if rows:
-        yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows), schema.types)], schema=schema)
+        yield batch()
 
 
 def _rows(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple]:
@@ -107,23 +117,25 @@ def local_owners(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         trie.insert(struct.pack(">qq", hashed, length) + body, owner, copies, digest)
         if n % 64 == 0 and trie.size() > TRIE_BYTES:
             while trie.size() > TRIE_BYTES // 2:
-                yield from _emit(trie.take(trie.largest()))
+                yield from _emit(trie.take(trie.largest()), True)
     for top in list(trie.children):
-        yield from _emit(trie.take(top))
+        yield from _emit(trie.take(top), True)
 
 
 def partition_owners(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """A (hash, length) partition in the order of hash and length: when the trie is full, every subtree of earlier
     hashes is complete and goes out, so a text gets exactly one row."""
-    trie, last = RadixTrie(), None
+    import zstandard
+
+    trie, last, unzip = RadixTrie(), None, zstandard.ZstdDecompressor()
     for hashed, length, digest, body, owner, copies in _rows(batches):
         if last != (hashed, length) and trie.size() > TRIE_BYTES:
             for top in list(trie.children):
-                yield from _emit(trie.take(top))
+                yield from _emit(trie.take(top), False)
         last = (hashed, length)
-        trie.insert(struct.pack(">qq", hashed, length) + body, owner, copies, digest)
+        trie.insert(struct.pack(">qq", hashed, length) + unzip.decompress(body), owner, copies, digest)
     for top in list(trie.children):
-        yield from _emit(trie.take(top))
+        yield from _emit(trie.take(top), False)
 
 
 def normalised(text: str = "text") -> "F.Column":
@@ -131,7 +143,7 @@ def normalised(text: str = "text") -> "F.Column":
 
 
 def find_owners(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
-    """One row per distinct normalised text: hash, length, sha, body, owner (smallest id), copies.
+    """One row per distinct normalised text: hash, length, sha, owner (smallest id), copies.
 
     Each task first merges its own copies, so a text that a third of all rows share reaches its partition once per
     task. Then (hash, length) partitions compare full byte strings in their tries; a collision of hashes can't merge
@@ -141,7 +153,7 @@ def find_owners(docs: DataFrame, key: str = "doc_id", text: str = "text") -> Dat
     rows = docs.select(body.alias("t"), F.col(key).cast("long").alias("owner")).select(
         F.xxhash64("t").alias("hash"), F.octet_length("t").cast("long").alias("length"), F.sha2("t", 256).alias("sha"), F.col("t").cast("binary").alias("body"), "owner", F.lit(1).cast("long").alias("copies")
     )
-    local = mapped(rows, local_owners, OWNERS)
+    local = mapped(rows, local_owners, LOCAL)
     return mapped(local.repartition("hash", "length").sortWithinPartitions("hash", "length"), partition_owners, OWNERS)
 
 
