@@ -3,10 +3,14 @@
 from __future__ import annotations
 
 import tempfile
+from collections.abc import Iterator
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from shapefuse.ship import mapped
+
 #: No key with fewer rows than this is treated as a hot one.
 HEAVY_ROWS = 1000
 #: At most so many keys can be hot, whatever the data: a hot key has at least 1/HEAVY_KEYS of the grouped rows.
@@ -50,7 +54,7 @@ def attach_groups(rows: DataFrame, groups: DataFrame, key: str, size: str) -> Da
 
 
 #: Bits of the filter that ``likely`` uses, a megabyte each 2**23.
-FILTER_BITS = 1 << 25
+FILTER_BITS = 1 << 24
 
 
 def likely(rows: DataFrame, key: str, ids: DataFrame, id_: str) -> DataFrame:
@@ -67,26 +71,52 @@ def likely(rows: DataFrame, key: str, ids: DataFrame, id_: str) -> DataFrame:
     return out.where(F.getbit(byte, F.pmod(at, F.lit(8)).cast("int")) == 1).select(*rows.columns)
 
 
-def components(edges: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
-    """(node, comp) for all nodes of undirected edges; comp is the smallest node that can be reached.
+#: Edges that one task joins into components; more go through the shuffles of ``contract``.
+LOCAL_EDGES = 1_000_000
+
+
+def components(edges: DataFrame, a: str = "a", b: str = "b", local_edges: int = LOCAL_EDGES) -> DataFrame:
+    """(node, comp) for all nodes of undirected edges; comp is the smallest node that can be reached."""
+    left = cut(edges.select(F.col(a).alias("x"), F.col(b).alias("y")).where("x != y").distinct())
+    if left.count() <= local_edges:
+        return cut(mapped(left.coalesce(1), _union_find, "node long, comp long"))
+    return contract(left)
+
+
+def _union_find(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    root: dict[int, int] = {}
+
+    def find(x: int) -> int:
+        while (up := root.setdefault(x, x)) != x:
+            root[x] = x = root.setdefault(up, up)
+        return x
+
+    for batch in batches:
+        for x, y in zip(*(c.to_pylist() for c in batch.columns)):
+            x, y = find(x), find(y)
+            root[max(x, y)] = min(x, y)
+    yield pa.RecordBatch.from_arrays([pa.array(list(root), pa.int64()), pa.array([find(x) for x in root], pa.int64())], names=["node", "comp"])
+
+
+def contract(left: DataFrame) -> DataFrame:
+    """Components of any number of (x, y) edges.
 
     Each round hooks every component to its smallest neighbour, follows those pointers, renames the edges and drops
     those inside a component. Only minima are aggregated, so a node with very many edges is no burden to a task.
     """
-    left = cut(edges.select(F.col(a).alias("x"), F.col(b).alias("y")).where("x != y").distinct())
     found = None
     while not left.isEmpty():
         both = left.unionByName(left.select(F.col("y").alias("x"), F.col("x").alias("y")))
         up = cut(both.groupBy("x").agg(F.least("x", F.min("y")).alias("p")))
         for _ in range(3):
-            up = up.join(up.select(F.col("x").alias("p"), F.col("p").alias("q")), "p").select("x", F.col("q").alias("p"))
+            up = up.join(up.select(F.col("x").alias("p"), F.col("p").alias("q")).hint("merge"), "p").select("x", F.col("q").alias("p"))
         up = cut(up)
         if found is None:
             found = up.select(F.col("x").alias("node"), F.col("p").alias("comp"))
         else:
-            found = found.join(up, found["comp"] == up["x"], "left").select("node", F.coalesce("p", "comp").alias("comp"))
+            found = found.join(up.hint("merge"), found["comp"] == up["x"], "left").select("node", F.coalesce("p", "comp").alias("comp"))
         found = cut(found)
-        ends = left.join(up.select("x", F.col("p").alias("px")), "x").join(up.select(F.col("x").alias("y"), F.col("p").alias("py")), "y")
+        ends = left.join(up.select("x", F.col("p").alias("px")).hint("merge"), "x").join(up.select(F.col("x").alias("y"), F.col("p").alias("py")).hint("merge"), "y")
         left = cut(ends.where("px != py").select(F.least("px", "py").alias("x"), F.greatest("px", "py").alias("y")).distinct())
     if found is None:
         return left.select(F.col("x").alias("node"), F.col("y").alias("comp"))

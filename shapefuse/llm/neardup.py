@@ -138,18 +138,18 @@ def _verify(width: int, link: int):
 
 def confirm(pairs: DataFrame, classes: DataFrame, texts: DataFrame, width: int, link: int) -> DataFrame:
     """Those (a, b) whose full shingle sets are similar enough. Sizes and the b-bit estimate go first."""
-    side = lambda n: classes.select(F.col("rep").alias(n), F.col("n").alias(f"n{n}"), F.col("sig").alias(f"s{n}"))
+    side = lambda n: classes.select(F.col("rep").alias(n), F.col("n").alias(f"n{n}"), F.col("sig").alias(f"s{n}")).hint("merge")
     near = pairs.join(side("a"), "a").join(side("b"), "b")
     near = near.where((100 * F.least("na", "nb") >= link * F.greatest("na", "nb")) & (equal_values(F.col("sa"), F.col("sb")) >= least_equal(link))).select("a", "b")
     near = cut(near)
     ids = near.select(F.explode(F.array("a", "b")).alias("id"))
     some = likely(texts, "doc_id", ids, "id")
-    full = near.join(some.select(F.col("doc_id").alias("a"), F.col("text").alias("ta")), "a").join(some.select(F.col("doc_id").alias("b"), F.col("text").alias("tb")), "b")
+    full = near.join(some.select(F.col("doc_id").alias("a"), F.col("text").alias("ta")).hint("merge"), "a").join(some.select(F.col("doc_id").alias("b"), F.col("text").alias("tb")).hint("merge"), "b")
     return mapped(full.select("a", "b", "ta", "tb"), _verify(width, link), "a long, b long").distinct()
 
 
 def _with_comp(buckets: DataFrame, comps: DataFrame) -> DataFrame:
-    return buckets.join(comps, buckets["rep"] == comps["node"], "left").select("band", "rep", F.coalesce("comp", "rep").alias("comp"))
+    return buckets.join(comps.hint("merge"), buckets["rep"] == comps["node"], "left").select("band", "rep", F.coalesce("comp", "rep").alias("comp"))
 
 
 def _mixed(members: DataFrame, turn: int) -> DataFrame:
@@ -212,9 +212,9 @@ def _remaining(members: DataFrame, classes: DataFrame, link: int) -> DataFrame:
     """All candidates (a, b) of different components that share a band: blocks of the members outside a band's first
     component against blocks of all its members. Bands of two members were settled before."""
     mixed = _mixed(members, 0).where("m > 2")
-    rows = members.join(mixed.select("band", "main"), "band")
+    rows = members.join(mixed.select("band", "main").hint("merge"), "band")
     apart = rows.groupBy("band").agg(F.count(F.lit(1)).alias("m"), F.count_if(F.col("comp") != F.col("main")).alias("s"))
-    rows = rows.join(apart, "band").join(classes.select("rep", "n", "sig", "bands"), "rep")
+    rows = rows.join(apart.hint("merge"), "band").join(classes.select("rep", "n", "sig", "bands").hint("merge"), "rep")
     rows = rows.withColumn("ni", F.ceil(F.col("s") / LEFT_BLOCK).cast("int")).withColumn("nj", F.ceil(F.col("m") / RIGHT_BLOCK).cast("int"))
     own = lambda n: F.pmod(F.xxhash64("rep"), F.col(n)).cast("int")
     every = lambda n: F.explode(F.sequence(F.lit(0), F.col(n) - 1))
@@ -243,13 +243,13 @@ def near_duplicates(docs: DataFrame, width: int = 5, link: int = LINK, key: str
     classes = cut(signed.where("n > 0 AND doc_id IS NOT NULL").groupBy("key").agg(F.min("doc_id").alias("rep"), F.count(F.lit(1)).alias("copies"), F.first("n").alias("n"), F.first("bands").alias("bands"), F.first("sig").alias("sig")))
     bands = classes.select("rep", F.explode("bands").alias("band"))
     shared = bands.groupBy("band").agg(F.min("rep").alias("first"), F.max("rep").alias("last")).where("first != last").select("band", "first")
-    buckets = cut(bands.join(shared, "band"))
+    buckets = cut(bands.join(shared.hint("merge"), "band"))
     first = buckets.where("rep != first").groupBy("rep").agg(F.min("first").alias("a")).select("a", F.col("rep").alias("b"))
     links = cut(confirm(first, classes, texts, width, link))
     comps = components(links)
     for turn in (1, 2):
         members = _with_comp(buckets, comps)
-        other = members.join(_mixed(members, turn).select("band", "a", "main"), "band").where("comp != main").select("a", F.col("rep").alias("b")).distinct()
+        other = members.join(_mixed(members, turn).select("band", "a", "main").hint("merge"), "band").where("comp != main").select("a", F.col("rep").alias("b")).distinct()
         more = cut(confirm(other, classes, texts, width, link))
         if more.isEmpty():
             break
