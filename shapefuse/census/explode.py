@@ -168,7 +168,7 @@ def levels(df: DataFrame, depth: int = LEVELS) -> DataFrame:
         if k == depth:
             deeper = at.where("schema_of_variant(v) LIKE 'OBJECT<_%' OR schema_of_variant(v) LIKE 'ARRAY<_%'")
             deeper = deeper.where(f"NOT (schema_of_variant(v) IN ('OBJECT<>', 'ARRAY<VOID>') AND to_json(v) IN ('{{}}', '[]'))")
-            deeper = deeper.selectExpr("path", "parent", "is_field", "depth", f"CAST(raise_error('values nest deeper than {depth} levels') AS STRING) AS kind", "doc_id")
+            deeper = deeper.selectExpr("path", "parent", "is_field", "depth", f"CAST(raise_error(concat('more than {depth} levels of nesting at ', path)) AS STRING) AS kind", "doc_id")
             every = every.unionAll(deeper)
             break
         at = at.alias("t").lateralJoin(df.sparkSession.tvf.variant_explode(F.col("t.v").outer()).alias("e")).selectExpr("t.doc_id AS doc_id", f"concat(t.path, {_STEP}) AS path", "t.path AS parent", "e.key IS NOT NULL AS is_field", "t.depth + CASE WHEN e.key IS NULL THEN 0 ELSE 1 END AS depth", "e.value AS v")
