@@ -23,7 +23,8 @@ BITS = 2
 LINK = 80
 #: Standard errors of the b-bit estimate that a candidate may fall below the similarity of a link.
 ERRORS = 4.5
-LEFT_BLOCK, RIGHT_BLOCK = 512, 2048
+#: Members of a bucket that one task compares with each other.
+LEFT_BLOCK, RIGHT_BLOCK = 256, 512
 
 _rng = np.random.default_rng(20)
 _factor = _rng.integers(0, 1 << 32, MINIMA, np.uint32) | np.uint32(1)
@@ -158,72 +159,132 @@ def _mixed(members: DataFrame, turn: int) -> DataFrame:
     return members.groupBy("band").agg(F.min(order).alias("least"), F.max("comp").alias("most"), F.count(F.lit(1)).alias("m")).where("least.comp != most").select("band", F.col("least.rep").alias("a"), F.col("least.comp").alias("main"), "m")
 
 
-def _blocks(link: int):
-    """Rows (band, i, j, side, rep, comp, main, n, sig, bands) in the order of band, i, j to candidates (b, others)."""
+def _groups(batches: Iterator[pa.RecordBatch], keys: tuple[str, ...], rows: int = 4096) -> Iterator[pa.Table]:
+    """Batches in the order of the keys, as tables that hold whole groups; a batch's last group waits for the next."""
+    held: list[pa.RecordBatch] = []
+
+    def edge(table: pa.Table) -> int:
+        same = np.ones(table.num_rows, bool)
+        for k in keys:
+            column = np.asarray(table.column(k))
+            same &= column == column[-1]
+        return int(np.flatnonzero(~same)[-1]) + 1 if not same.all() else 0
+
+    for batch in batches:
+        if batch.num_rows:
+            held.append(batch)
+        if sum(b.num_rows for b in held) >= rows:
+            table = pa.Table.from_batches(held)
+            stop = edge(table)
+            if stop:
+                yield table.slice(0, stop)
+                held = table.slice(stop).to_batches()
+    if held:
+        yield pa.Table.from_batches(held)
+
+
+def _cuts(table: pa.Table, keys: tuple[str, ...]) -> list[tuple[int, int]]:
+    new = np.zeros(table.num_rows, bool)
+    new[0] = True
+    for k in keys:
+        column = np.asarray(table.column(k))
+        new[1:] |= column[1:] != column[:-1]
+    first = np.flatnonzero(new).tolist()
+    return list(zip(first, [*first[1:], table.num_rows]))
+
+
+_FOUND = pa.schema([("main", pa.int64()), ("i", pa.int32()), ("j", pa.int32()), ("b", pa.int64()), ("others", pa.list_(pa.int64()))])
+
+
+def _search(link: int):
+    """Rows of members in blocks of a band (left: side 0, right: side 1) to candidates (main, i, j, b, others)."""
     least = least_equal(link)
 
-    def pairs_of(group: dict[str, np.ndarray]) -> Iterator[tuple[int, list[int]]]:
-        left, right = (np.flatnonzero(group["side"] == k) for k in (0, 1))
+    def pairs_of(g: dict[str, np.ndarray]) -> Iterator[tuple]:
+        left, right = (np.flatnonzero(g["side"] == k) for k in (0, 1))
         if not len(left) or not len(right):
             return
-        slot = int(np.flatnonzero(group["bands"][left[0]] == group["band"][left[0]])[0])
+        slot = int(np.flatnonzero(g["bands"][left[0]] == g["band"][left[0]])[0])
         for x in left:
-            d = group["sig"][right] ^ group["sig"][x]
+            d = g["sig"][right] ^ g["sig"][x]
             equal = MINIMA - np.bitwise_count((d | (d >> np.uint64(1))) & np.uint64(_LOW)).astype(np.int64).sum(1)
-            n, m = group["n"][x], group["n"][right]
-            good = (equal >= least) & (100 * np.minimum(n, m) >= link * np.maximum(n, m)) & (group["comp"][right] != group["comp"][x])
-            good &= (group["comp"][right] == group["main"][right]) | (group["rep"][right] > group["rep"][x])
+            n, m = g["n"][x], g["n"][right]
+            good = (equal >= least) & (100 * np.minimum(n, m) >= link * np.maximum(n, m)) & (g["comp"][right] != g["comp"][x])
+            good &= (g["comp"][right] == g["main"][right]) | (g["rep"][right] > g["rep"][x])
             hit = right[good]
             if slot and len(hit):  # a pair counts in the first band that it shares
-                hit = hit[~(group["bands"][hit, :slot] == group["bands"][x, :slot]).any(1)]
+                hit = hit[~(g["bands"][hit, :slot] == g["bands"][x, :slot]).any(1)]
             if len(hit):
-                yield int(group["rep"][x]), group["rep"][hit].tolist()
+                yield int(g["main"][x]), int(g["i"][x]), int(g["j"][x]), int(g["rep"][x]), g["rep"][hit].tolist()
 
     def search(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: list[pa.RecordBatch] = []
-
-        def run(table: pa.Table, final: bool) -> tuple[pa.RecordBatch, pa.Table]:
+        keys = ("band", "i", "j")
+        for table in _groups(batches, keys):
             table = table.combine_chunks()
             columns = {c: np.asarray(table.column(c)) for c in ("band", "i", "j", "side", "rep", "comp", "main", "n")}
             for c, w in (("sig", _LONGS), ("bands", BANDS)):
-                kept = table.column(c).combine_chunks()
-                columns[c] = np.asarray(kept.flatten()).reshape(-1, w)
+                columns[c] = np.asarray(table.column(c).combine_chunks().flatten()).reshape(-1, w)
             columns["sig"] = columns["sig"].view(np.uint64)
-            key = np.stack([columns[c] for c in ("band", "i", "j")])
-            edge = np.append(np.flatnonzero(np.append(True, (key[:, 1:] != key[:, :-1]).any(0))) if key.shape[1] else [], key.shape[1]).astype(int)
-            stop = len(edge) - 1 if final else len(edge) - 2
-            out = [p for k in range(stop) for p in pairs_of({c: v[edge[k] : edge[k + 1]] for c, v in columns.items()})]
-            made = pa.RecordBatch.from_arrays([pa.array([p[0] for p in out], pa.int64()), pa.array([p[1] for p in out], pa.list_(pa.int64()))], names=["b", "others"])
-            return made, table.slice(edge[stop])
-
-        for batch in batches:
-            held.append(batch)
-            if sum(b.num_rows for b in held) >= 4096:
-                made, rest = run(pa.Table.from_batches(held), False)
-                held = rest.to_batches()
-                yield made
-        if held and sum(b.num_rows for b in held):
-            yield run(pa.Table.from_batches(held), True)[0]
+            out = [p for a, b in _cuts(table, keys) for p in pairs_of({c: v[a:b] for c, v in columns.items()})]
+            yield pa.RecordBatch.from_arrays([pa.array([p[k] for p in out], f.type) for k, f in enumerate(_FOUND)], schema=_FOUND)
 
     return search
 
 
-def _remaining(members: DataFrame, classes: DataFrame, link: int) -> DataFrame:
-    """All candidates (a, b) of different components that share a band: blocks of the members outside a band's first
-    component against blocks of all its members. Bands of two members were settled before."""
-    mixed = _mixed(members, 0).where("m > 2")
-    rows = members.join(mixed.select("band", "main").hint("merge"), "band")
-    apart = rows.groupBy("band").agg(F.count(F.lit(1)).alias("m"), F.count_if(F.col("comp") != F.col("main")).alias("s"))
-    rows = rows.join(apart.hint("merge"), "band").join(classes.select("rep", "n", "sig", "bands").hint("merge"), "rep")
-    rows = rows.withColumn("ni", F.ceil(F.col("s") / LEFT_BLOCK).cast("int")).withColumn("nj", F.ceil(F.col("m") / RIGHT_BLOCK).cast("int"))
+def _verify_blocks(width: int, link: int):
+    """Rows (main, i, j, side, id, others, text), members (side 0) before candidates (side 1), to links (a, b)."""
+
+    def check(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        keys = ("main", "i", "j")
+        for table in _groups(batches, keys, 256):
+            out = []
+            for first, end in _cuts(table, keys):
+                number: dict[tuple, int] = {}
+                sets: dict[int, np.ndarray] = {}
+                for at in range(first, end, 256):
+                    part = table.slice(at, min(256, end - at))
+                    for side, i, others, text in zip(*(part.column(c).to_pylist() for c in ("side", "id", "others", "text"))):
+                        own = shingle_set(text, width)
+                        if side == 0:
+                            sets[i] = np.fromiter((number.setdefault(x, len(number)) for x in own), np.int64, len(own))
+                            continue
+                        mark = np.zeros(len(number), bool)
+                        mark[[number[x] for x in own if x in number]] = True
+                        for o in others:
+                            if o in sets:
+                                both = int(mark[sets[o]].sum())
+                                if both and 100 * both >= link * (len(own) + len(sets[o]) - both):
+                                    out.append((o, i))
+            yield pa.RecordBatch.from_arrays([pa.array([p[k] for p in out], pa.int64()) for k in (0, 1)], names=["a", "b"])
+
+    return check
+
+
+def _rest(members: DataFrame, classes: DataFrame, texts: DataFrame, width: int, link: int) -> DataFrame:
+    """Links (a, b) among all candidates of different components that share a band, by blocks: of the members outside a
+    band's first component, and of all its members. Each text goes to a block once, not to each of its pairs, and
+    candidates travel as lists. Bands of two members were settled before."""
+    rows = members.join(_mixed(members, 0).where("m > 2").select("band", "main").hint("merge"), "band")
+    apart = rows.groupBy("main").agg(F.approx_count_distinct("rep").alias("m"), F.approx_count_distinct(F.when(F.col("comp") != F.col("main"), F.col("rep"))).alias("s"))
+    apart = apart.select("main", F.greatest(F.lit(1), F.ceil(F.col("s") / LEFT_BLOCK)).cast("int").alias("ni"), F.greatest(F.lit(1), F.ceil(F.col("m") / RIGHT_BLOCK)).cast("int").alias("nj"))
+    rows = cut(rows.join(apart.hint("merge"), "main"))
+    full = rows.join(classes.select("rep", "n", "sig", "bands").hint("merge"), "rep")
     own = lambda n: F.pmod(F.xxhash64("rep"), F.col(n)).cast("int")
     every = lambda n: F.explode(F.sequence(F.lit(0), F.col(n) - 1))
     keep = ["rep", "comp", "main", "n", "sig", "bands"]
-    left = rows.where("comp != main").select("band", own("ni").alias("i"), every("nj").alias("j"), F.lit(0).alias("side"), *keep)
-    right = rows.select("band", every("ni").alias("i"), own("nj").alias("j"), F.lit(1).alias("side"), *keep)
+    left = full.where("comp != main").select("band", own("ni").alias("i"), every("nj").alias("j"), F.lit(0).alias("side"), *keep)
+    right = full.select("band", every("ni").alias("i"), own("nj").alias("j"), F.lit(1).alias("side"), *keep)
     dealt = left.unionByName(right).repartition("band", "i", "j").sortWithinPartitions("band", "i", "j")
-    found = mapped(dealt, _blocks(link), "b long, others array<long>")
-    return found.select(F.explode("others").alias("a"), "b")
+    found = cut(mapped(dealt, _search(link), "main long, i int, j int, b long, others array<long>"))
+    blocks_ = found.select("main", "i", "j").distinct()
+    held = rows.select("main", "rep", "ni", "nj").distinct().select("main", every("ni").alias("i"), own("nj").alias("j"), F.col("rep").alias("id"))
+    held = held.join(blocks_.hint("merge"), ["main", "i", "j"], "left_semi").select("main", "i", "j", F.lit(0).alias("side"), "id", F.array().cast("array<long>").alias("others"))
+    asked = found.select("main", "i", "j", F.lit(1).alias("side"), F.col("b").alias("id"), "others")
+    both = cut(held.unionByName(asked))
+    some = likely(texts, "doc_id", both, "id").select(F.col("doc_id").alias("id"), "text")
+    dealt = both.join(some.hint("merge"), "id").select("main", "i", "j", "side", "id", "others", "text")
+    dealt = dealt.repartition("main", "i", "j").sortWithinPartitions("main", "i", "j", "side")
+    return mapped(dealt, _verify_blocks(width, link), "a long, b long").distinct()
 
 
 def near_duplicates(docs: DataFrame, width: int = 5, link: int = LINK, key: str = "doc_id", text: str = "text") -> DataFrame:
@@ -255,7 +316,7 @@ def near_duplicates(docs: DataFrame, width: int = 5, link: int = LINK, key: str
             break
         links = links.unionByName(more)
         comps = components(links)
-    rest = cut(confirm(_remaining(_with_comp(buckets, comps), classes, link), classes, texts, width, link))
+    rest = cut(_rest(_with_comp(buckets, comps), classes, texts, width, link))
     if not rest.isEmpty():
         comps = components(links.unionByName(rest))
     groups = classes.select(F.col("key").alias("set_key"), "rep", "copies").join(comps, F.col("rep") == F.col("node"), "left")
