@@ -2,12 +2,12 @@
 
 
 def all_queries() -> dict:
-    from shapefuse.queries import methods
+    from shapefuse.queries import methods, relational  # noqa: F401
 
     return dict(methods.QUERIES)
 
 
 def all_sql() -> dict[str, str]:
-    from shapefuse.queries import methods
+    from shapefuse.queries import methods, relational  # noqa: F401
 
     return dict(methods.SQL)

@@ -29,3 +29,8 @@ def mapped(df: DataFrame, function, schema) -> DataFrame:
     """mapInArrow with a function of this package."""
     ship(df.sparkSession)
     return df.mapInArrow(function, schema)
+
+
+def shared_folder(spark: SparkSession) -> str:
+    """The folder in spark.checkpoint.dir that driver and executors share; a temporary one only where none is named."""
+    return spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="shapefuse-")
