@@ -23,8 +23,10 @@ BITS = 2
 LINK = 80
 #: Standard errors of the b-bit estimate that a candidate may fall below the similarity of a link.
 ERRORS = 4.5
-#: Members of a bucket that one task compares with each other.
-LEFT_BLOCK, RIGHT_BLOCK = 256, 512
+#: Members of a bucket whose signatures one task compares with each other.
+LEFT_BLOCK, RIGHT_BLOCK = 1024, 2048
+#: Members whose full sets one task holds, and candidates that it compares with them.
+VERIFY_BLOCK, ASKED_BLOCK = 512, 4096
 
 _rng = np.random.default_rng(20)
 _factor = _rng.integers(0, 1 << 32, MINIMA, np.uint32) | np.uint32(1)
@@ -193,11 +195,12 @@ def _cuts(table: pa.Table, keys: tuple[str, ...]) -> list[tuple[int, int]]:
     return list(zip(first, [*first[1:], table.num_rows]))
 
 
-_FOUND = pa.schema([("main", pa.int64()), ("i", pa.int32()), ("j", pa.int32()), ("b", pa.int64()), ("others", pa.list_(pa.int64()))])
+_FOUND = pa.schema([("main", pa.int64()), ("part", pa.int32()), ("b", pa.int64()), ("comp", pa.int64()), ("others", pa.list_(pa.int64()))])
 
 
 def _search(link: int):
-    """Rows of members in blocks of a band (left: side 0, right: side 1) to candidates (main, i, j, b, others)."""
+    """Rows of members in blocks of a band (left: side 0, right: side 1) to candidates (main, part, b, comp, others):
+    ``others`` lie in one part of the members of a component, in which they are verified."""
     least = least_equal(link)
 
     def pairs_of(g: dict[str, np.ndarray]) -> Iterator[tuple]:
@@ -214,14 +217,14 @@ def _search(link: int):
             hit = right[good]
             if slot and len(hit):  # a pair counts in the first band that it shares
                 hit = hit[~(g["bands"][hit, :slot] == g["bands"][x, :slot]).any(1)]
-            if len(hit):
-                yield int(g["main"][x]), int(g["i"][x]), int(g["j"][x]), int(g["rep"][x]), g["rep"][hit].tolist()
+            for part in np.unique(g["part"][hit]):
+                yield int(g["main"][x]), int(part), int(g["rep"][x]), int(g["comp"][x]), g["rep"][hit[g["part"][hit] == part]].tolist()
 
     def search(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         keys = ("band", "i", "j")
         for table in _groups(batches, keys):
             table = table.combine_chunks()
-            columns = {c: np.asarray(table.column(c)) for c in ("band", "i", "j", "side", "rep", "comp", "main", "n")}
+            columns = {c: np.asarray(table.column(c)) for c in ("band", "i", "j", "side", "rep", "comp", "main", "part", "n")}
             for c, w in (("sig", _LONGS), ("bands", BANDS)):
                 columns[c] = np.asarray(table.column(c).combine_chunks().flatten()).reshape(-1, w)
             columns["sig"] = columns["sig"].view(np.uint64)
@@ -232,29 +235,43 @@ def _search(link: int):
 
 
 def _verify_blocks(width: int, link: int):
-    """Rows (main, i, j, side, id, others, text), members (side 0) before candidates (side 1), to links (a, b)."""
+    """Rows (main, part, i, side, id, comp, others, text), members (side 0) before candidates (side 1), to links (a, b).
+
+    Within a block, components that a link joins are one from then on, and pairs inside one aren't compared: a link
+    more or less there changes no component.
+    """
 
     def check(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        keys = ("main", "i", "j")
+        keys = ("main", "part", "i")
         for table in _groups(batches, keys, 256):
             out = []
             for first, end in _cuts(table, keys):
                 number: dict[tuple, int] = {}
-                sets: dict[int, np.ndarray] = {}
+                sets: dict[int, tuple[np.ndarray, int]] = {}
+                joined: dict[int, int] = {}
+
+                def find(x: int) -> int:
+                    while (up := joined.get(x, x)) != x:
+                        joined[x] = x = joined.get(up, up)
+                    return x
+
                 for at in range(first, end, 256):
                     part = table.slice(at, min(256, end - at))
-                    for side, i, others, text in zip(*(part.column(c).to_pylist() for c in ("side", "id", "others", "text"))):
+                    for side, i, comp, others, text in zip(*(part.column(c).to_pylist() for c in ("side", "id", "comp", "others", "text"))):
                         own = shingle_set(text, width)
                         if side == 0:
-                            sets[i] = np.fromiter((number.setdefault(x, len(number)) for x in own), np.int64, len(own))
+                            sets[i] = np.fromiter((number.setdefault(x, len(number)) for x in own), np.int64, len(own)), comp
                             continue
                         mark = np.zeros(len(number), bool)
                         mark[[number[x] for x in own if x in number]] = True
+                        mine = find(comp)
                         for o in others:
-                            if o in sets:
-                                both = int(mark[sets[o]].sum())
-                                if both and 100 * both >= link * (len(own) + len(sets[o]) - both):
+                            if o in sets and find(sets[o][1]) != mine:
+                                ids = sets[o][0]
+                                both = int(np.count_nonzero(mark[ids]))
+                                if both and 100 * both >= link * (len(own) + len(ids) - both):
                                     out.append((o, i))
+                                    joined[mine] = mine = find(sets[o][1])
             yield pa.RecordBatch.from_arrays([pa.array([p[k] for p in out], pa.int64()) for k in (0, 1)], names=["a", "b"])
 
     return check
@@ -265,25 +282,28 @@ def _rest(members: DataFrame, classes: DataFrame, texts: DataFrame, width: int,
     band's first component, and of all its members. Each text goes to a block once, not to each of its pairs, and
     candidates travel as lists. Bands of two members were settled before."""
     rows = members.join(_mixed(members, 0).where("m > 2").select("band", "main").hint("merge"), "band")
-    apart = rows.groupBy("main").agg(F.approx_count_distinct("rep").alias("m"), F.approx_count_distinct(F.when(F.col("comp") != F.col("main"), F.col("rep"))).alias("s"))
-    apart = apart.select("main", F.greatest(F.lit(1), F.ceil(F.col("s") / LEFT_BLOCK)).cast("int").alias("ni"), F.greatest(F.lit(1), F.ceil(F.col("m") / RIGHT_BLOCK)).cast("int").alias("nj"))
-    rows = cut(rows.join(apart.hint("merge"), "main"))
-    full = rows.join(classes.select("rep", "n", "sig", "bands").hint("merge"), "rep")
+    outside = F.when(F.col("comp") != F.col("main"), F.col("rep"))
+    parts = cut(rows.groupBy("main").agg(F.count(F.lit(1)).alias("all"), F.approx_count_distinct("rep").alias("m"), F.approx_count_distinct(outside).alias("s")))
+    parts = parts.select("main", "all", F.greatest(F.lit(1), F.ceil(F.col("m") / VERIFY_BLOCK)).cast("int").alias("parts"), F.greatest(F.lit(1), F.ceil(F.col("s") / ASKED_BLOCK)).cast("int").alias("turns"))
+    rows = cut(attach_groups(rows, parts, "main", "all").drop("all"))
+    sizes = rows.groupBy("band").agg(F.ceil(F.count(outside) / LEFT_BLOCK).cast("int").alias("ni"), F.ceil(F.count(F.lit(1)) / RIGHT_BLOCK).cast("int").alias("nj"))
+    full = rows.join(sizes.hint("merge"), "band").join(classes.select("rep", "n", "sig", "bands").hint("merge"), "rep")
     own = lambda n: F.pmod(F.xxhash64("rep"), F.col(n)).cast("int")
     every = lambda n: F.explode(F.sequence(F.lit(0), F.col(n) - 1))
-    keep = ["rep", "comp", "main", "n", "sig", "bands"]
+    keep = ["rep", "comp", "main", own("parts").alias("part"), "n", "sig", "bands"]
     left = full.where("comp != main").select("band", own("ni").alias("i"), every("nj").alias("j"), F.lit(0).alias("side"), *keep)
     right = full.select("band", every("ni").alias("i"), own("nj").alias("j"), F.lit(1).alias("side"), *keep)
     dealt = left.unionByName(right).repartition("band", "i", "j").sortWithinPartitions("band", "i", "j")
-    found = cut(mapped(dealt, _search(link), "main long, i int, j int, b long, others array<long>"))
-    blocks_ = found.select("main", "i", "j").distinct()
-    held = rows.select("main", "rep", "ni", "nj").distinct().select("main", every("ni").alias("i"), own("nj").alias("j"), F.col("rep").alias("id"))
-    held = held.join(blocks_.hint("merge"), ["main", "i", "j"], "left_semi").select("main", "i", "j", F.lit(0).alias("side"), "id", F.array().cast("array<long>").alias("others"))
-    asked = found.select("main", "i", "j", F.lit(1).alias("side"), F.col("b").alias("id"), "others")
+    found = cut(mapped(dealt, _search(link), "main long, part int, b long, comp long, others array<long>"))
+    wanted = found.select("main", "part").distinct()
+    held = rows.select("main", "rep", "comp", "parts", "turns").distinct().withColumn("part", own("parts")).join(wanted.hint("merge"), ["main", "part"], "left_semi")
+    held = held.select("main", "part", every("turns").alias("i"), F.lit(0).alias("side"), F.col("rep").alias("id"), "comp", F.array().cast("array<long>").alias("others"))
+    turns = parts.select("main", "all", "turns")
+    asked = attach_groups(found, turns, "main", "all").select("main", "part", F.pmod(F.xxhash64("b"), F.col("turns")).cast("int").alias("i"), F.lit(1).alias("side"), F.col("b").alias("id"), "comp", "others")
     both = cut(held.unionByName(asked))
     some = likely(texts, "doc_id", both, "id").select(F.col("doc_id").alias("id"), "text")
-    dealt = both.join(some.hint("merge"), "id").select("main", "i", "j", "side", "id", "others", "text")
-    dealt = dealt.repartition("main", "i", "j").sortWithinPartitions("main", "i", "j", "side")
+    dealt = both.join(some.hint("merge"), "id").select("main", "part", "i", "side", "id", "comp", "others", "text")
+    dealt = dealt.repartition("main", "part", "i").sortWithinPartitions("main", "part", "i", "side")
     return mapped(dealt, _verify_blocks(width, link), "a long, b long").distinct()
 
 
