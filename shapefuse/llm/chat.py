@@ -45,7 +45,7 @@ def parse(messages: DataFrame, text: str = "text") -> DataFrame:
     out = lines.withColumn("_runs", F.when(quoted, runs).otherwise(whole))
     own = F.filter("_runs", lambda r: r["level"] == 0)
     clean = F.array_join(F.transform(own, lambda r: F.regexp_replace(r["body"], "(?m)" + ATTRIBUTION, "")), "\n")
-    clean = F.when(quoted, F.trim(F.regexp_replace(clean, r"\n{3,}", "\n\n"))).otherwise(F.coalesce(F.col(text), F.lit("")))
+    clean = F.when(quoted, F.regexp_replace(F.regexp_replace(clean, r"\n{3,}", "\n\n"), r"^\s+|\s+$", "")).otherwise(F.coalesce(F.col(text), F.lit("")))
     passages = F.filter(F.transform(F.filter("_runs", lambda r: r["level"] > 0), lambda r: F.struct(r["level"].alias("level"), normalise(r["body"]).alias("passage"))), lambda p: p["passage"] != "")
     return out.withColumn("clean", clean).withColumn("passages", F.when(quoted, passages).otherwise(F.expr("cast(array() as array<struct<level:int,passage:string>>)"))).drop("_lines", "_runs")
 
