@@ -50,8 +50,12 @@ def main() -> None:
             df = long_articles(spark, SF) if c == "C4_long" else collection(spark, SF, c)
             df.repartition(4 * int(CPUS)).write.parquet(f"{home}/{c}")
             made[c] = spark.read.parquet(f"{home}/{c}")
+        # about the million values of the study's largest subsets (a fifth of that for the long articles)
+        for c, times in (("C1", 7), ("C2", 10), ("C3", 7), ("C4_long", 20)):
+            made[c].crossJoin(spark.range(times).drop("id").withColumn("k", F.lit(1))).drop("k").write.parquet(f"{home}/{c}_1M")
+        large = {f"{c}_1M": spark.read.parquet(f"{home}/{c}_1M") for c in ("C1", "C2", "C3", "C4_long")}
         infer_schema(made["C2"]).table.collect()  # starts the Python workers
-        for c, df in made.items():
+        for c, df in (made | large).items():
             size = df.agg(F.count(F.lit(1)), F.sum(F.octet_length("json"))).first()
             timed(f"infer_{c}", lambda df=df: census(df).write.format("noop").mode("overwrite").save())
             s = queries[f"infer_{c}"]

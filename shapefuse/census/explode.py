@@ -26,7 +26,7 @@ COUNTS = "path string, parent string, is_field boolean, depth int, kind string,
 TYPED = "doc_id long, type_text string, n_nodes long, signature string, depth int, bad string"
 #: Nodes a counting trie holds before it hands out its counts and starts anew.
 TRIE_NODES = 200_000
-#: Array levels and record levels that the unrolled form follows where nothing is said.
+#: Array levels and record levels that the unrolled form follows in a stream where nothing is said.
 LEVELS = 16
 
 
@@ -157,12 +157,20 @@ def recursive(df: DataFrame) -> DataFrame:
     )
 
 
-def levels(df: DataFrame, depth: int = LEVELS) -> DataFrame:
-    """Partial counts by one lateral explode per level, unioned: JVM only, fit for streams. Values may nest
-    ``depth`` levels at most; deeper nodes fail the query when it runs, so no path is dropped in silence."""
+def levels(df: DataFrame, depth: int | None = None) -> DataFrame:
+    """Partial counts by one lateral explode per level, unioned: JVM only, fit for streams.
+
+    Values may nest ``depth`` levels at most; deeper nodes fail the query when it runs, so no path is dropped in
+    silence. Without a depth a batch is probed level by level until one is empty, and a stream gets LEVELS.
+    """
+    if depth is None:
+        depth = LEVELS if df.isStreaming else None
     at = df.selectExpr("doc_id", "'$' AS path", "CAST(NULL AS STRING) AS parent", "false AS is_field", "0 AS depth", "try_parse_json(json) AS v").where("v IS NOT NULL")
-    every = None
-    for k in range(depth + 1):
+    every, k = None, -1
+    while True:
+        k += 1
+        if depth is None and at.isEmpty():
+            break
         here = at.selectExpr("path", "parent", "is_field", "depth", f"{kind_sql('v')} AS kind", "doc_id")
         every = here if every is None else every.unionAll(here)
         if k == depth:
@@ -172,4 +180,6 @@ def levels(df: DataFrame, depth: int = LEVELS) -> DataFrame:
             every = every.unionAll(deeper)
             break
         at = at.alias("t").lateralJoin(df.sparkSession.tvf.variant_explode(F.col("t.v").outer()).alias("e")).selectExpr("t.doc_id AS doc_id", f"concat(t.path, {_STEP}) AS path", "t.path AS parent", "e.key IS NOT NULL AS is_field", "t.depth + CASE WHEN e.key IS NULL THEN 0 ELSE 1 END AS depth", "e.value AS v")
+    if every is None:
+        every = at.selectExpr("path", "parent", "is_field", "depth", "CAST(NULL AS STRING) AS kind", "doc_id")
     return every.groupBy("path", "parent", "is_field", "depth", "kind").agg(F.count(F.lit(1)).alias("n"), F.min("doc_id").alias("first_doc"))

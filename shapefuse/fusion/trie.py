@@ -7,6 +7,9 @@ from collections.abc import Iterator
 from shapefuse.types.semantics import kind_of
 
 
+_KIND = {dict: "Rec", str: "Str", float: "Num", list: "Arr", bool: "Bool", type(None): "Null", int: "Num"}
+
+
 class _Node:
     __slots__ = ("first", "fields", "items", "n")
 
@@ -25,12 +28,17 @@ class CountingTrie:
 
     def add(self, value: object, doc: int | None = None) -> None:
         stack = [(self.root, value)]
+        pop, push = stack.pop, stack.append
         while stack:
-            node, v = stack.pop()
-            kind = kind_of(v)
-            node.n[kind] = node.n.get(kind, 0) + 1
-            seen = node.first.get(kind)
-            if doc is not None and (seen is None or doc < seen):
+            node, v = pop()
+            kind = _KIND.get(type(v)) or kind_of(v)
+            n = node.n
+            if kind in n:
+                n[kind] += 1
+                if doc is not None and doc < node.first[kind]:
+                    node.first[kind] = doc
+            else:
+                n[kind] = 1
                 node.first[kind] = doc
             if kind == "Rec":
                 fields = node.fields
@@ -41,12 +49,13 @@ class CountingTrie:
                     if child is None:
                         child = fields[k] = _Node()
                         self.size += 1
-                    stack.append((child, x))
+                    push((child, x))
             elif kind == "Arr" and v:
                 if node.items is None:
                     node.items = _Node()
                     self.size += 1
-                stack += [(node.items, x) for x in v]
+                items = node.items
+                stack += [(items, x) for x in v]
 
     def rows(self) -> Iterator[tuple[str, str | None, bool, int, str, int, int | None]]:
         """(path, parent, is_field, record depth, kind, n, first_doc)."""
