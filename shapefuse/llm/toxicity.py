@@ -49,6 +49,11 @@ def presence(row: np.ndarray, feature: np.ndarray) -> tuple[np.ndarray, np.ndarr
     return r[new], f[new]
 
 
+def logit(p: float, most: float) -> float:
+    p = min(max(p, 1e-4), most, 0.9)
+    return float(np.log(p / (1 - p)))
+
+
 class PositiveUnlabelled:
     """A logistic classifier over features that mark toxic text.
 
@@ -58,7 +63,8 @@ class PositiveUnlabelled:
 
     def __init__(self, chosen: np.ndarray, prior: float) -> None:
         self.chosen, self.prior = np.sort(chosen.astype(np.uint64)), min(max(prior, 1e-4), 0.9)
-        self.weight, self.bias = np.zeros(len(chosen)), float(np.log(self.prior / (1 - self.prior)))
+        self.weight = np.zeros(len(chosen))
+        self.bias = self.base = logit(self.prior, 1)
 
     def members(self, feature: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         if not len(self.chosen) or not len(feature):
@@ -95,22 +101,27 @@ class PositiveUnlabelled:
             m, v = 0.9 * m + 0.1 * slope, 0.999 * v + 0.001 * slope**2
             theta = theta - rate * (m / (1 - 0.9**t)) / (np.sqrt(v / (1 - 0.999**t)) + 1e-8)
         self.weight = theta[:-1]
-        # the bias at which the mean score of unlabelled rows is the prior; no feature at all never scores above it
-        own, low, high = np.bincount(of, weights=self.weight[at], minlength=len(rows)), -30.0, self.bias
+        # by the prior and the share of positives with a feature: how likely texts without one are toxic, and the bias at
+        # which those with one are toxic as often as they should be
+        own, some = np.bincount(of, weights=self.weight[at], minlength=len(rows)), np.array([len(r) > 0 for r in rows])
+        found, there = float(p[some].sum()), float(u[some].sum())
+        self.base = logit(self.prior * (1 - found) / max(1e-9, 1 - there), self.prior)
+        low, high = -30.0, self.bias + 3
         for _ in range(60):
             middle = (low + high) / 2
-            low, high = (middle, high) if u @ (1 / (1 + np.exp(-np.clip(own + middle, -30, 30)))) < self.prior else (low, middle)
+            low, high = (middle, high) if u[some] @ (1 / (1 + np.exp(-np.clip(own[some] + middle, -30, 30)))) < self.prior * found else (low, middle)
         self.bias = low
         return self
 
     def score(self, column: pa.Array) -> np.ndarray:
-        out = np.full(len(column), self.bias)
+        out = np.full(len(column), self.base)
         for first, end, row, feature in occurrences(column):
             at, which = self.members(feature)
             if len(at):
                 pairs = np.unique(row[at] * (len(self.chosen) + 1) + which)
                 r, w = pairs // (len(self.chosen) + 1), pairs % (len(self.chosen) + 1)
-                out[first:end] += np.bincount(r, weights=self.weight[w], minlength=end - first)
+                held = np.bincount(r, minlength=end - first) > 0
+                out[first:end] = np.where(held, self.bias + np.bincount(r, weights=self.weight[w], minlength=end - first), self.base)
         return 1 / (1 + np.exp(-np.clip(out, -40, 40)))
 
 
