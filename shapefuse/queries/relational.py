@@ -388,3 +388,32 @@ def _(s, d):
 def _(s, d):
     known = {(r["path"], r["kind"]) for r in schema_of(s, d, "C2").where("path LIKE '$.user%'").select("path", "kind").collect()}
     return S.collect_stream(S.drift(S.feed_stream(s, d), known), "append").select("path", "kind")
+
+
+@query("scan_json_lines", f"SELECT path, kind, occurrences, optional FROM {D.schema('C2')} s")
+def _(s, d):
+    import uuid
+
+    from shapefuse.ship import shared_folder
+    from shapefuse.sources import read_json_lines
+
+    path = f"{shared_folder(s)}/lines-{uuid.uuid4().hex}"
+    collection(s, d, "C2").select("json").write.option("compression", "bzip2").text(path)
+    return infer_schema(read_json_lines(s, path)).table.select("path", "kind", "occurrences", F.coalesce("optional", F.lit(False)).alias("optional"))
+
+
+@query("stream_late", "SELECT 'running' AS form, CAST(3 AS BIGINT) AS n UNION ALL SELECT 'windowed', CAST(2 AS BIGINT)")
+def _(s, d):
+    """Three values in three micro-batches; the last comes ten days late, behind the watermark: windows drop it, the
+    running census takes it, since merging knows no order."""
+    import uuid
+
+    from shapefuse.ship import shared_folder
+
+    path = f"{shared_folder(s)}/late-{uuid.uuid4().hex}"
+    for k, day in enumerate(("2024-01-20", "2024-01-21", "2024-01-10")):
+        s.sql(f"SELECT CAST({k} AS BIGINT) AS doc_id, TIMESTAMP'{day} 12:00:00' AS ts, '1' AS json").coalesce(1).write.mode("append").parquet(f"{path}/k={k}")
+    stream = s.readStream.schema("doc_id long, ts timestamp, json string").option("maxFilesPerTrigger", 1).option("latestFirst", "false").parquet(f"{path}/k=*")
+    windowed = S.collect_stream(S.windowed_census(stream, "1 day"), "update").agg(F.count(F.lit(1)).alias("n"))
+    running = S.collect_stream(S.stream_census(stream), "complete").agg(F.sum("n").alias("n"))
+    return running.select(F.lit("running").alias("form"), "n").unionByName(windowed.select(F.lit("windowed").alias("form"), "n"))
