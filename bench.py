@@ -67,6 +67,8 @@ def main() -> None:
         for part in (1, 5, 10, 24):
             df = leading(made["C4_long"], total * part // 24)
             timed(f"scale_C4_{part}of24", lambda df=df: census(df).collect())
+        for part in range(4):  # each part of the articles alone
+            timed(f"part_C4_{part}", lambda k=part: census(made["C4_long"].where(f"doc_id * 4 div {total} = {k}")).collect())
         timed("badly_spread_C4", lambda: census(made["C4_long"].coalesce(2)).collect())
         every = all_queries()
         for name in HEADLINE:
