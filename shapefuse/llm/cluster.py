@@ -45,7 +45,9 @@ def attach_groups(rows: DataFrame, groups: DataFrame, key: str, size: str) -> Da
     pack = F.struct(*names)
     heavy = groups.where(F.col(size) >= least).select(F.col(key).alias("_hk"), pack.alias("_hot"))
     light = groups.where(F.col(size) < least).select(F.col(key).alias("_lk"), pack.alias("_cold"))
-    spread = F.concat(F.lit("\u0001"), F.monotonically_increasing_id().cast("string"))
+    # a key that the row itself determines: a task that runs again deals its rows out alike
+    own = [F.col(f"`{c}`") for c, kind in rows.dtypes if "map<" not in kind and "variant" not in kind]
+    spread = F.concat(F.lit("\u0001"), F.xxhash64(*own).cast("string"))
     out = rows.join(F.broadcast(heavy), F.col(key) == F.col("_hk"), "left")
     out = out.withColumn("_jk", F.when(F.col("_hot").isNotNull() | F.col(key).isNull(), spread).otherwise(F.col(key).cast("string")))
     out = out.join(light.withColumn("_lk", F.col("_lk").cast("string")), F.col("_jk") == F.col("_lk"), "left")
