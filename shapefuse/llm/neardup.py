@@ -26,7 +26,7 @@ ERRORS = 4.5
 #: Members of a bucket whose signatures one task compares with each other.
 LEFT_BLOCK, RIGHT_BLOCK = 1024, 2048
 #: Members whose full sets one task holds, and candidates that it compares with them.
-VERIFY_BLOCK, ASKED_BLOCK = 512, 4096
+VERIFY_BLOCK, ASKED_BLOCK = 512, 64
 
 _rng = np.random.default_rng(20)
 _factor = _rng.integers(0, 1 << 32, MINIMA, np.uint32) | np.uint32(1)
@@ -357,6 +357,20 @@ def op3_near_dedup(docs: DataFrame) -> DataFrame:
     return near_duplicates(docs.select("doc_id", "text"), width=2)
 
 
+#: All pairs that share a shingle: for small tables.
+OP3_SQL = r"""
+WITH RECURSIVE d AS (SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS w FROM documents),
+  s AS (SELECT DISTINCT doc_id, unnest(CASE WHEN len(w) > 1 THEN list_transform(range(1, len(w)), lambda i: w[i] || ' ' || w[i + 1]) ELSE w END) AS g FROM d),
+  n AS (SELECT doc_id, count(*) AS n FROM s GROUP BY doc_id),
+  p AS (SELECT a.doc_id AS x, b.doc_id AS y, count(*) AS c FROM s a JOIN s b ON a.g = b.g AND a.doc_id < b.doc_id GROUP BY a.doc_id, b.doc_id),
+  l AS (SELECT x, y FROM p JOIN n nx ON nx.doc_id = x JOIN n ny ON ny.doc_id = y WHERE 100 * c >= 80 * (nx.n + ny.n - c)),
+  e AS (SELECT x, y FROM l UNION ALL SELECT y, x FROM l),
+  r AS (SELECT doc_id, doc_id AS root FROM d UNION SELECT e.y, r.root FROM r JOIN e ON r.doc_id = e.x)
+SELECT d.doc_id, coalesce(max(n.n), 0) AS n_shingles, min(r.root) AS component_id, d.doc_id = min(r.root) AS kept
+FROM d LEFT JOIN n ON d.doc_id = n.doc_id JOIN r ON r.doc_id = d.doc_id GROUP BY d.doc_id
+"""
+
+
 def brute_force(docs: list[tuple], width: int, link: int = LINK) -> list[tuple]:
     """The same rows by comparing all pairs, for tests."""
     sets = [shingle_set(t, width) for _, t in docs]
