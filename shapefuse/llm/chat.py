@@ -119,3 +119,23 @@ def build_conversations(messages: DataFrame, conv: str = "conv_id", turn: str =
 
 def op9_chat(messages: DataFrame) -> DataFrame:
     return build_conversations(messages)
+
+
+_NORMAL = r"trim(regexp_replace(lower({0}), '\s+', ' ', 'g'))"
+#: For tables in which no two messages of a conversation have the same turn: ranks among those follow a hash.
+OP9_SQL = rf"""
+WITH m AS (SELECT conv_id, turn, role, coalesce(text, '') AS text, count(*) AS copies FROM conversations GROUP BY conv_id, turn, role, text),
+  q AS (SELECT *, regexp_matches(text, '(?m)^[ \t]*>') AS quoted FROM m),
+  l AS (SELECT conv_id, turn, i, string_split_regex(text, '\r\n|\r|\n')[i] AS line FROM (SELECT *, unnest(range(1, len(string_split_regex(text, '\r\n|\r|\n')) + 1)) AS i FROM q WHERE quoted) x),
+  v AS (SELECT conv_id, turn, i, length(regexp_replace(regexp_extract(line, '{QUOTE_MARKS}'), '[^>]', '', 'g')) AS level, regexp_replace(line, '{QUOTE_MARKS}[ \t]?', '') AS body FROM l),
+  g AS (SELECT *, i - row_number() OVER (PARTITION BY conv_id, turn, level ORDER BY i) AS run FROM v),
+  r AS (SELECT conv_id, turn, level, min(i) AS head, string_agg(body, chr(10) ORDER BY i) AS body FROM g GROUP BY conv_id, turn, level, run),
+  c AS (SELECT conv_id, turn, regexp_replace(regexp_replace(string_agg(regexp_replace(body, '(?m){ATTRIBUTION}', '', 'g'), chr(10) ORDER BY head), '\n{{3,}}', chr(10) || chr(10), 'g'), '^\s+|\s+$', '', 'g') AS clean FROM r WHERE level = 0 GROUP BY conv_id, turn),
+  w AS (SELECT q.conv_id, q.turn, q.role, q.copies, CASE WHEN quoted THEN coalesce(clean, '') ELSE text END AS content FROM q LEFT JOIN c ON q.conv_id = c.conv_id AND q.turn = c.turn),
+  own AS (SELECT DISTINCT conv_id, turn, {_NORMAL.format("piece")} AS piece FROM (SELECT conv_id, turn, unnest(list_concat([content], string_split_regex(content, '\n[ \t]*\n'), string_split(content, chr(10)))) AS piece FROM w) x),
+  first AS (SELECT conv_id, piece, min(turn) AS source FROM own WHERE piece <> '' GROUP BY conv_id, piece),
+  p AS (SELECT r.conv_id, r.turn, r.level, f.source FROM (SELECT *, {_NORMAL.format("body")} AS piece FROM r WHERE level > 0) r LEFT JOIN first f ON f.conv_id = r.conv_id AND f.piece = r.piece AND f.source < r.turn WHERE r.piece <> ''),
+  s AS (SELECT conv_id, turn, count(*) AS n_quotes, count(source) AS n_linked, coalesce(max(source) FILTER (WHERE level = 1), max(source)) AS quoted FROM p GROUP BY conv_id, turn)
+SELECT w.conv_id, w.turn, w.role, w.content, row_number() OVER (PARTITION BY w.conv_id ORDER BY w.turn) - 1 AS position, coalesce(s.quoted, lag(w.turn) OVER (PARTITION BY w.conv_id ORDER BY w.turn)) AS reply_to, coalesce(n_quotes, 0) AS n_quotes, coalesce(n_linked, 0) AS n_linked, w.copies
+FROM w LEFT JOIN s ON w.conv_id = s.conv_id AND w.turn = s.turn
+"""

@@ -243,6 +243,20 @@ def op8_decontamination(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     )
 
 
+_WORDS = r"regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+')"
+OP8_SQL = f"""
+WITH d AS (SELECT doc_id, {_WORDS} AS w FROM documents),
+  b AS (SELECT item_id, w, least({WINDOW}, len(w)) AS n FROM (SELECT item_id, {_WORDS} AS w FROM benchmark) x WHERE len(w) > 0),
+  win AS (SELECT DISTINCT item_id, n, array_to_string(list_slice(w, i, i + n - 1), ' ') AS k FROM (SELECT *, unnest(range(1, len(w) - n + 2)) AS i FROM b) x),
+  own AS (SELECT doc_id, n, i, array_to_string(list_slice(w, i, i + n - 1), ' ') AS k FROM (SELECT doc_id, w, n, unnest(range(1, len(w) - n + 2)) AS i FROM d, (SELECT DISTINCT n FROM win) s) x),
+  hit AS (SELECT own.doc_id, own.i, own.n, win.item_id FROM own JOIN win ON own.n = win.n AND own.k = win.k),
+  items AS (SELECT doc_id, count(*) AS n_items, string_agg(t, ',' ORDER BY t) AS listed FROM (SELECT DISTINCT doc_id, CAST(item_id AS VARCHAR) AS t FROM hit) x GROUP BY doc_id),
+  spots AS (SELECT doc_id, count(DISTINCT p) AS n_hit FROM (SELECT doc_id, unnest(range(i, i + n)) AS p FROM hit) x GROUP BY doc_id)
+SELECT d.doc_id, CAST(len(w) AS BIGINT) AS n_words, coalesce(n_hit, 0) AS n_hit, coalesce(n_items, 0) AS n_items, sha256(coalesce(listed, '')) AS items_sha256, coalesce(n_hit, 0) > 0 AS contaminated
+FROM d LEFT JOIN items ON d.doc_id = items.doc_id LEFT JOIN spots ON d.doc_id = spots.doc_id
+"""
+
+
 def brute_force(docs: list[tuple], bench: list[tuple]) -> list[tuple]:
     """The contract's rows by plain Python, for tests."""
     import re

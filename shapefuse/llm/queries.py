@@ -29,4 +29,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op4_exact_dedup": exactdup.OP4_SQL}
+    return {"op3_near_dedup": neardup.OP3_SQL, "op4_exact_dedup": exactdup.OP4_SQL, "op6_warc": warc.OP6_SQL, "op9_chat": chat.OP9_SQL, "op8_decontamination": decontam.OP8_SQL}

@@ -322,7 +322,7 @@ def test_archive_files_and_damage(spark, tmp_path):
     assert struct.unpack_from("<I", content)[0] == warc.DICTIONARY_MAGIC
     got = [warc.parse_record(d) for d, e in warc.frames(content)]
     assert [g["payload"] for g in got] == samples and all(g["error"] is None for g in got)
-    assert list(warc.frames(content[:-3]))[-1][1] and list(warc.frames(content[:6]))[0][1] is not None or True
+    assert list(warc.frames(content[:-3]))[-1] == (None, "last frame is cut short")
     assert [e for _, e in warc.frames(content[:20])] == ["leading frame is cut short"]
     good = warc.build_record("urn:page:1", "u", b"abc")
     for bad in (b"x", good[:-1], good.replace(b"Content-Length: 3", b"Content-Length: 4"), good.replace(b"abc", b"abd"), good.replace(b"WARC-Date", b"WARC-Dote")):
@@ -440,3 +440,26 @@ def test_native_operators_run_no_python(spark, sf, real):
     for df in (mixing.op5_mixing(real), sharding.op7_sharding(real)):
         plan = df._jdf.queryExecution().executedPlan().toString()
         assert not any(x in plan for x in ("Python", "Pandas", "Arrow", "Cartesian"))
+
+
+def test_chat_twin_on_quotes(spark):
+    import duckdb
+
+    rnd = random.Random(9)
+    said = ["Where is it?\nI looked.", "In the  box.\n\nOr not", "yes", "A é\tB"]
+    turns = []
+    for t in range(60):
+        body = rnd.choice(said)
+        for _ in range(rnd.randrange(3)):
+            mark = ">" * rnd.randint(1, 3) + rnd.choice(["", " "])
+            body = "\n".join(mark + x for x in rnd.choice(said).split("\n")) + "\n" + rnd.choice(["On day Ann wrote:\n", "", "\n\n\n"]) + body
+        turns.append((t, body))
+    df = thread(spark, turns)
+    c = duckdb.connect()
+    c.register("conversations", pa.Table.from_pylist([r.asDict() for r in df.collect()]))
+    want = c.sql(chat.OP9_SQL)
+    out = chat.op9_chat(df)
+    columns = sorted(out.columns)
+    assert sorted(want.columns) == columns
+    at = [want.columns.index(x) for x in columns]
+    assert sorted(repr([r[x] for x in columns]) for r in out.collect()) == sorted(repr([r[i] for i in at]) for r in want.fetchall())
