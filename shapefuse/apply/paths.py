@@ -57,10 +57,6 @@ def check_paths(schema: DataFrame, paths: dict[str, str | None]) -> DataFrame:
     return out.select("path", "wanted", finding.alias("finding"))
 
 
-def variant_path(path: str) -> str:
-    return path
-
-
 SPARK_KINDS = {"Num": "double", "Str": "string", "Bool": "boolean"}
 
 

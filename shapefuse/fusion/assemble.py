@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame
 
 from shapefuse.census.explode import split_path, step
 from shapefuse.types.algebra import addends, alt
-from shapefuse.types.model import ARR, NOTHING, REC, Atom, Field, Rec, Rep, Tup, Type
+from shapefuse.types.model import ARR, NOTHING, REC, Atom, Field, Rec, Rep, Type
 
 #: Rows of a schema table that the driver assembles; a larger schema stays a table.
 MAX_DRIVER_ROWS = 1_000_000
@@ -63,6 +63,3 @@ def tree_rows(t: Type) -> list[tuple[str, str, bool]]:
             elif isinstance(part, Rep) and part.body != NOTHING:
                 stack.append((path + "[*]", part.body, False))
     return out
-
-
-__all__ = ["MAX_DRIVER_ROWS", "SchemaTooLarge", "Tup", "to_tree", "tree_rows"]

@@ -3,14 +3,14 @@
 from __future__ import annotations
 
 import uuid
-from collections.abc import Callable, Iterator
+from collections.abc import Iterator
 
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from shapefuse.census.explode import _explode, nodes_of
-from shapefuse.fusion.strategies import census
 from shapefuse.infer.value import BadValue, load_json
 from shapefuse.maintain.store import SchemaStore
 from shapefuse.ship import mapped
@@ -19,8 +19,7 @@ from shapefuse.workloads.collections import SPARK, feed
 
 def feed_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
     """(doc_id, ts, json) of the feed collection as a file stream over the events."""
-    pattern = f"{sf_dir}/events.parquet"
-    schema = spark.read.parquet(pattern).schema
+    schema = spark.read.parquet(f"{sf_dir}/events.parquet").schema
     events = spark.readStream.schema(schema).option("maxFilesPerTrigger", 4).parquet(f"{sf_dir}/events[.]parquet")
     value = feed(SPARK).split("AS doc_id, ", 1)[1].rsplit(" AS json FROM events", 1)[0]
     # event time as an instant whose UTC reading is the column's, whatever the session's time zone
@@ -33,9 +32,7 @@ def stream_nodes(sdf: DataFrame) -> DataFrame:
     return mapped(sdf.select("doc_id", "json"), _explode, "doc_id long, pos_path string, path string, parent string, depth int, kind string")
 
 
-def _timed_nodes(batches: Iterator) -> Iterator:
-    import pyarrow as pa
-
+def _timed_nodes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         rows = []
         for doc, ts, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2).to_pylist()):
@@ -104,7 +101,3 @@ def drift(sdf: DataFrame, known: set[tuple[str, str]]) -> DataFrame:
             yield pd.DataFrame({"path": [key[0]], "kind": [key[1]], "doc_id": [min(docs)]})
 
     return fresh.groupBy("path", "kind").applyInPandasWithState(first, "path string, kind string, doc_id long", "seen boolean", "append", "NoTimeout")
-
-
-Stage = Callable[[DataFrame], DataFrame]
-__all__ = ["census", "collect_stream", "deduplicated", "drift", "feed_stream", "maintain", "stream_census", "stream_nodes", "timed_nodes", "windowed_census", "with_deletions"]

@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 from shapefuse.types.algebra import addends
-from shapefuse.types.model import NOTHING, Alt, Atom, Rec, Rep, Tup, Type
+from shapefuse.types.model import NOTHING, Atom, Rec, Tup, Type
 
 
 def kind_of(value: object) -> str:
@@ -50,7 +50,3 @@ def _below(a: Type, b: Type) -> bool:
             return len(a.items) == len(b.items) and all(map(is_subtype, a.items, b.items))
         return a.body == NOTHING and not b.items
     return all(is_subtype(i, b.body) for i in a.items) if isinstance(a, Tup) else is_subtype(a.body, b.body)
-
-
-def subtype_of_nothing(t: Type) -> bool:
-    return isinstance(t, Alt) and not t.parts

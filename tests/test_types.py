@@ -8,7 +8,7 @@ from hypothesis import given, settings
 from hypothesis import strategies as st
 
 from shapefuse.infer.value import BadValue, infer_value, load_json
-from shapefuse.types import NOTHING, Alt, Atom, Rec, Rep, Tup, accepts, fuse, fuse_all, fuse_kind, is_normal, is_subtype, match_kinds, node_count, parse_type, pretty, render, simplify_array, starred
+from shapefuse.types import NOTHING, Alt, Atom, Rec, Rep, Tup, accepts, fuse, fuse_kind, is_normal, is_subtype, match_kinds, node_count, parse_type, pretty, render, simplify_array, starred
 from shapefuse.types.convert import from_struct_type, to_ddl, to_json_schema, to_struct_type
 
 P = parse_type
