@@ -24,9 +24,11 @@ LINK = 80
 #: Standard errors of the b-bit estimate that a candidate may fall below the similarity of a link.
 ERRORS = 4.5
 #: Members of a bucket whose signatures one task compares with each other.
-LEFT_BLOCK, RIGHT_BLOCK = 1024, 2048
+LEFT_BLOCK, RIGHT_BLOCK = 1024, 1024
 #: Members whose full sets one task holds, and candidates that it compares with them.
 VERIFY_BLOCK, ASKED_BLOCK = 512, 64
+#: Shingles of these members in all, about.
+VERIFY_SHINGLES = 500_000
 
 _rng = np.random.default_rng(20)
 _factor = _rng.integers(0, 1 << 32, MINIMA, np.uint32) | np.uint32(1)
@@ -152,7 +154,7 @@ def confirm(pairs: DataFrame, classes: DataFrame, texts: DataFrame, width: int,
 
 
 def _with_comp(buckets: DataFrame, comps: DataFrame) -> DataFrame:
-    return buckets.join(comps.hint("merge"), buckets["rep"] == comps["node"], "left").select("band", "rep", F.coalesce("comp", "rep").alias("comp"))
+    return buckets.join(comps.hint("merge"), buckets["rep"] == comps["node"], "left").select("band", "rep", "n", F.coalesce("comp", "rep").alias("comp"))
 
 
 def _mixed(members: DataFrame, turn: int) -> DataFrame:
@@ -283,11 +285,11 @@ def _rest(members: DataFrame, classes: DataFrame, texts: DataFrame, width: int,
     candidates travel as lists. Bands of two members were settled before."""
     rows = members.join(_mixed(members, 0).where("m > 2").select("band", "main").hint("merge"), "band")
     outside = F.when(F.col("comp") != F.col("main"), F.col("rep"))
-    parts = cut(rows.groupBy("main").agg(F.count(F.lit(1)).alias("all"), F.approx_count_distinct("rep").alias("m"), F.approx_count_distinct(outside).alias("s")))
-    parts = parts.select("main", "all", F.greatest(F.lit(1), F.ceil(F.col("m") / VERIFY_BLOCK)).cast("int").alias("parts"), F.greatest(F.lit(1), F.ceil(F.col("s") / ASKED_BLOCK)).cast("int").alias("turns"))
+    parts = cut(rows.groupBy("main").agg(F.count(F.lit(1)).alias("all"), F.approx_count_distinct("rep").alias("m"), F.approx_count_distinct(outside).alias("s"), F.avg("n").alias("mean")))
+    parts = parts.select("main", "all", F.greatest(F.lit(1), F.ceil(F.col("m") / VERIFY_BLOCK), F.ceil(F.col("m") * F.col("mean") / VERIFY_SHINGLES)).cast("int").alias("parts"), F.greatest(F.lit(1), F.ceil(F.col("s") / ASKED_BLOCK)).cast("int").alias("turns"))
     rows = cut(attach_groups(rows, parts, "main", "all").drop("all"))
     sizes = rows.groupBy("band").agg(F.ceil(F.count(outside) / LEFT_BLOCK).cast("int").alias("ni"), F.ceil(F.count(F.lit(1)) / RIGHT_BLOCK).cast("int").alias("nj"))
-    full = rows.join(sizes.hint("merge"), "band").join(classes.select("rep", "n", "sig", "bands").hint("merge"), "rep")
+    full = rows.join(sizes.hint("merge"), "band").join(classes.select("rep", "sig", "bands").hint("merge"), "rep")
     own = lambda n: F.pmod(F.xxhash64("rep"), F.col(n)).cast("int")
     every = lambda n: F.explode(F.sequence(F.lit(0), F.col(n) - 1))
     keep = ["rep", "comp", "main", own("parts").alias("part"), "n", "sig", "bands"]
@@ -322,7 +324,7 @@ def near_duplicates(docs: DataFrame, width: int = 5, link: int = LINK, key: str
     texts = docs.select(F.col(key).cast("long").alias("doc_id"), F.col(text).alias("text"))
     signed = cut(mapped(texts, signatures(width), SIGNED))
     classes = cut(signed.where("n > 0 AND doc_id IS NOT NULL").groupBy("key").agg(F.min("doc_id").alias("rep"), F.count(F.lit(1)).alias("copies"), F.first("n").alias("n"), F.first("bands").alias("bands"), F.first("sig").alias("sig")))
-    bands = classes.select("rep", F.explode("bands").alias("band"))
+    bands = classes.select("rep", "n", F.explode("bands").alias("band"))
     shared = bands.groupBy("band").agg(F.min("rep").alias("first"), F.max("rep").alias("last")).where("first != last").select("band", "first")
     buckets = cut(bands.join(shared.hint("merge"), "band"))
     first = buckets.where("rep != first").groupBy("rep").agg(F.min("first").alias("a")).select("a", F.col("rep").alias("b"))
