@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import math
+import warnings
 from dataclasses import dataclass
 
 from pyspark.sql import DataFrame, Window
@@ -12,6 +13,10 @@ from shapefuse.llm.cluster import cut
 
 #: Exponents tried in each pass over the table of sources, and passes: the interval shrinks by 17 each time.
 GRID, PASSES = 16, 8
+#: The exponent is doubled up to this one to enclose a target of low entropy.
+MOST_EXPONENT = 2.0**48
+#: Relative error of a quota in doubles.
+EXACT = 1e-14
 #: Rows of a source that a block of its permutation has on average, and most blocks of a source.
 BLOCK_ROWS, MOST_BLOCKS = 128, 8192
 
@@ -45,14 +50,15 @@ def solve_exponent(sizes: DataFrame, target: Target, budget: float) -> float:
     """The exponent (temperature is its inverse) by bisection on a grid, a few aggregates over the table of sources each.
 
     1 keeps the shares of the corpus, 0 makes sources equal. As it rises from 0 to 1 the entropy falls from its greatest
-    value to that of the corpus, and the most a source is repeated falls to budget / tokens. Where the target lies
-    outside, the nearer end is taken.
+    value to that of the corpus, and the most a source is repeated falls to budget / tokens. Beyond 1 the entropy falls
+    on, towards that of the largest sources alone, so an entropy below the corpus' own is met there; the largest source
+    would be repeated more, so a target of repeats isn't sought there. Where no exponent meets the target, the nearest
+    one is taken, with a warning.
     """
-    total = sizes.agg(F.sum("tokens")).first()[0] or 0
-    n = sizes.count()
-    if n < 2 or not total:
+    n, most = sizes.agg(F.count(F.lit(1)), F.max("tokens")).first()
+    if n < 2 or not most:
         return 1.0
-    shares = sizes.select("tokens", (F.col("tokens") / total).alias("p"))
+    shares = sizes.select("tokens", (F.col("tokens") / most).alias("p"))  # of the largest, so that high powers don't all vanish
 
     def measure(points: list[float]) -> list[float]:
         columns = []
@@ -70,10 +76,23 @@ def solve_exponent(sizes: DataFrame, target: Target, budget: float) -> float:
 
     goal = target.entropy if target.entropy is not None else target.repeats
     low, high = 0.0, 1.0
-    ends = measure([low, high])
-    if ends[0] <= goal:
+    first, last = measure([low, high])
+    if first <= goal:
+        if first < goal - 1e-9 and target.entropy is not None:
+            warnings.warn(f"no weights meet an entropy of {goal}: sources are weighted alike", stacklevel=2)
         return low
-    if ends[1] >= goal:
+    if target.entropy is None and last >= goal:
+        if last > goal:
+            warnings.warn(f"the budget repeats some source {last} times at least, not {goal}", stacklevel=2)
+        return high
+    while last > goal and high < MOST_EXPONENT:
+        points = [high * 2**k for k in range(1, GRID + 1)]
+        found = measure(points)
+        above = sum(v > goal for v in found)
+        low, high = [high, *points][above], [*points, points[-1]][above]
+        last = found[min(above, GRID - 1)]
+    if last > goal:
+        warnings.warn(f"no exponent meets an entropy of {goal}: the largest sources have {last}", stacklevel=2)
         return high
     for _ in range(PASSES):
         points = [low + (high - low) * k / (GRID + 1) for k in range(1, GRID + 1)]
@@ -84,9 +103,13 @@ def solve_exponent(sizes: DataFrame, target: Target, budget: float) -> float:
 
 def weights(sizes: DataFrame, exponent: float, budget: float) -> DataFrame:
     """Per source: its weight, its quota of the budget in tokens, whole passes over it, and tokens beyond them."""
-    scored = sizes.withColumn("_w", F.pow(F.col("tokens").cast("double"), F.lit(exponent)))
+    most = sizes.agg(F.max("tokens")).first()[0] or 1
+    scored = sizes.withColumn("_w", F.pow(F.col("tokens") / most, F.lit(exponent)))
     total = scored.agg(F.sum("_w")).first()[0] or 1.0
-    out = scored.withColumn("weight", F.col("_w") / total).withColumn("quota", F.floor(F.col("weight") * budget))
+    # a quota that is whole but for the error of doubles is whole
+    exact = F.col("weight") * budget
+    quota = F.when(F.abs(exact - F.round(exact)) <= exact * EXACT, F.round(exact)).otherwise(F.floor(exact)).cast("long")
+    out = scored.withColumn("weight", F.col("_w") / total).withColumn("quota", quota)
     out = out.withColumn("passes", F.expr("quota div tokens").cast("int"))
     return out.withColumn("rest", F.col("quota") - F.col("passes") * F.col("tokens")).drop("_w")
 

@@ -463,3 +463,24 @@ def test_chat_twin_on_quotes(spark):
     assert sorted(want.columns) == columns
     at = [want.columns.index(x) for x in columns]
     assert sorted(repr([r[x] for x in columns]) for r in out.collect()) == sorted(repr([r[i] for i in at]) for r in want.fetchall())
+
+
+def test_mixing_meets_entropy_below_that_of_the_corpus(spark, sf, real):
+    sizes = mixing.source_sizes(real).collect()
+    balanced = spark.createDataFrame([("a", 5, 1000), ("b", 5, 1010), ("c", 5, 990), (None, 5, 1005)], "source string, docs long, tokens long")
+    for table, goal in ((spark.createDataFrame(sizes, "source string, docs long, tokens long"), 0.5), (balanced, 0.98), (balanced, 0.6)):
+        exponent = mixing.solve_exponent(table, mixing.Target(entropy=goal), 4005)
+        p = np.array([r.weight for r in mixing.weights(table, exponent, 4005).collect()])
+        assert exponent > 1 and abs(-(p * np.log(p + 1e-300)).sum() / np.log(len(p)) - goal) < 1e-6
+    with pytest.warns(UserWarning):
+        alike = balanced.withColumn("tokens", F.lit(7).cast("long"))
+        mixing.solve_exponent(alike, mixing.Target(entropy=0.5), 28)
+
+
+def test_mixing_quotas_lose_no_token(spark):
+    rnd = random.Random(3)
+    for n in (3, 20, 49):
+        sizes = [rnd.randint(1, 10**6) for _ in range(n)]
+        table = spark.createDataFrame([(str(i), 1, t) for i, t in enumerate(sizes)], "source string, docs long, tokens long")
+        assert all(r.quota == r.tokens for r in mixing.weights(table, 1.0, sum(sizes)).collect())
+        assert all(r.quota == 1000 for r in mixing.weights(table, 0.0, 1000 * n).collect())
