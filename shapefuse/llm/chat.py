@@ -25,9 +25,18 @@ def normalise(body: "F.Column") -> "F.Column":
     return F.trim(F.regexp_replace(F.lower(body), r"\s+", " "))
 
 
+def unintroduced(body: "F.Column") -> "F.Column":
+    return F.regexp_replace(body, "(?m)" + ATTRIBUTION, "")
+
+
+def own_lines(body: "F.Column") -> "F.Column":
+    """Normalised lines that aren't blank and introduce no quote. Joined by a blank they are the normal form of the text."""
+    return F.filter(F.transform(F.split(unintroduced(body), r"\r\n|\r|\n"), normalise), lambda x: x != "")
+
+
 def parse(messages: DataFrame, text: str = "text") -> DataFrame:
     """Adds ``clean`` (the text without quoted lines and the lines that introduce them) and ``passages``: runs of lines
-    of one quote level as (level, passage), in order."""
+    of one quote level, without those that introduce a deeper one, as (level, passage, lines that aren't blank), in order."""
     lines = messages.withColumn("_lines", lines_of(text))
     # runs: a line joins the run before it if it has the same level
     start = F.expr("cast(array() as array<struct<level:int,body:string>>)")
@@ -44,29 +53,56 @@ def parse(messages: DataFrame, text: str = "text") -> DataFrame:
     whole = F.array(F.struct(F.lit(0).alias("level"), F.coalesce(F.col(text), F.lit("")).alias("body")))
     out = lines.withColumn("_runs", F.when(quoted, runs).otherwise(whole))
     own = F.filter("_runs", lambda r: r["level"] == 0)
-    clean = F.array_join(F.transform(own, lambda r: F.regexp_replace(r["body"], "(?m)" + ATTRIBUTION, "")), "\n")
+    clean = F.array_join(F.transform(own, lambda r: unintroduced(r["body"])), "\n")
     clean = F.when(quoted, F.regexp_replace(F.regexp_replace(clean, r"\n{3,}", "\n\n"), r"^\s+|\s+$", "")).otherwise(F.coalesce(F.col(text), F.lit("")))
-    passages = F.filter(F.transform(F.filter("_runs", lambda r: r["level"] > 0), lambda r: F.struct(r["level"].alias("level"), normalise(r["body"]).alias("passage"))), lambda p: p["passage"] != "")
-    return out.withColumn("clean", clean).withColumn("passages", F.when(quoted, passages).otherwise(F.expr("cast(array() as array<struct<level:int,passage:string>>)"))).drop("_lines", "_runs")
+    said = F.transform(F.filter("_runs", lambda r: r["level"] > 0), lambda r: F.struct(r["level"].alias("level"), own_lines(r["body"]).alias("own")))
+    passages = F.transform(F.filter(said, lambda r: F.size(r["own"]) > 0), lambda r: F.struct(r["level"].alias("level"), F.array_join(r["own"], " ").alias("passage"), F.size(r["own"]).alias("lines")))
+    return out.withColumn("clean", clean).withColumn("passages", F.when(quoted, passages).otherwise(F.expr("cast(array() as array<struct<level:int,passage:string,lines:int>>)"))).drop("_lines", "_runs")
 
 
 def link_quotes(parsed: DataFrame) -> DataFrame:
     """(conv_id, turn, uid, level, passage_hash, source_turn) for each quoted passage; the turn is null where no earlier
-    message of the conversation holds the passage as its own text, one of its paragraphs or one of its lines.
+    message of the conversation holds the passage as its own text, one of its paragraphs or one of its lines, nor as
+    lines that follow each other (blank ones aside).
 
     The originals of a conversation are first reduced to one turn per hash, the earliest, so a line that very many
     messages hold is one row in the join.
     """
-    quotes = parsed.select("conv_id", "turn", "uid", F.posexplode("passages").alias("nth", "q")).select("conv_id", "turn", "uid", "nth", F.col("q.level").alias("level"), F.xxhash64("q.passage").alias("h"))
-    own = F.flatten(F.array(F.array(F.col("clean")), F.split("clean", r"\n[ \t]*\n"), F.split("clean", r"\n")))
+    quotes = parsed.select("conv_id", "turn", "uid", F.posexplode("passages").alias("nth", "q")).select("conv_id", "turn", "uid", "nth", F.col("q.level").alias("level"), F.xxhash64("q.passage").alias("h"), F.col("q.lines").alias("lines"))
+    text = unintroduced(F.col("clean"))  # as in the passages
+    own = F.flatten(F.array(F.array(text), F.split(text, r"\n[ \t]*\n"), F.split(text, r"\n")))
     pieces = parsed.select("conv_id", "turn", F.explode(F.array_distinct(F.transform(own, normalise))).alias("piece")).where("piece != ''")
     wanted = quotes.select(F.col("h").alias("wh"), F.col("conv_id").alias("wc")).distinct()
     first = pieces.select("conv_id", "turn", F.xxhash64("piece").alias("h")).groupBy("conv_id", "h").agg(F.min("turn").alias("source_turn"))
     first = first.join(wanted, (first["h"] == wanted["wh"]) & first["conv_id"].eqNullSafe(wanted["wc"]), "left_semi")
     linked = quotes.join(first.select(F.col("conv_id").alias("fc"), F.col("h").alias("fh"), "source_turn"), (F.col("h") == F.col("fh")) & F.col("conv_id").eqNullSafe(F.col("fc")) & (F.col("source_turn") < F.col("turn")), "left")
+    linked = cut(linked.select("conv_id", "turn", "uid", "nth", "level", "h", "lines", "source_turn"))
+    lost = linked.where("source_turn IS NULL AND lines > 1 AND turn IS NOT NULL")
+    if not lost.isEmpty():
+        part = lost.select(F.col("conv_id").alias("pc"), F.col("h").alias("ph"), "lines").distinct()
+        found = part_of(parsed, part).withColumnRenamed("turn", "part_turn")
+        linked = linked.join(found, (F.col("h") == F.col("ph")) & F.col("conv_id").eqNullSafe(F.col("pc")) & F.col("source_turn").isNull() & (F.col("part_turn") < F.col("turn")), "left")
+        linked = linked.withColumn("source_turn", F.coalesce("source_turn", "part_turn"))
     return linked.select("conv_id", "turn", "uid", "nth", "level", F.col("h").alias("passage_hash"), "source_turn")
 
 
+def part_of(parsed: DataFrame, part: DataFrame) -> DataFrame:
+    """(pc, ph, turn): the earliest turn of the conversation with the passage of so many lines among its own lines.
+
+    Only windows of the lengths that the conversation's passages have are hashed. The lengths are dealt to PARTS
+    parts of a conversation, so one that has a third of all messages is read by many tasks.
+    """
+    lengths = part.groupBy(F.col("pc").alias("lc")).agg(F.collect_set("lines").alias("_lengths"))
+    lengths = lengths.withColumn("lp", F.explode(F.sequence(F.lit(0), F.lit(PARTS - 1))))
+    at = parsed.where("turn IS NOT NULL").select("conv_id", "turn", F.pmod("uid", F.lit(PARTS)).cast("int").alias("_part"), own_lines(F.col("clean")).alias("_own"))
+    at = at.join(lengths, F.col("conv_id").eqNullSafe(F.col("lc")) & (F.col("_part") == F.col("lp")))
+    at = at.select("conv_id", "turn", "_own", F.explode("_lengths").alias("_n")).where(F.col("_n") <= F.size("_own"))
+    windows = F.transform(F.sequence(F.lit(1), F.size("_own") - F.col("_n") + 1), lambda i: F.xxhash64(F.array_join(F.slice("_own", i, F.col("_n")), " ")))
+    first = at.select("conv_id", "turn", F.explode(F.array_distinct(windows)).alias("h")).groupBy("conv_id", "h").agg(F.min("turn").alias("turn"))
+    wanted = part.select("pc", "ph").distinct()
+    return first.join(wanted, (F.col("h") == F.col("ph")) & F.col("conv_id").eqNullSafe(F.col("pc"))).select("pc", "ph", "turn")
+
+
 def _positions(messages: DataFrame) -> DataFrame:
     """Adds ``position``: how many messages of the conversation come before, by turn and then by ``uid``.
 
@@ -122,7 +158,8 @@ def op9_chat(messages: DataFrame) -> DataFrame:
 
 
 _NORMAL = r"trim(regexp_replace(lower({0}), '\s+', ' ', 'g'))"
-#: For tables in which no two messages of a conversation have the same turn: ranks among those follow a hash.
+#: For tables in which no two messages of a conversation have the same turn: ranks among those follow a hash. It neither
+#: knows introducing lines inside quotes nor quotes of some lines that follow each other.
 OP9_SQL = rf"""
 WITH m AS (SELECT conv_id, turn, role, coalesce(text, '') AS text, count(*) AS copies FROM conversations GROUP BY conv_id, turn, role, text),
   q AS (SELECT *, regexp_matches(text, '(?m)^[ \t]*>') AS quoted FROM m),

@@ -484,3 +484,24 @@ def test_mixing_quotas_lose_no_token(spark):
         table = spark.createDataFrame([(str(i), 1, t) for i, t in enumerate(sizes)], "source string, docs long, tokens long")
         assert all(r.quota == r.tokens for r in mixing.weights(table, 1.0, sum(sizes)).collect())
         assert all(r.quota == 1000 for r in mixing.weights(table, 0.0, 1000 * n).collect())
+
+
+def test_nested_replies_and_partial_quotes_link(spark):
+    turns = [
+        (0, "A text"),
+        (1, "B text"),
+        (2, "one\ntwo\nthree\n\nfour\n\nfive"),
+        (3, "> B text\n> On Mon A wrote:\n> > A text\nyes"),
+        (4, "> two\n> three\nok"),
+        (5, "> one\n> two\n> three\n>\n> four\nok"),
+        (6, "> four\n>\n> five\nok"),
+        (7, "> one\n> three\nok"),
+        (8, "On Mon A wrote:\nwell"),
+        (9, "> On Mon A wrote:\n> well\n> > On Tue C wrote:\n> > > two\n> > > three\nok"),
+    ]
+    for conv in (1, None):
+        got = {r.turn: (r.reply_to, r.n_quotes, r.n_linked) for r in chat.build_conversations(thread(spark, turns, conv)).collect()}
+        assert got[3] == (1, 2, 2)
+        assert [got[t] for t in (4, 5, 6)] == [(2, 1, 1)] * 3
+        assert got[7] == (6, 1, 0)
+        assert got[9] == (8, 2, 2)
