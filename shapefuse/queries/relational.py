@@ -213,9 +213,13 @@ def _(s, d):
     return schema_of(s, d, "C4").select("path", "kind", F.row_number().over(Window.orderBy("path", "kind")).cast("long").alias("nth")).orderBy("nth")
 
 
+#: Even and odd ids: every row is in one of them.
+HALVES = "coalesce(doc_id, 0) % 2 = 0", "coalesce(doc_id, 0) % 2 <> 0"
+
+
 def _halves(s, d) -> tuple[DataFrame, DataFrame]:
     df = collection(s, d, "C2")
-    return tuple(census(df.where(f"doc_id % 50 = {k}")).select("path", "kind") for k in (0, 1))
+    return tuple(census(df.where(half)).select("path", "kind") for half in HALVES)
 
 
 def _half(k: int) -> str:

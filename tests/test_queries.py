@@ -60,3 +60,16 @@ def test_parts_have_no_fewer_types_than_the_whole(spark, sf):
     parts = QUERIES["partition_schemas"](spark, sf).collect()
     whole = next(r for r in QUERIES["type_size_summary"](spark, sf).collect() if r.collection == "C4")
     assert sum(r.n_types for r in parts) >= whole.n_types and sum(r.n_values for r in parts) == whole.n_values
+
+
+def test_path_sets_cover_the_whole_collection(spark, sf):
+    from shapefuse.fusion.strategies import census
+    from shapefuse.queries.relational import HALVES
+    from shapefuse.workloads.collections import collection
+
+    pairs = lambda df: {(r.path, r.kind) for r in df.select("path", "kind").collect()}
+    feed = collection(spark, sf, "C2")
+    assert sum(feed.where(h).count() for h in HALVES) == feed.count()
+    even, odd = (pairs(census(feed.where(f"abs(doc_id) % 2 = {k}"))) for k in (0, 1))
+    got = {n: pairs(QUERIES[n](spark, sf)) for n in ("paths_union", "paths_common", "paths_only_left")}
+    assert got == {"paths_union": pairs(census(feed)), "paths_common": even & odd, "paths_only_left": even - odd}
