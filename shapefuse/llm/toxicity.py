@@ -17,8 +17,8 @@ from shapefuse.ship import mapped
 
 #: Rows to learn from, at most (about: they are chosen by a hash of the id).
 MAX_POSITIVE, MAX_UNLABELLED = 4_000, 12_000
-#: Features that the classifier weighs, at most.
-MAX_FEATURES = 4096
+#: Positives that have to share a feature.
+SUPPORT = 3
 #: A feature counts if at least this share of the unlabelled rows that have it is toxic, by the class prior.
 LEAST_SHARE = 0.4
 #: Word beginnings, in bytes, that count as features beside whole words.
@@ -126,18 +126,36 @@ class PositiveUnlabelled:
 
 
 def _count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """(text, positive, unlabelled) rows to how many of either kind hold each feature."""
+    """Texts to how many of them hold each feature."""
     for batch in batches:
-        pos, unl = (np.asarray(batch.column(k).cast(pa.int64())) for k in (1, 2))
-        for first, end, row, feature in occurrences(batch.column(0)):
-            r, f = presence(row, feature)
-            kinds, inverse = np.unique(f, return_inverse=True)
-            made = [np.bincount(inverse, weights=w[first:end][r], minlength=len(kinds)).astype(np.int64) for w in (pos, unl)]
-            yield pa.RecordBatch.from_arrays([pa.array(kinds.view(np.int64)), *map(pa.array, made)], names=["feature", "p", "u"])
+        for _, _, row, feature in occurrences(batch.column(0)):
+            kinds, often = np.unique(presence(row, feature)[1], return_counts=True)
+            yield pa.RecordBatch.from_arrays([pa.array(kinds.view(np.int64)), pa.array(often.astype(np.int64))], names=["feature", "n"])
+
+
+def frequencies(texts: DataFrame, features: np.ndarray) -> np.ndarray:
+    """How many of all texts hold each of some features, in one pass; a row per task and feature is shuffled."""
+    wanted = PositiveUnlabelled(features, 0.5)
+
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        often = np.zeros(len(wanted.chosen), np.int64)
+        for batch in batches:
+            for _, _, row, feature in occurrences(batch.column(0)):
+                at, which = wanted.members(feature)
+                pairs = np.unique(row[at] * (len(often) + 1) + which)
+                often += np.bincount(pairs % (len(often) + 1), minlength=len(often))
+        held = np.flatnonzero(often)
+        yield pa.RecordBatch.from_arrays([pa.array(held), pa.array(often[held])], names=["nth", "n"])
+
+    out = np.zeros(len(wanted.chosen), np.int64)
+    for r in mapped(texts, count, "nth long, n long").groupBy("nth").agg(F.sum("n").alias("n")).collect():
+        out[r["nth"]] = r["n"]
+    return out
 
 
 def train(docs: DataFrame, labels: DataFrame, label: str = "toxic", key: str = "doc_id", text: str = "text") -> PositiveUnlabelled:
-    """Fits on about MAX_POSITIVE positives and MAX_UNLABELLED other rows outside the held-out fourth.
+    """Fits on about MAX_POSITIVE positives and MAX_UNLABELLED other rows outside the held-out fourth. How often the
+    positives' features are in texts at large is counted over all documents outside that fourth.
 
     Label 0 is used for the class prior alone (its share among labelled rows). Without a positive label every text
     gets the same low score.
@@ -150,16 +168,17 @@ def train(docs: DataFrame, labels: DataFrame, label: str = "toxic", key: str = "
     rows = rows.join(F.broadcast(picked), key, "left").where("p = 1 OR u = 1")
     rows = rows.groupBy(F.xxhash64(text).alias("h")).agg(F.first(text).alias("t"), F.max(F.coalesce("p", F.lit(0))).alias("p"), F.max("u").alias("u"))
     sample = cut(rows.select("t", "p", "u"))
-    counted = sample.agg(F.coalesce(F.sum("p"), F.lit(0)), F.coalesce(F.sum("u"), F.lit(0))).first()
-    P, U = max(1, counted[0]), max(1, counted[1])
-    seen = mapped(sample, _count, "feature long, p long, u long").groupBy("feature").agg(F.sum("p").alias("p"), F.sum("u").alias("u"))
-    rate_p, rate_u = F.col("p") / P, F.col("u") / U
-    pooled = (F.col("p") + F.col("u")) / (P + U)
-    lift = (rate_p - rate_u) / F.sqrt(pooled * (1 - pooled) * (1 / P + 1 / U) + 1e-12)
+    P, U = max(1, sample.where("p = 1").count()), max(1, there)
+    seen = mapped(sample.where("p = 1").select("t"), _count, "feature long, n long").groupBy("feature").agg(F.sum("n").alias("p")).where(F.col("p") >= SUPPORT).orderBy("feature").collect()
+    chosen, p = np.array([r["feature"] for r in seen], np.int64).view(np.uint64), np.array([r["p"] for r in seen], np.int64)
+    order = np.argsort(chosen)
+    chosen, p = chosen[order], p[order]
+    u = frequencies(docs.where(~held_out(key, 4, 2)).select(text), chosen) if len(chosen) else p
+    rate_p, rate_u, pooled = p / P, u / U, (p + u) / (P + U)
+    z = (rate_p - rate_u) / np.sqrt(np.maximum(pooled * (1 - pooled), 0) * (1 / P + 1 / U) + 1e-12)
     prior = (n_pos or 0) / max(1, n)
-    toxic_share = prior * rate_p / ((F.col("u") + 0.5) / U)  # of the unlabelled rows with a feature, those that are toxic by the prior
-    best = seen.where((F.col("p") >= max(3, P // 100)) & (toxic_share >= LEAST_SHARE)).withColumn("z", lift).where("z >= 4").orderBy(F.desc("z"), "feature").limit(MAX_FEATURES)
-    chosen = np.array([r["feature"] for r in best.collect()], np.int64).view(np.uint64)
+    toxic_share = prior * rate_p / ((u + 0.5) / U)  # of the texts with a feature, those that are toxic by the prior
+    chosen = chosen[(toxic_share >= LEAST_SHARE) & (z >= 4)]
     model = PositiveUnlabelled(chosen, prior)
 
     def pick(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

@@ -505,3 +505,15 @@ def test_nested_replies_and_partial_quotes_link(spark):
         assert [got[t] for t in (4, 5, 6)] == [(2, 1, 1)] * 3
         assert got[7] == (6, 1, 0)
         assert got[9] == (8, 2, 2)
+
+
+def test_rare_markers_among_many_positives_count(spark):
+    rnd = random.Random(5)
+    clean = lambda: " ".join(f"{rnd.choice('bcdfgh')}{rnd.choice('aeiou')}{rnd.choice('klmnp')}" for _ in range(12))
+    toxic = [f"{clean()} zq{chr(97 + i // 5 % 26)}{chr(97 + i // 130)}{i // 5}" for i in range(1000)]  # a marker in five texts
+    df = docs(spark, toxic + [clean() for _ in range(4000)])
+    labels = spark.range(5000).where("id < 1000 OR id % 4 = 0").selectExpr("id AS doc_id", "cast(id < 1000 AS int) AS toxic")
+    model = toxicity.train(df, labels)
+    score = model.score(pa.array(toxic))
+    clear = model.score(pa.array([clean() for _ in range(500)]))
+    assert (score >= toxicity.TOXIC).mean() > 0.8 and (clear < toxicity.TOXIC).mean() > 0.95
