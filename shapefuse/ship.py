@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import tempfile
+import uuid
 import zipfile
 from pathlib import Path
 
@@ -32,5 +33,28 @@ def mapped(df: DataFrame, function, schema) -> DataFrame:
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder in spark.checkpoint.dir that driver and executors share; a temporary one only where none is named."""
-    return spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="shapefuse-")
+    """The folder in spark.checkpoint.dir that driver and executors share. Where none is named, a temporary one in local
+    mode; on a cluster that would lie on each machine's own disk, so it is an error."""
+    named = spark.conf.get("spark.checkpoint.dir", None)
+    if named:
+        return named
+    if not spark.sparkContext.master.startswith("local") or spark.sparkContext.master.startswith("local-cluster"):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
+    path = tempfile.mkdtemp(prefix="shapefuse-")
+    delete_at_end(spark, path)
+    return path
+
+
+def delete_at_end(spark: SparkSession, path: str) -> None:
+    """Makes a folder that Hadoop deletes when the application ends, after an error too."""
+    at = spark._jvm.org.apache.hadoop.fs.Path(path)
+    store = at.getFileSystem(spark._jsc.hadoopConfiguration())
+    store.mkdirs(at)
+    store.deleteOnExit(at)
+
+
+def scratch(spark: SparkSession, name: str) -> str:
+    """A path in the shared folder that isn't there yet, deleted when the application ends."""
+    home = f"{shared_folder(spark)}/{name}-{uuid.uuid4().hex}"
+    delete_at_end(spark, home)
+    return f"{home}/{name}"
