@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import functools
+import hashlib
 import math
 from collections.abc import Iterator
 
@@ -10,8 +12,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from shapefuse.llm.cluster import attach_groups, components, cut, likely
-from shapefuse.llm.textbytes import NOT_SPACE, blocks, mix, words
+from shapefuse.llm.cluster import attach_groups, col, components, cut, fresh, hot_keys, likely, salted_join
+from shapefuse.llm.textbytes import NOT_SPACE, blocks, gathered, mix, spaced, words
 from shapefuse.ship import mapped
 
 #: Bands, and minima in each: a pair at a similarity of 0.8 shares no band once in 3 million cases.
@@ -21,8 +23,9 @@ MINIMA = BANDS * ROWS
 BITS = 2
 #: Links need 100 * intersection >= LINK * union.
 LINK = 80
-#: Standard errors of the b-bit estimate that a candidate may fall below the similarity of a link.
-ERRORS = 4.5
+#: How often a pair at the similarity of a link may fall below the least number of equal b-bit values: as often as such a
+#: pair shares no band.
+LOST = 3e-7
 #: Members of a bucket whose signatures one task compares with each other.
 LEFT_BLOCK, RIGHT_BLOCK = 1024, 1024
 #: Members whose full sets one task holds, and candidates that it compares with them.
@@ -40,56 +43,75 @@ _LOW = 0x5555555555555555
 SIGNED = "doc_id long, n long, key string, bands array<long>, sig array<long>"
 
 
+@functools.cache
 def least_equal(link: int = LINK) -> int:
-    """Equal b-bit values that a candidate must have. Of a pair of similarity s, s + (1-s) / 2**BITS are equal."""
-    chance = 1 / (1 << BITS)
-    p = link / 100 + (1 - link / 100) * chance
-    return math.ceil(MINIMA * p - ERRORS * math.sqrt(MINIMA * p * (1 - p)))
+    """Equal b-bit values that a candidate must have. Of a pair of similarity s, s + (1-s) / 2**BITS are equal; the
+    binomial tail below the bound is at most LOST."""
+    p, tail = link / 100 + (1 - link / 100) / (1 << BITS), 0.0
+    for k in range(MINIMA + 1):
+        tail += math.comb(MINIMA, k) * p**k * (1 - p) ** (MINIMA - k)
+        if tail > LOST:
+            return k
+    return MINIMA
 
 
 def signatures(width: int):
-    """(doc_id, text) batches to SIGNED rows. ``key`` identifies the shingle set: its size and two sums of hashes."""
+    """(doc_id, text) batches to SIGNED rows. ``key`` identifies the shingle set: SHA-256 of its shingles' own bytes, in
+    the order of their 64-bit hashes. ``n`` counts distinct hashes."""
 
     def sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for first, end, raw, at in blocks(batch.column(1)):
                 found = words(raw, at, NOT_SPACE)
                 many = np.diff(found.rows)
-                sets = []
+                sets, keys = [], []
                 whole = len(found.hash)
                 run = np.zeros(max(0, whole - width + 1), np.uint64)
                 for k in range(width if len(run) else 0):
                     run = mix(run + found.hash[k : k + len(run)] * np.uint64(0xA24BAED4963EE407))
+                size = found.end - found.start + 1
                 for r in range(end - first):
                     a, b = found.rows[r], found.rows[r + 1]
+                    if not many[r]:
+                        sets.append(np.zeros(0, np.uint64))
+                        keys.append(None)
+                        continue
+                    plain = spaced(raw[at[r] : at[r + 1]], NOT_SPACE)
                     if many[r] >= width:
-                        sets.append(np.unique(run[a : b - width + 1]))
-                    elif many[r]:
+                        kinds, places = np.unique(run[a : b - width + 1], return_index=True)
+                        sets.append(kinds)
+                        keys.append(_digest(plain, size[a:b], places, width))
+                    else:
                         one = np.full(1, many[r], np.uint64)
                         for k in range(a, b):
                             one = mix(one + found.hash[k : k + 1] * np.uint64(0xA24BAED4963EE407))
                         sets.append(one)
-                    else:
-                        sets.append(np.zeros(0, np.uint64))
-                yield _signed(batch.column(0).slice(first, end - first), sets)
+                        keys.append(hashlib.sha256(plain).hexdigest())
+                yield _signed(batch.column(0).slice(first, end - first), sets, keys)
 
     return sign
 
 
-def _signed(ids: pa.Array, sets: list[np.ndarray]) -> pa.RecordBatch:
+def _digest(plain: bytes, size: np.ndarray, places: np.ndarray, width: int) -> str:
+    """SHA-256 of the shingles that begin at some words of a text; ``size`` counts a word's bytes and a space."""
+    edge = np.concatenate([[0], np.cumsum(size)])
+    out, data = hashlib.sha256(), np.frombuffer(plain, np.uint8)
+    for k in range(0, len(places), 1 << 15):
+        some = places[k : k + (1 << 15)]
+        out.update(gathered(data, edge[some], edge[some + width] + 1).tobytes())
+    return out.hexdigest()
+
+
+def _signed(ids: pa.Array, sets: list[np.ndarray], keys: list[str | None]) -> pa.RecordBatch:
     sizes = np.array([len(s) for s in sets], np.int64)
     full = np.flatnonzero(sizes)
     joined = np.concatenate(sets) if len(full) else np.zeros(0, np.uint64)
     starts = np.cumsum(sizes[full]) - sizes[full]
     minima = np.zeros((MINIMA, len(full)), np.uint32)
-    keys = [""] * len(sets)
     if len(full):
         low = (joined >> np.uint64(32)).astype(np.uint32) ^ joined.astype(np.uint32)
         for i in range(MINIMA):
             minima[i] = np.minimum.reduceat(low * _factor[i] + _shift[i], starts)
-        one, two = (np.add.reduceat(mix(joined ^ np.uint64(s)), starts) for s in (0x1F123BB5, 0x9E3779B1))
-        for i, a, b in zip(full.tolist(), one.tolist(), two.tolist()):
-            keys[i] = f"{sizes[i]:x}.{a:x}.{b:x}"
     band = np.zeros((BANDS, len(full)), np.uint64)
     for k in range(BANDS):
         band[k] = np.uint64(k + 1)
@@ -100,7 +122,7 @@ def _signed(ids: pa.Array, sets: list[np.ndarray]) -> pa.RecordBatch:
     for i in range(MINIMA):
         packed[i // _PER_LONG] |= kept[i] << np.uint64(BITS * (i % _PER_LONG))
     lists = lambda m, w: pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(np.where(sizes > 0, w, 0))]).astype(np.int32)), pa.array(m.T.ravel().view(np.int64)))
-    return pa.RecordBatch.from_arrays([ids.cast(pa.int64()), pa.array(sizes), pa.array([k or None for k in keys], pa.string()), lists(band, BANDS), lists(packed, _LONGS)], names=["doc_id", "n", "key", "bands", "sig"])
+    return pa.RecordBatch.from_arrays([ids.cast(pa.int64()), pa.array(sizes), pa.array(keys, pa.string()), lists(band, BANDS), lists(packed, _LONGS)], names=["doc_id", "n", "key", "bands", "sig"])
 
 
 def equal_values(x: "F.Column", y: "F.Column") -> "F.Column":
@@ -142,14 +164,20 @@ def _verify(width: int, link: int):
 
 
 def confirm(pairs: DataFrame, classes: DataFrame, texts: DataFrame, width: int, link: int) -> DataFrame:
-    """Those (a, b) whose full shingle sets are similar enough. Sizes and the b-bit estimate go first."""
-    side = lambda n: classes.select(F.col("rep").alias(n), F.col("n").alias(f"n{n}"), F.col("sig").alias(f"s{n}")).hint("merge")
-    near = pairs.join(side("a"), "a").join(side("b"), "b")
+    """Those (a, b) whose full shingle sets are similar enough. Sizes and the b-bit estimate go first.
+
+    Very many pairs can have the same ``a``, the first member of a large band; its rows are dealt to many tasks.
+    """
+    side = lambda n: classes.select(F.col("rep").alias(n), F.col("n").alias(f"n{n}"), F.col("sig").alias(f"s{n}"))
+    pairs = cut(pairs)
+    hot = hot_keys(pairs, "a")
+    join_a = lambda rows, table: salted_join(rows, table, "a", hot=hot) if hot else rows.join(table.hint("merge"), "a")
+    near = join_a(pairs, side("a")).join(side("b").hint("merge"), "b")
     near = near.where((100 * F.least("na", "nb") >= link * F.greatest("na", "nb")) & (equal_values(F.col("sa"), F.col("sb")) >= least_equal(link))).select("a", "b")
     near = cut(near)
     ids = near.select(F.explode(F.array("a", "b")).alias("id"))
     some = likely(texts, "doc_id", ids, "id")
-    full = near.join(some.select(F.col("doc_id").alias("a"), F.col("text").alias("ta")).hint("merge"), "a").join(some.select(F.col("doc_id").alias("b"), F.col("text").alias("tb")).hint("merge"), "b")
+    full = join_a(near, some.select(F.col("doc_id").alias("a"), F.col("text").alias("ta"))).join(some.select(F.col("doc_id").alias("b"), F.col("text").alias("tb")).hint("merge"), "b")
     return mapped(full.select("a", "b", "ta", "tb"), _verify(width, link), "a long, b long").distinct()
 
 
@@ -283,13 +311,13 @@ def _rest(members: DataFrame, classes: DataFrame, texts: DataFrame, width: int,
     """Links (a, b) among all candidates of different components that share a band, by blocks: of the members outside a
     band's first component, and of all its members. Each text goes to a block once, not to each of its pairs, and
     candidates travel as lists. Bands of two members were settled before."""
-    rows = members.join(_mixed(members, 0).where("m > 2").select("band", "main").hint("merge"), "band")
+    rows = attach_groups(members, cut(_mixed(members, 0).where("m > 2").select("band", "main", "m")), "band", "m").where("main IS NOT NULL").drop("m")
     outside = F.when(F.col("comp") != F.col("main"), F.col("rep"))
     parts = cut(rows.groupBy("main").agg(F.count(F.lit(1)).alias("all"), F.approx_count_distinct("rep").alias("m"), F.approx_count_distinct(outside).alias("s"), F.avg("n").alias("mean")))
     parts = parts.select("main", "all", F.greatest(F.lit(1), F.ceil(F.col("m") / VERIFY_BLOCK), F.ceil(F.col("m") * F.col("mean") / VERIFY_SHINGLES)).cast("int").alias("parts"), F.greatest(F.lit(1), F.ceil(F.col("s") / ASKED_BLOCK)).cast("int").alias("turns"))
     rows = cut(attach_groups(rows, parts, "main", "all").drop("all"))
-    sizes = rows.groupBy("band").agg(F.ceil(F.count(outside) / LEFT_BLOCK).cast("int").alias("ni"), F.ceil(F.count(F.lit(1)) / RIGHT_BLOCK).cast("int").alias("nj"))
-    full = rows.join(sizes.hint("merge"), "band").join(classes.select("rep", "sig", "bands").hint("merge"), "rep")
+    sizes = rows.groupBy("band").agg(F.ceil(F.count(outside) / LEFT_BLOCK).cast("int").alias("ni"), F.ceil(F.count(F.lit(1)) / RIGHT_BLOCK).cast("int").alias("nj"), F.count(F.lit(1)).alias("m"))
+    full = attach_groups(rows, cut(sizes), "band", "m").drop("m").join(classes.select("rep", "sig", "bands").hint("merge"), "rep")
     own = lambda n: F.pmod(F.xxhash64("rep"), F.col(n)).cast("int")
     every = lambda n: F.explode(F.sequence(F.lit(0), F.col(n) - 1))
     keep = ["rep", "comp", "main", own("parts").alias("part"), "n", "sig", "bands"]
@@ -316,23 +344,27 @@ def near_duplicates(docs: DataFrame, width: int = 5, link: int = LINK, key: str
     ``width``-word shingles, or all its words as one where there are fewer. Null, empty and blank texts have no set
     and link with nothing. Documents of equal sets form a class, and one of each is signed into bands. Each member of
     a band is compared with the band's first one; then members that are still apart with many others of the first
-    component; then, block by block, all that share a band and are still apart. So no link between two candidates is
-    lost, and no bucket's pairs are all made. Links are confirmed on the full sets. A group's smallest id is kept.
-    Rows that repeat an id count as one document; rows without an id link with nothing and are kept. An empty table
-    gives an empty result.
+    component; then, block by block, all that share a band and are still apart: the signatures of a band's members
+    outside its first component are compared with those of all its members, so a band of very many texts that don't
+    belong together costs the square of their number in bit counts; rows are made for those pairs alone whose estimate
+    reaches a link. So no link between two candidates is lost. Links are confirmed on the words of the full sets, equal
+    sets by SHA-256 of their words. A set's size counts distinct 64-bit hashes of shingles, which for texts of a
+    thousand words is wrong once in 10**13 texts. A group's smallest id is kept.
+    Rows that repeat an id count as one document; rows without an id link with nothing and are kept. Very long texts
+    are read whole, one at a time. An empty table gives an empty result.
     """
-    texts = docs.select(F.col(key).cast("long").alias("doc_id"), F.col(text).alias("text"))
+    texts = docs.select(col(key).cast("long").alias("doc_id"), col(text).alias("text"))
     signed = cut(mapped(texts, signatures(width), SIGNED))
     classes = cut(signed.where("n > 0 AND doc_id IS NOT NULL").groupBy("key").agg(F.min("doc_id").alias("rep"), F.count(F.lit(1)).alias("copies"), F.first("n").alias("n"), F.first("bands").alias("bands"), F.first("sig").alias("sig")))
     bands = classes.select("rep", "n", F.explode("bands").alias("band"))
-    shared = bands.groupBy("band").agg(F.min("rep").alias("first"), F.max("rep").alias("last")).where("first != last").select("band", "first")
-    buckets = cut(bands.join(shared.hint("merge"), "band"))
+    shared = bands.groupBy("band").agg(F.min("rep").alias("first"), F.max("rep").alias("last"), F.count(F.lit(1)).alias("m")).where("first != last").select("band", "first", "m")
+    buckets = cut(attach_groups(bands, cut(shared), "band", "m").where("first IS NOT NULL").drop("m"))
     first = buckets.where("rep != first").groupBy("rep").agg(F.min("first").alias("a")).select("a", F.col("rep").alias("b"))
     links = cut(confirm(first, classes, texts, width, link))
     comps = components(links)
     for turn in (1, 2):
         members = _with_comp(buckets, comps)
-        other = members.join(_mixed(members, turn).select("band", "a", "main").hint("merge"), "band").where("comp != main").select("a", F.col("rep").alias("b")).distinct()
+        other = attach_groups(members, cut(_mixed(members, turn).select("band", "a", "main", "m")), "band", "m").where("comp != main").select("a", F.col("rep").alias("b")).distinct()
         more = cut(confirm(other, classes, texts, width, link))
         if more.isEmpty():
             break
@@ -350,9 +382,10 @@ def near_duplicates(docs: DataFrame, width: int = 5, link: int = LINK, key: str
 
 
 def keep_one(docs: DataFrame, width: int = 5, key: str = "doc_id", text: str = "text") -> DataFrame:
-    """The documents with one of each near-duplicate group, with their own columns."""
-    gone = near_duplicates(docs, width, key=key, text=text).where("NOT kept").select(F.col("doc_id").alias("_gone")).distinct()
-    return docs.join(gone, docs[key] == gone["_gone"], "left_anti")
+    """The documents with one of each near-duplicate group, with their own columns, whatever these are called."""
+    (id_,) = fresh(docs, "gone")
+    gone = near_duplicates(docs, width, key=key, text=text).where("NOT kept").select(F.col("doc_id").alias(id_)).distinct()
+    return docs.join(gone, col(key).cast("long") == F.col(id_), "left_anti")
 
 
 def op3_near_dedup(docs: DataFrame) -> DataFrame:

@@ -6,6 +6,7 @@ that treats all characters beyond ASCII alike is the same on bytes as on charact
 
 from __future__ import annotations
 
+import hashlib
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -14,9 +15,12 @@ import pyarrow as pa
 import pyarrow.compute as pc
 
 BLOCK = 1 << 18
-_BASE = 0x9E3779B97F4A7C15
-_INVERSE = pow(_BASE, -1, 1 << 64)
-_tables: dict[int, tuple[np.ndarray, np.ndarray]] = {}
+#: Words of more bytes are hashed by a cryptographic function, one by one.
+SHORT = 64
+_SEED = np.uint64(0x9E3779B97F4A7C15)
+_STEP = np.uint64(0xA24BAED4963EE407)
+#: The first n bytes of eight, read with the first one lowest.
+_MASK = np.array([(1 << (8 * n)) - 1 for n in range(9)], np.uint64)
 
 _values = np.arange(256)
 #: A-Z to a-z, other bytes as they are.
@@ -28,21 +32,6 @@ NOT_SPACE = ~_space
 ALNUM = ((_values >= 48) & (_values <= 57)) | ((FOLD >= 97) & (FOLD <= 122)) | (_values >= 128)
 
 
-def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
-    """Powers 0..n of the hash base and of its inverse, modulo 2**64."""
-    size = max(BLOCK, n) + 1
-    if 0 not in _tables or len(_tables[0][0]) < size:
-        made = []
-        for base in (_BASE, _INVERSE):
-            steps = np.full(size, base, np.uint64)
-            steps[0] = 1
-            made.append(np.cumprod(steps, dtype=np.uint64))
-        if size > 64 * BLOCK:
-            return made[0], made[1]
-        _tables[0] = (made[0], made[1])
-    return _tables[0]
-
-
 def mix(x: np.ndarray) -> np.ndarray:
     """A bijection of 64-bit values that spreads every bit."""
     x = x ^ (x >> np.uint64(32))
@@ -75,29 +64,52 @@ def blocks(column: pa.Array, limit: int = BLOCK) -> Iterator[tuple[int, int, np.
 
 @dataclass
 class Words:
-    """All words of a block: byte spans, 64-bit hashes, and where each row's words begin."""
+    """All words of a block: byte spans, 64-bit hashes, and where each row's words begin.
+
+    Words of up to eight bytes and one length have different hashes for certain. A longer word is hashed eight bytes
+    at a time, each step a bijection that spreads every bit, so a collision takes two unequal 64-bit states to meet:
+    no regular pattern of bytes brings that about, as it can for polynomials modulo a power of two. Results that have
+    to be exact compare the bytes themselves.
+    """
 
     start: np.ndarray
     end: np.ndarray
     hash: np.ndarray
     rows: np.ndarray
-    sums: np.ndarray
+    eight: np.ndarray
 
     def row_of(self) -> np.ndarray:
         return np.repeat(np.arange(len(self.rows) - 1), np.diff(self.rows))
 
     def prefix_hash(self, size: int) -> np.ndarray:
-        """Hash of the first ``size`` bytes of each word, or of the whole word where it is shorter."""
-        stop = np.minimum(self.start + size, self.end)
-        _, inverse = powers(len(self.sums))
-        return mix((self.sums[stop] - self.sums[self.start]) * inverse[self.start] + np.uint64(size))
+        """Hash of the first ``size`` bytes (8 at most) of each word, or of the whole word where it is shorter."""
+        n = np.minimum(self.end - self.start, size)
+        return mix(mix(n.astype(np.uint64) + _SEED) * _STEP ^ (self.eight[self.start] & _MASK[n]))
+
+
+def hash_spans(data: np.ndarray, eight: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
+    """64-bit hashes of byte spans, eight bytes at a step for all spans that are still not done."""
+    size = end - start
+    out = mix(size.astype(np.uint64) + _SEED)
+    live = np.flatnonzero(size <= SHORT)
+    at, left = start[live], size[live]
+    while len(live):
+        out[live] = mix(out[live] * _STEP ^ (eight[at] & _MASK[np.minimum(left, 8)]))
+        more = left > 8
+        live, at, left = live[more], at[more] + 8, left[more] - 8
+    for i in np.flatnonzero(size > SHORT).tolist():
+        out[i] = int.from_bytes(hashlib.blake2b(data[start[i] : end[i]], digest_size=8).digest(), "little")
+    return out
 
 
 def words(raw: np.ndarray, at: np.ndarray, inside: np.ndarray, fold: np.ndarray = FOLD) -> Words:
     n = len(raw)
+    data = np.zeros(n + 8, np.uint8)
+    data[:n] = fold[raw]
+    eight = np.ndarray(n + 1, "<u8", data, strides=(1,))  # the eight bytes from each byte on
     if not n:
         none = np.zeros(0, np.int64)
-        return Words(none, none, none.astype(np.uint64), np.zeros(len(at), np.int64), np.zeros(1, np.uint64))
+        return Words(none, none, none.astype(np.uint64), np.zeros(len(at), np.int64), eight)
     hit = inside[raw]
     before = np.empty(n, bool)
     before[0] = False
@@ -108,9 +120,17 @@ def words(raw: np.ndarray, at: np.ndarray, inside: np.ndarray, fold: np.ndarray
     after[:-1] = hit[1:]
     after[at[1:][at[1:] > 0] - 1] = False
     start, end = np.flatnonzero(hit & ~before), np.flatnonzero(hit & ~after) + 1
-    up, down = powers(n)
-    sums = np.empty(n + 1, np.uint64)
-    sums[0] = 0
-    np.cumsum((fold[raw].astype(np.uint64) + np.uint64(1)) * up[:n], out=sums[1:])
-    spans = mix((sums[end] - sums[start]) * down[start] + (end - start).astype(np.uint64))
-    return Words(start, end, spans, np.searchsorted(start, at), sums)
+    return Words(start, end, hash_spans(data, eight, start, end), np.searchsorted(start, at), eight)
+
+
+def spaced(raw: np.ndarray, inside: np.ndarray, fold: np.ndarray = FOLD) -> bytes:
+    """A text's words in lower case with one space before, between and after them: the bytes that tell them apart."""
+    plain = np.where(inside, fold, 32).astype(np.uint8).tobytes()
+    return b" " + b" ".join([*raw.tobytes().translate(plain).split(), b""])
+
+
+def gathered(data: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
+    """The bytes of many spans, one after the other."""
+    size = end - start
+    upto = np.cumsum(size)
+    return data[np.repeat(start - upto + size, size) + np.arange(int(upto[-1]) if len(upto) else 0)]
