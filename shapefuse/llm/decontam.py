@@ -4,33 +4,30 @@ from __future__ import annotations
 
 import hashlib
 from collections import defaultdict
-from collections.abc import Callable, Iterator
-from dataclasses import dataclass
+from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
-from pyspark.sql import types as T
 
-from shapefuse.llm.textbytes import ALNUM, Words, blocks, mix, words
+from shapefuse.llm.cluster import col, cut, flag_likely, fresh, salted_join
+from shapefuse.llm.textbytes import ALNUM, Words, blocks, mix, spaced, words
 from shapefuse.ship import mapped
 
 #: Words of a window; shorter items are one window.
 WINDOW = 10
 #: Words of the shingles whose rarity orders a window (fewer where the window is shorter).
 SHINGLE = 3
-#: Bytes of benchmark text in one index, which goes to every task. More text is matched block after block.
-INDEX_BYTES = 8 << 20
+#: Bits of the filters of tokens that go to every task: at least and at most, and for each token.
+LEAST_BITS, MOST_BITS, BITS_PER_TOKEN = 1 << 20, 1 << 27, 64
+#: Contaminated texts whose digests are broadcast; more are joined by shuffle.
+BROADCAST_DIGESTS = 100_000
+#: Rows that a task hands out at once.
+ROWS = 8192
 
-FOUND = T.StructType(
-    [
-        T.StructField("n_words", T.LongType()),
-        T.StructField("n_hit", T.LongType()),
-        T.StructField("spans", T.ArrayType(T.StructType([T.StructField("first", T.LongType()), T.StructField("end", T.LongType())]))),
-        T.StructField("items", T.ArrayType(T.StringType())),
-    ]
-)
+#: Words after A-Z become small: `[^\x00-\x2F\x3A-\x60\x7B-\x7F]+`; here before they do.
+WORD = r"[^\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+"
 
 
 def shingles(found: Words, size: int) -> tuple[np.ndarray, np.ndarray]:
@@ -45,190 +42,191 @@ def shingles(found: Words, size: int) -> tuple[np.ndarray, np.ndarray]:
     return mix(out), row[:n] == row[size - 1 :]
 
 
-@dataclass
-class Index:
-    """Windows of a block of items. Windows are equal when their words are (hashes and byte lengths of all words)."""
-
-    items: list[list[str]]
-    word: list[np.ndarray]
-    size: list[np.ndarray]
-    shingle: list[np.ndarray]
-    lengths: np.ndarray
-
-    @staticmethod
-    def build(rows: list[tuple[object, str | None]], window: int = WINDOW, shingle: int = SHINGLE) -> "Index":
-        owners: dict[bytes, set[str]] = defaultdict(set)
-        parts: dict[bytes, tuple] = {}
-        column = pa.array([text for _, text in rows], pa.string())
-        for first, end, raw, at in blocks(column, max(1, 1 << 22)):
-            found = words(raw, at, ALNUM)
-            size = (found.end - found.start).astype(np.int64)
-            made = {k: shingles(found, k)[0] for k in range(1, shingle + 1)}
-            for row in range(first, end):
-                lo, hi = found.rows[row - first], found.rows[row - first + 1]
-                n = min(window, hi - lo)
-                for start in range(lo, hi - n + 1) if n else ():
-                    key = found.hash[start : start + n].tobytes() + size[start : start + n].tobytes()
-                    owners[key].add(str(rows[row][0]))
-                    k = min(shingle, n)
-                    parts[key] = (found.hash[start : start + n], size[start : start + n], made[k][start : start + n - k + 1])
-        keys = sorted(parts)
-        return Index([sorted(owners[k]) for k in keys], *([parts[k][i] for k in keys] for i in range(3)), np.array([len(parts[k][0]) for k in keys], np.int64))
-
-    def tokens(self) -> np.ndarray:
-        return np.unique(np.concatenate(self.shingle)) if self.shingle else np.zeros(0, np.uint64)
-
-    def sizes(self) -> list[int]:
-        return sorted({min(SHINGLE, int(n)) for n in self.lengths})
-
-
-def _filter(tokens: np.ndarray) -> np.ndarray:
-    bits = np.zeros(1 << 20, bool)
-    bits[(tokens & np.uint64((1 << 20) - 1)).astype(np.int64)] = True
-    return bits
-
-
-def _members(hashes: np.ndarray, inside: np.ndarray, tokens: np.ndarray, bits: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Where a hash is one of the tokens, and which."""
-    at = np.flatnonzero(bits[(hashes & np.uint64((1 << 20) - 1)).astype(np.int64)] & inside)
-    which = np.searchsorted(tokens, hashes[at])
-    which[which == len(tokens)] = 0
-    same = tokens[which] == hashes[at]
-    return at[same], which[same]
-
-
-def rarity(docs: DataFrame, text: str, index: Index) -> np.ndarray:
-    """How often each token of the index occurs in all documents. What comes back is as long as the index."""
-    tokens, sizes = index.tokens(), index.sizes()
+def _windows(window: int, shingle: int):
+    """(item, text) rows to (item, w, n, tokens, bytes): each window's words with a space before, between and after them,
+    and the hash of each of its shingles and the byte it begins at."""
+
+    def cut_up(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        kinds, names = [pa.string(), pa.binary(), pa.int32(), pa.list_(pa.int64()), pa.list_(pa.int32())], ["item", "w", "n", "tokens", "bytes"]
+        for batch in batches:
+            for first, end, raw, at in blocks(batch.column(1)):
+                found = words(raw, at, ALNUM)
+                made = {k: shingles(found, k)[0].view(np.int64) for k in range(1, shingle + 1)}
+                rows: list[tuple] = []
+                for r in range(end - first):
+                    lo, hi = int(found.rows[r]), int(found.rows[r + 1])
+                    n = min(window, hi - lo)
+                    if not n:
+                        continue
+                    plain, item, k = spaced(raw[at[r] : at[r + 1]], ALNUM), batch.column(0)[first + r].as_py(), min(shingle, n)
+                    edge = [0, *np.cumsum(found.end[lo:hi] - found.start[lo:hi] + 1).tolist()]
+                    for s in range(hi - lo - n + 1):
+                        rows.append((item, plain[edge[s] : edge[s + n] + 1], n, made[k][lo + s : lo + s + n - k + 1], [x - edge[s] for x in edge[s : s + n - k + 1]]))
+                        if len(rows) == ROWS:
+                            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows), kinds)], names=names)
+                            rows = []
+                if rows:
+                    yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows), kinds)], names=names)
+
+    return cut_up
+
+
+class TokenFilter:
+    """A bitmap in which every token of a table is set: few other hashes pass while there are fewer tokens than bits.
+    It has MOST_BITS bits at most, whatever the number of tokens; the joins that follow decide."""
+
+    def __init__(self, tokens: DataFrame, name: str) -> None:
+        many = tokens.select(F.approx_count_distinct(name)).first()[0] if not tokens.isEmpty() else 0
+        self.bits = min(MOST_BITS, max(LEAST_BITS, 1 << (BITS_PER_TOKEN * many).bit_length()))
+        # bitmap_bucket_number and bitmap_bit_position count from 1
+        marks = tokens.select((F.col(name).bitwiseAND(F.lit(self.bits - 1)) + 1).alias("p")).groupBy(F.bitmap_bucket_number("p").alias("b")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("p")).alias("m"))
+        self.map = np.zeros(self.bits // 8, np.uint8)
+        for r in marks.toLocalIterator():  # MOST_BITS / 8 bytes in all, at most
+            at = (r["b"] - 1) * 4096
+            self.map[at : at + 4096] = np.frombuffer(r["m"], np.uint8)
+
+    def passes(self, hashes: np.ndarray, inside: np.ndarray) -> np.ndarray:
+        """Where a hash may be a token."""
+        spot = (hashes & np.uint64(self.bits - 1)).astype(np.int64)
+        return np.flatnonzero(((self.map[spot >> 3] >> (spot & 7).astype(np.uint8)) & 1).astype(bool) & inside)
+
+
+def _count(known: TokenFilter, sizes: list[int]):
+    """Texts to (token, n): how often each token that passes occurs, added up for a batch at a time."""
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        bits, total = _filter(tokens), np.zeros(len(tokens), np.int64)
         for batch in batches:
+            some = [np.zeros(0, np.uint64)]
             for _, _, raw, at in blocks(batch.column(0)):
                 found = words(raw, at, ALNUM)
                 for k in sizes:
-                    total += np.bincount(_members(*shingles(found, k), tokens, bits)[1], minlength=len(tokens))
-        some = np.flatnonzero(total)
-        yield pa.RecordBatch.from_arrays([pa.array(some), pa.array(total[some])], names=["token", "n"])
+                    hashes, inside = shingles(found, k)
+                    some.append(hashes[known.passes(hashes, inside)])
+            token, n = np.unique(np.concatenate(some), return_counts=True)
+            yield pa.RecordBatch.from_arrays([pa.array(token.view(np.int64)), pa.array(n.astype(np.int64))], names=["token", "n"])
 
-    out = np.zeros(len(tokens), np.int64)
-    for r in mapped(docs.select(text), count, "token long, n long").groupBy("token").agg(F.sum("n").alias("n")).toLocalIterator():
-        out[r["token"]] = r["n"]
-    return out
+    return count
 
 
-def matcher(index: Index, often: np.ndarray, text: str, name: str) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
-    """Marks the windows of an index in documents; adds to what column ``name`` already has.
+def _candidates(known: TokenFilter, sizes: list[int], window: int):
+    """(digest, text) rows to (digest, token, place, text_at, near): for each token that passes, the number of its first
+    word, and the words around it, as far as a window with the token can reach; the token begins at byte text_at."""
 
-    All words of a window must occur together, so its prefix is one token: the rarest of its shingles over the
-    corpus. Where that occurs in a document, its place in the window fixes where the window would begin; the window
-    must then fit into the document, and every word is compared.
-    """
-    tokens = index.tokens()
-    chosen, offset = np.zeros(len(index.items), np.int64), np.zeros(len(index.items), np.int64)
-    for w, held in enumerate(index.shingle):
-        at = np.searchsorted(tokens, held)
-        offset[w] = np.argmin(often[at])
-        chosen[w] = at[offset[w]]
-    order = np.argsort(chosen, kind="stable")
-    used = np.unique(chosen)
-    lo, hi = np.searchsorted(chosen[order], used), np.searchsorted(chosen[order], used, side="right")
-    prefix, sizes = tokens[used] if len(used) else tokens, index.sizes()
-    longest = int(index.lengths.max(initial=0))
-    word, length = np.zeros((len(index.items), longest), np.uint64), np.zeros((len(index.items), longest), np.int64)
-    for w, (a, b) in enumerate(zip(index.word, index.size)):
-        word[w, : len(a)], length[w, : len(b)] = a, b
-    items, lengths = index.items, index.lengths
-
-    def hits(found: Words, bits: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """Windows that occur and the words they begin at."""
-        row = found.row_of()
-        windows, starts = [], []
-        for k in sizes:
-            at, which = _members(*shingles(found, k), prefix, bits)
-            n = hi[which] - lo[which]
-            place = np.repeat(at, n)
-            slot = np.repeat(lo[which] - np.cumsum(n) + n, n) + np.arange(len(place))
-            w = order[slot]
-            start = place - offset[w]
-            fits = (np.minimum(SHINGLE, lengths[w]) == k) & (start >= found.rows[row[place]]) & (start + lengths[w] <= found.rows[row[place] + 1])
-            windows.append(w[fits])
-            starts.append(start[fits])
-        w, start = np.concatenate(windows), np.concatenate(starts)
-        size = found.end - found.start
-        good = np.ones(len(w), bool)
-        for j in range(longest):
-            live = np.flatnonzero(good & (lengths[w] > j))
-            good[live] = (found.hash[start[live] + j] == word[w[live], j]) & (size[start[live] + j] == length[w[live], j])
-        return w[good], start[good]
-
-    def mark(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        bits = _filter(prefix)
+    def find(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        kinds = [pa.string(), pa.int64(), pa.int64(), pa.int32(), pa.binary()]
+        names = ["digest", "token", "place", "text_at", "near"]
         for batch in batches:
-            names = batch.schema.names
-            old = batch.column(names.index(name)).to_pylist() if name in names else None
-            out = []
-            for first, end, raw, at in blocks(batch.column(names.index(text))):
+            for first, end, raw, at in blocks(batch.column(1)):
                 found = words(raw, at, ALNUM)
-                step = np.zeros(len(found.hash) + 1, np.int64)
-                w, start = hits(found, bits) if len(prefix) else (np.zeros(0, np.int64), np.zeros(0, np.int64))
-                np.add.at(step, start, 1)
-                np.add.at(step, start + lengths[w], -1)
-                row = found.row_of()[start] if len(start) else start
-                seen = defaultdict(set)
-                for r, x in set(zip(row.tolist(), w.tolist())):
-                    seen[r].update(items[x])
-                cover = np.cumsum(step)[:-1] > 0
-                for r in range(first, end):
-                    a, b = found.rows[r - first], found.rows[r - first + 1]
-                    here, got = cover[a:b], seen.get(r - first, set())
-                    if old and old[r]["items"]:
-                        got = got | set(old[r]["items"])
-                        for s in old[r]["spans"]:
-                            here[s["first"] : s["end"]] = True
-                    if not got:
-                        out.append((b - a, 0, [], []))
-                        continue
-                    edge = np.flatnonzero(np.diff(np.concatenate([[0], here.astype(np.int8), [0]])))
-                    out.append((b - a, int(here.sum()), [{"first": int(x), "end": int(y)} for x, y in zip(edge[::2], edge[1::2])], sorted(got)))
-            made = pa.StructArray.from_arrays(
-                [
-                    pa.array([x[0] for x in out], pa.int64()),
-                    pa.array([x[1] for x in out], pa.int64()),
-                    pa.array([x[2] for x in out], pa.list_(pa.struct([("first", pa.int64()), ("end", pa.int64())]))),
-                    pa.array([x[3] for x in out], pa.list_(pa.string())),
-                ],
-                names=["n_words", "n_hit", "spans", "items"],
-            )
-            kept = [(n, c) for n, c in zip(names, batch.columns) if n != name]
-            yield pa.RecordBatch.from_arrays([*(c for _, c in kept), made], names=[*(n for n, _ in kept), name])
-
-    return mark
-
-
-def find_windows(docs: DataFrame, benchmark: DataFrame, text: str = "text", item: str = "item_id", name: str = "found") -> DataFrame:
+                row, rows = found.row_of(), []
+                hits = []
+                for k in sizes:
+                    hashes, inside = shingles(found, k)
+                    some = known.passes(hashes, inside)
+                    hits += zip(some.tolist(), hashes[some].view(np.int64).tolist())
+                held = -1
+                for word, token in sorted(hits):
+                    r = int(row[word])
+                    if r != held:
+                        held, lo, hi = r, int(found.rows[r]), int(found.rows[r + 1])
+                        plain, digest = spaced(raw[at[r] : at[r + 1]], ALNUM), batch.column(0)[first + r].as_py()
+                        edge = np.concatenate([[0], np.cumsum(found.end[lo:hi] - found.start[lo:hi] + 1)])
+                    place = word - lo
+                    head = int(edge[max(0, place - window + 1)])
+                    rows.append((digest, token, place, int(edge[place]) - head, plain[head : int(edge[min(hi - lo, place + window)]) + 1]))
+                    if len(rows) == ROWS:
+                        yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows), kinds)], names=names)
+                        rows = []
+                if rows:
+                    yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows), kinds)], names=names)
+
+    return find
+
+
+def prefixes(texts: DataFrame, benchmark: DataFrame, window: int, shingle: int) -> DataFrame:
+    """(token, o, w, n, items): each distinct window of the benchmark under its prefix, the rarest of its shingles.
+
+    All words of a window must occur together, so one token is prefix enough. How often tokens occur is counted over
+    all texts, in one pass; windows with a token that no text has are left out. ``o`` is the token's place in words.
+    """
+    rows = mapped(benchmark, _windows(window, shingle), "item string, w binary, n int, tokens array<long>, bytes array<int>")
+    made = cut(rows.groupBy("w").agg(F.first("n").alias("n"), F.first("tokens").alias("tokens"), F.first("bytes").alias("bytes"), F.array_sort(F.collect_set("item")).alias("items")))
+    tokens = made.select(F.explode("tokens").alias("token"))
+    often = mapped(texts, _count(TokenFilter(tokens, "token"), _sizes(made, shingle)), "token long, n long").groupBy("token").agg(F.sum("n").alias("often"))
+    each = made.select("w", F.posexplode("tokens").alias("o", "token")).join(often, "token")
+    rarest = each.groupBy("w").agg(F.min(F.struct("often", "o", "token")).alias("least"), F.count(F.lit(1)).alias("there"))
+    chosen = made.join(rarest, "w").where(F.col("there") == F.size("tokens"))
+    return cut(chosen.select(F.col("least.token").alias("token"), F.col("least.o").alias("o"), F.get("bytes", F.col("least.o")).alias("o_at"), "w", "n", "items"))
+
+
+def _sizes(windows: DataFrame, shingle: int) -> list[int]:
+    """Words that the shingles of these windows have: one to three numbers."""
+    return sorted(r["k"] for r in windows.select(F.least(F.lit(shingle), "n").alias("k")).distinct().collect())
+
+
+def contaminated(texts: DataFrame, benchmark: DataFrame, window: int = WINDOW, shingle: int = SHINGLE) -> DataFrame:
+    """(digest, n_hit, spans, items) of those (digest, text) rows that hold a window of (item, text) rows.
+
+    Tokens of the texts meet the windows under their prefix in a shuffle join, in which a token that very many texts
+    have is dealt to many tasks. The token's place in the window then says where the window would begin (the bound on
+    positions) and end (the bound on lengths), and all of its bytes are compared there.
+    """
+    windows = prefixes(texts.select("text"), benchmark, window, shingle)
+    places = mapped(texts.select("digest", "text"), _candidates(TokenFilter(windows, "token"), _sizes(windows, shingle), window), "digest string, token long, place long, text_at int, near binary")
+    both = salted_join(cut(places), windows, "token")
+    same = (F.col("text_at") >= F.col("o_at")) & (F.substring("near", F.col("text_at") - F.col("o_at") + 1, F.octet_length("w")) == F.col("w"))
+    hits = both.where(same).groupBy("digest", (F.col("place") - F.col("o")).alias("first"), "n").agg(F.first("items").alias("items"))
+    hits = hits.select("digest", "first", (F.col("first") + F.col("n")).alias("end"), "items")
+    order = Window.partitionBy("digest").orderBy("first", "end")
+    apart = F.coalesce(F.col("first") > F.max("end").over(order.rowsBetween(Window.unboundedPreceding, -1)), F.lit(True))
+    runs = hits.withColumn("new", apart.cast("long")).withColumn("run", F.sum("new").over(order.rowsBetween(Window.unboundedPreceding, 0)))
+    spans = runs.groupBy("digest", "run").agg(F.min("first").alias("first"), F.max("end").alias("end"), F.collect_set("items").alias("items"))
+    return spans.groupBy("digest").agg(
+        F.sum(F.col("end") - F.col("first")).alias("n_hit"),
+        F.array_sort(F.collect_list(F.struct("first", "end"))).alias("spans"),
+        F.array_sort(F.array_distinct(F.flatten(F.flatten(F.collect_list("items"))))).alias("items"),
+    )
+
+
+def _digest(text: str) -> "F.Column":
+    return F.sha2(F.coalesce(col(text), F.lit("")), 256)
+
+
+def _found(docs: DataFrame, benchmark: DataFrame, text: str, item: str, bench_text: str) -> DataFrame:
+    bench = benchmark.select(F.coalesce(col(item).cast("string"), F.lit("null")).alias("item"), col(bench_text).alias("text"))
+    return cut(contaminated(docs.select(_digest(text).alias("digest"), col(text).alias("text")), bench))
+
+
+def find_windows(docs: DataFrame, benchmark: DataFrame, text: str = "text", item: str = "item_id", name: str = "found", bench_text: str = "text") -> DataFrame:
     """Columns of docs and a struct ``found``: n_words, n_hit, spans (word ranges) and items (ids as sorted strings).
 
     ``found`` replaces a column of that name. Null and empty texts have no words and no hits; items without words
-    match nothing; items whose texts are equal are all reported; an empty benchmark or table is no error.
-    The benchmark is read in blocks of INDEX_BYTES of text; each block's index goes to all tasks, and a further block
-    is one more pass over the documents, so its size is no limit.
+    match nothing; items whose texts are equal are all reported, those without an id as ``null``; repeated rows get the
+    same result each; very long texts are read whole; an empty benchmark or table is no error. The documents are read
+    three times, however large the benchmark is, and what goes to every task is a filter of MOST_BITS bits at most.
     """
     docs = docs.drop(name) if name in docs.columns else docs
-    bench = benchmark.select(F.col(item).cast("string").alias("i"), F.col(text).alias("t"))
-    total = bench.agg(F.sum(F.octet_length("t"))).first()[0] or 0
-    parts = 1 + total // INDEX_BYTES
-    out, schema = docs, T.StructType([*docs.schema.fields, T.StructField(name, FOUND)])
-    for k in range(parts):
-        rows = bench.where(F.pmod(F.xxhash64("i"), F.lit(parts)) == k) if parts > 1 else bench
-        index = Index.build([(r["i"], r["t"]) for r in rows.collect()])
-        out = mapped(out, matcher(index, rarity(docs, text, index), text, name), schema)
-    return out
-
-
-def decontaminate(docs: DataFrame, benchmark: DataFrame, text: str = "text") -> DataFrame:
-    """The documents without those that hold a window of the benchmark, with their own columns."""
-    return find_windows(docs, benchmark, text, name="_found").where("_found.n_hit = 0").drop("_found")
+    found = _found(docs, benchmark, text, item, bench_text)
+    digest, flag = fresh(docs, "digest", "flag")
+    rows = flag_likely(docs.withColumn(digest, _digest(text)), digest, found, "digest", flag)
+    hit = salted_join(rows.where(F.col(flag)).drop(flag), found.select(F.col("digest").alias(digest), F.struct("n_hit", "spans", "items").alias(name)), digest, "left")
+    rest = rows.where(~F.col(flag)).drop(flag).withColumn(name, F.lit(None).cast(hit.schema[name].dataType))
+    every = hit.select(*[col(c) for c in rest.columns]).unionByName(rest)
+    n_words = F.coalesce(F.regexp_count(col(text), F.lit(WORD)), F.lit(0)).cast("long")
+    made = F.struct(n_words.alias("n_words"), F.coalesce(F.col(name)["n_hit"], F.lit(0)).alias("n_hit"), F.coalesce(F.col(name)["spans"], F.array().cast("array<struct<first: bigint, end: bigint>>")).alias("spans"), F.coalesce(F.col(name)["items"], F.array().cast("array<string>")).alias("items"))
+    return every.withColumn(name, made).drop(digest)
+
+
+def decontaminate(docs: DataFrame, benchmark: DataFrame, text: str = "text", item: str = "item_id", bench_text: str = "text") -> DataFrame:
+    """The documents without those that hold a window of the benchmark, with their own columns, whatever these are called."""
+    digest, flag, gone = fresh(docs, "digest", "flag", "gone")
+    found = _found(docs, benchmark, text, item, bench_text).select(F.col("digest").alias(digest))
+    rows = docs.withColumn(digest, _digest(text))
+    if found.count() <= BROADCAST_DIGESTS:
+        return rows.join(F.broadcast(found), digest, "left_anti").select(*[col(c) for c in docs.columns])
+    rows = flag_likely(rows, digest, found, digest, flag)
+    hit = salted_join(rows.where(F.col(flag)), found.withColumn(gone, F.lit(True)), digest, "left").where(F.col(gone).isNull())
+    return hit.select(*[col(c) for c in docs.columns]).unionByName(rows.where(~F.col(flag)).select(*[col(c) for c in docs.columns]))
 
 
 def op8_decontamination(docs: DataFrame, benchmark: DataFrame) -> DataFrame:

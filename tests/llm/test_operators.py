@@ -356,10 +356,14 @@ def test_decontamination_edges(spark, monkeypatch):
     want = sorted(decontam.brute_force(list(enumerate(texts)), [(i, t) for i, t in items if i is not None] + [("", None)]), key=repr)
     got = rows(decontam.op8_decontamination(df, bench.where("item_id IS NOT NULL")))
     assert got == want
-    monkeypatch.setattr(decontam, "INDEX_BYTES", 60)  # several blocks of the benchmark
-    assert rows(decontam.op8_decontamination(df, bench.where("item_id IS NOT NULL"))) == want
+    monkeypatch.setattr(cluster, "HEAVY_ROWS", 1)  # every token and text counts as hot
+    monkeypatch.setattr(decontam, "BROADCAST_DIGESTS", 0)
+    assert rows(decontam.op8_decontamination(df.unionByName(df), bench.where("item_id IS NOT NULL"))) == sorted(want * 2, key=repr)
+    left = sorted(r.doc_id for r in decontam.decontaminate(df, bench.where("item_id IS NOT NULL")).collect())
+    assert left == sorted(r[0] for r in want if not r[5])
     assert decontam.op8_decontamination(df, bench.limit(0)).where("contaminated").isEmpty()
     assert decontam.op8_decontamination(df.limit(0), bench).count() == 0
+    assert decontam.find_windows(df, bench).where("doc_id = 9").first().found["items"] == ["null"]
     clash = df.withColumn("found", F.lit(1)).withColumn("_found", F.lit(1))
     assert "found" in decontam.decontaminate(clash, bench).columns
 
