@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -21,6 +23,18 @@ def lines_of(text: str = "text") -> "F.Column":
     return F.transform(lines, lambda x: F.struct(F.length(F.regexp_replace(marks(x), "[^>]", "")).alias("level"), F.regexp_replace(x, QUOTE_MARKS + "[ \t]?", "").alias("body")))
 
 
+def let(value: "F.Column", body: "Callable[[F.Column], F.Column]") -> "F.Column":
+    """body(value), with the value worked out once, however often the lambdas inside refer to it."""
+    return F.element_at(F.transform(F.array(value), body), 1)
+
+
+def runs_of(lines: "F.Column") -> "F.Column":
+    """(level, body) of each longest run of lines of one level. Each line is looked at a fixed number of times."""
+    starts = lambda x: F.filter(F.sequence(F.lit(0), F.size(x) - 1), lambda i: (i == 0) | (F.get(x, i)["level"] != F.get(x, i - 1)["level"]))
+    body = lambda x, i, end: F.array_join(F.transform(F.slice(x, i + 1, end - i), lambda y: y["body"]), "\n")
+    return let(lines, lambda x: let(starts(x), lambda s: F.transform(s, lambda i, k: F.struct(F.get(x, i)["level"].alias("level"), body(x, i, F.coalesce(F.get(s, k + 1), F.size(x))).alias("body")))))
+
+
 def normalise(body: "F.Column") -> "F.Column":
     return F.trim(F.regexp_replace(F.lower(body), r"\s+", " "))
 
@@ -37,27 +51,16 @@ def own_lines(body: "F.Column") -> "F.Column":
 def parse(messages: DataFrame, text: str = "text") -> DataFrame:
     """Adds ``clean`` (the text without quoted lines and the lines that introduce them) and ``passages``: runs of lines
     of one quote level, without those that introduce a deeper one, as (level, passage, lines that aren't blank), in order."""
-    lines = messages.withColumn("_lines", lines_of(text))
-    # runs: a line joins the run before it if it has the same level
-    start = F.expr("cast(array() as array<struct<level:int,body:string>>)")
-    runs = F.aggregate(
-        "_lines",
-        start,
-        lambda acc, x: F.when(
-            (F.size(acc) > 0) & (F.element_at(acc, -1)["level"] == x["level"]),
-            F.concat(F.slice(acc, 1, F.size(acc) - 1), F.array(F.struct(x["level"].alias("level"), F.concat(F.element_at(acc, -1)["body"], F.lit("\n"), x["body"]).alias("body")))),
-        ).otherwise(F.concat(acc, F.array(F.struct(x["level"].alias("level"), x["body"].alias("body"))))),
-    )
     # texts without a quote mark, nearly all of them, are one run as they stand
     quoted = F.coalesce(F.col(text), F.lit("")).rlike(r"(?m)^[ \t]*>")
     whole = F.array(F.struct(F.lit(0).alias("level"), F.coalesce(F.col(text), F.lit("")).alias("body")))
-    out = lines.withColumn("_runs", F.when(quoted, runs).otherwise(whole))
+    out = messages.withColumn("_runs", F.when(quoted, runs_of(lines_of(text))).otherwise(whole))
     own = F.filter("_runs", lambda r: r["level"] == 0)
     clean = F.array_join(F.transform(own, lambda r: unintroduced(r["body"])), "\n")
     clean = F.when(quoted, F.regexp_replace(F.regexp_replace(clean, r"\n{3,}", "\n\n"), r"^\s+|\s+$", "")).otherwise(F.coalesce(F.col(text), F.lit("")))
     said = F.transform(F.filter("_runs", lambda r: r["level"] > 0), lambda r: F.struct(r["level"].alias("level"), own_lines(r["body"]).alias("own")))
     passages = F.transform(F.filter(said, lambda r: F.size(r["own"]) > 0), lambda r: F.struct(r["level"].alias("level"), F.array_join(r["own"], " ").alias("passage"), F.size(r["own"]).alias("lines")))
-    return out.withColumn("clean", clean).withColumn("passages", F.when(quoted, passages).otherwise(F.expr("cast(array() as array<struct<level:int,passage:string,lines:int>>)"))).drop("_lines", "_runs")
+    return out.withColumn("clean", clean).withColumn("passages", F.when(quoted, passages).otherwise(F.expr("cast(array() as array<struct<level:int,passage:string,lines:int>>)"))).drop("_runs")
 
 
 def link_quotes(parsed: DataFrame) -> DataFrame:
