@@ -9,7 +9,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from shapefuse.llm.cluster import attach_groups, cut
+from shapefuse.llm.cluster import attach_groups, col, cut
 from shapefuse.ship import mapped
 
 #: Bytes of keys a trie holds before it spills subtrees.
@@ -139,7 +139,7 @@ def partition_owners(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBat
 
 
 def normalised(text: str = "text") -> "F.Column":
-    return F.regexp_replace(F.coalesce(F.col(text), F.lit("")), r"[\x20\x09-\x0D]+", " ")
+    return F.regexp_replace(F.coalesce(col(text), F.lit("")), r"[\x20\x09-\x0D]+", " ")
 
 
 def find_owners(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
@@ -150,7 +150,7 @@ def find_owners(docs: DataFrame, key: str = "doc_id", text: str = "text") -> Dat
     two texts. A trie holds TRIE_BYTES at most.
     """
     body = normalised(text)
-    rows = docs.select(body.alias("t"), F.col(key).cast("long").alias("owner")).select(
+    rows = docs.select(body.alias("t"), col(key).cast("long").alias("owner")).select(
         F.xxhash64("t").alias("hash"), F.octet_length("t").cast("long").alias("length"), F.sha2("t", 256).alias("sha"), F.col("t").cast("binary").alias("body"), "owner", F.lit(1).cast("long").alias("copies")
     )
     local = mapped(rows, local_owners, LOCAL)
@@ -162,17 +162,17 @@ def dedupe(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFram
 
     Texts are equal when they are after every run of ASCII white space becomes one space; null counts as empty. The
     smallest id of equal texts stays. Null ids never own a text that another row holds; where all ids of a group are
-    null, keep_id is null and all are kept. Rows that repeat an owner's id and text are all marked kept. An empty
-    table gives an empty result.
+    null, keep_id is null and all are kept. Rows that repeat an owner's id and text are all marked kept. Texts of any
+    length are compared whole, byte by byte. Other columns keep their names. An empty table gives an empty result.
     """
     made = ("keep_id", "group_size", "kept", "text_sha256")
     docs = docs.drop(*[c for c in made if c in docs.columns])
-    groups = cut(find_owners(docs, key, text).where("copies > 1").select(F.col("sha").alias("text_sha256"), "owner", "copies"))
-    rows = docs.withColumn("text_sha256", F.sha2(normalised(text), 256))
-    out = attach_groups(rows, groups, "text_sha256", "copies")
-    alone = F.col("copies").isNull()
-    keep = F.when(alone, F.col(key)).otherwise(F.col("owner"))
-    return out.withColumn("keep_id", keep).withColumn("group_size", F.coalesce("copies", F.lit(1)).cast("long")).withColumn("kept", F.col(key).eqNullSafe(F.col("keep_id"))).drop("owner", "copies")
+    groups = cut(find_owners(docs, key, text).where("copies > 1").select("sha", "owner", "copies"))
+    # a row's own columns are one struct, so their names clash with none of those beside it
+    rows = docs.select(F.struct(*[col(c) for c in docs.columns]).alias("row"), col(key).alias("id"), F.sha2(normalised(text), 256).alias("sha"))
+    out = attach_groups(rows, groups, "sha", "copies")
+    keep = F.when(F.col("copies").isNull(), F.col("id")).otherwise(F.col("owner"))
+    return out.select("row.*", keep.alias("keep_id"), F.coalesce("copies", F.lit(1)).cast("long").alias("group_size"), F.col("id").eqNullSafe(keep).alias("kept"), F.col("sha").alias("text_sha256"))
 
 
 def op4_exact_dedup(docs: DataFrame) -> DataFrame:

@@ -9,7 +9,7 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from shapefuse.llm.cluster import cut
+from shapefuse.llm.cluster import col, cut
 
 #: Exponents tried in each pass over the table of sources, and passes: the interval shrinks by 17 each time.
 GRID, PASSES = 16, 8
@@ -17,8 +17,9 @@ GRID, PASSES = 16, 8
 MOST_EXPONENT = 2.0**48
 #: Relative error of a quota in doubles.
 EXACT = 1e-14
-#: Rows of a source that a block of its permutation has on average, and most blocks of a source.
-BLOCK_ROWS, MOST_BLOCKS = 128, 8192
+#: Rows of a source that a block of its permutation has on average. A source of more than BLOCKS blocks gets no more of
+#: them than the square root of its rows, so neither the blocks that are summed up nor the rows of one are ever many.
+BLOCK_ROWS, BLOCKS = 128, 8192
 
 
 @dataclass(frozen=True)
@@ -32,12 +33,12 @@ class Target:
 
 def tokens(text: str = "text") -> "F.Column":
     """Tokens of a text: its words, one at least, so that every document has a weight."""
-    return F.greatest(F.lit(1), F.regexp_count(F.coalesce(F.col(text), F.lit("")), F.lit(r"\S+"))).cast("long")
+    return F.greatest(F.lit(1), F.regexp_count(F.coalesce(col(text), F.lit("")), F.lit(r"\S+"))).cast("long")
 
 
 def source_sizes(docs: DataFrame, source: str = "source", text: str = "text") -> DataFrame:
     """(source, docs, tokens) of every source; null is a source of its own."""
-    return docs.groupBy(F.col(source).alias("source")).agg(F.count(F.lit(1)).alias("docs"), F.sum(tokens(text)).alias("tokens"))
+    return docs.groupBy(col(source).alias("source")).agg(F.count(F.lit(1)).alias("docs"), F.sum(tokens(text)).alias("tokens"))
 
 
 def _entropy(share: str, a: float) -> tuple["F.Column", "F.Column"]:
@@ -122,36 +123,44 @@ def mix_sources(docs: DataFrame, target: Target = Target(entropy=0.98), budget:
     end within what is left. ``draw`` is that hash; sorting by epoch and draw gives the mixture's order. A pass is cut
     into blocks by the hash, about BLOCK_ROWS rows each, so a source that has a third of all rows is dealt to as many
     tasks as its blocks. Null sources are a source of their own. Repeated rows are drawn alike. Columns of docs
-    named epoch or draw are replaced. An empty table gives an empty result.
+    named epoch or draw are replaced; any other names are kept as they are. Null and empty texts are one token. Rows
+    that are alike fit together or not at all. Very long texts are counted whole. An empty table gives an empty result.
     """
     docs = docs.drop(*[c for c in ("epoch", "draw") if c in docs.columns])
     sizes = cut(source_sizes(docs, source, text))
     spent = budget if budget is not None else (sizes.agg(F.sum("tokens")).first()[0] or 0)
     plan = weights(sizes, solve_exponent(sizes, target, spent), spent)
-    plan = plan.select(F.col("source").alias("_source"), "passes", "rest", F.least(F.lit(MOST_BLOCKS), F.ceil(F.col("docs") / BLOCK_ROWS)).cast("int").alias("blocks"))
-    plan = cut(plan)
-    order = lambda epoch: F.xxhash64(F.col(key), F.coalesce(F.col(text), F.lit("")), epoch, F.lit(seed))
+    blocks = F.least(F.ceil(F.col("docs") / BLOCK_ROWS), F.greatest(F.lit(BLOCKS), F.ceil(F.sqrt("docs"))))
+    plan = cut(plan.select(F.col("source").alias("of"), "passes", "rest", blocks.cast("int").alias("blocks")))
+    # a row's own columns are one struct, so their names clash with none of those beside it
+    row = F.struct(*[col(c) for c in docs.columns]).alias("row")
+    marked = docs.select(row, col(source).alias("s"), col(key).alias("k"), F.coalesce(col(text), F.lit("")).alias("t"), tokens(text).alias("tokens"))
+    order = lambda epoch: F.xxhash64("k", "t", epoch, F.lit(seed))
+    marked = marked.join(F.broadcast(plan) if _small(plan) else plan, F.col("s").eqNullSafe(F.col("of"))).drop("of").withColumn("at", order(F.col("passes")))
+    marked = marked.withColumn("block", F.floor((F.col("at").cast("double") / 2.0**64 + 0.5) * F.col("blocks")))
     # narrow rows of the partial pass: the text itself isn't shuffled to find who fits
-    held = F.col(source).eqNullSafe(F.col("_source"))
-    marked = docs.join(F.broadcast(plan) if _small(plan) else plan, held).drop("_source")
-    marked = marked.withColumn("draw", order(F.col("passes"))).withColumn("_tokens", tokens(text))
-    marked = marked.withColumn("_block", F.floor((F.col("draw").cast("double") / 2.0**64 + 0.5) * F.col("blocks")))
-    narrow = marked.where("rest > 0").select(F.col(source).alias("s"), "_block", "draw", "_tokens", "rest")
-    sums = narrow.groupBy("s", "_block").agg(F.sum("_tokens").alias("t"), F.first("rest").alias("rest"))
-    ahead = Window.partitionBy("s").orderBy("_block").rowsBetween(Window.unboundedPreceding, -1)
+    narrow = marked.where("rest > 0").select("s", "block", "at", "tokens", "rest")
+    sums = narrow.groupBy("s", "block").agg(F.sum("tokens").alias("t"), F.first("rest").alias("rest"))
+    ahead = Window.partitionBy("s").orderBy("block").rowsBetween(Window.unboundedPreceding, -1)
     sums = sums.withColumn("before", F.coalesce(F.sum("t").over(ahead), F.lit(0)))
     # in all blocks but one of a source everything fits or nothing does
-    edge = sums.where("before <= rest AND before + t > rest").select("s", "_block", "before", "rest")
-    inside = narrow.join(edge.select(F.col("s").alias("es"), F.col("_block").alias("eb"), "before"), F.col("s").eqNullSafe(F.col("es")) & (F.col("_block") == F.col("eb")))
-    run = Window.partitionBy("s").orderBy("draw").rowsBetween(Window.unboundedPreceding, 0)
-    last = inside.withColumn("_upto", F.col("before") + F.sum("_tokens").over(run)).where("_upto <= rest").groupBy("s").agg(F.max("draw").alias("last"))
-    limit = edge.select("s", F.col("_block").alias("edge")).join(last.withColumnRenamed("s", "ls"), F.col("s").eqNullSafe(F.col("ls")), "left").drop("ls")
-    limit = cut(limit.select(F.col("s").alias("_ls"), "edge", "last"))
-    out = marked.join(F.broadcast(limit) if _small(limit) else limit, F.col(source).eqNullSafe(F.col("_ls")), "left")
-    fits = (F.col("rest") > 0) & ((F.col("_block") < F.col("edge")) | ((F.col("_block") == F.col("edge")) & (F.col("draw") <= F.col("last"))))
+    edge = sums.where("before <= rest AND before + t > rest").select("s", "block", "before", "rest")
+    inside = narrow.join(edge.select(F.col("s").alias("es"), F.col("block").alias("eb"), "before"), F.col("s").eqNullSafe(F.col("es")) & (F.col("block") == F.col("eb")))
+    run = Window.partitionBy("s").orderBy("at").rangeBetween(Window.unboundedPreceding, 0)  # rows drawn alike fit together
+    last = inside.withColumn("upto", F.col("before") + F.sum("tokens").over(run)).where("upto <= rest").groupBy("s").agg(F.max("at").alias("last"))
+    limit = edge.select("s", F.col("block").alias("edge")).join(last.withColumnRenamed("s", "ls"), F.col("s").eqNullSafe(F.col("ls")), "left").drop("ls")
+    limit = cut(limit.withColumnRenamed("s", "ls"))
+    out = marked.join(F.broadcast(limit) if _small(limit) else limit, F.col("s").eqNullSafe(F.col("ls")), "left")
+    fits = (F.col("rest") > 0) & ((F.col("block") < F.col("edge")) | ((F.col("block") == F.col("edge")) & (F.col("at") <= F.col("last"))))
     times = F.col("passes") + F.coalesce(fits, F.lit(False)).cast("int")
     out = out.where(times > 0).withColumn("epoch", F.explode(F.sequence(F.lit(0), times - 1)))
-    return out.select(*docs.columns, "epoch", order(F.col("epoch")).alias("draw"))
+    return out.select("row.*", "epoch", order(F.col("epoch")).alias("draw"))
+
+
+def in_order(mixed: DataFrame) -> DataFrame:
+    """What mix_sources gives, sorted by epoch and draw: one range shuffle of the rows, so the files that are written
+    from it, taken by number, hold the mixture in its order."""
+    return mixed.repartitionByRange("epoch", "draw").sortWithinPartitions("epoch", "draw")
 
 
 #: A table of sources of up to so many rows is broadcast; a larger one is joined by shuffle.

@@ -9,7 +9,9 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
+from shapefuse.llm.cluster import fresh
 from shapefuse.llm.labelled import held_out, labels_of, share
 from shapefuse.llm.textbytes import NOT_SPACE, blocks, words
 from shapefuse.ship import mapped
@@ -125,6 +127,8 @@ def _vectors(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def train(docs: DataFrame, labels: DataFrame, label: str = "quality", key: str = "doc_id", text: str = "text") -> BradleyTerry:
     """Fits the model on at most about MAX_ROWS labelled rows outside the held-out fourth.
 
+    The quantile at which scores are cut, and their slope, are those of these rows: preferences are known of labelled
+    rows alone, and the share of bad ones among them is what the quantile stands for.
     Without labels, or with one label only, every document is kept (or, if all known ones are bad, none).
     """
     known = labels_of(labels, label, key)
@@ -140,7 +144,11 @@ def train(docs: DataFrame, labels: DataFrame, label: str = "quality", key: str =
 
 
 def score_documents(docs: DataFrame, model: BradleyTerry, text: str = "text", name: str = "score") -> DataFrame:
-    """Columns of docs and a score from 0 to 1; a column of that name is replaced. Null texts are scored as empty."""
+    """Columns of docs and a score from 0 to 1; a column of that name is replaced, any other names are kept.
+
+    Null texts are scored as empty ones, very long texts by all of their bytes; repeated rows get the same score each,
+    and a score of exactly KEEP is good. An empty table gives an empty result.
+    """
     docs = docs.drop(name) if name in docs.columns else docs
 
     def scored(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -148,15 +156,14 @@ def score_documents(docs: DataFrame, model: BradleyTerry, text: str = "text", na
             column = pa.array(model.score(features(batch.column(batch.schema.names.index(text)))), pa.float64())
             yield pa.RecordBatch.from_arrays([*batch.columns, column], names=[*batch.schema.names, name])
 
-    from pyspark.sql import types as T
-
     return mapped(docs, scored, T.StructType([*docs.schema.fields, T.StructField(name, T.DoubleType())]))
 
 
 def keep_good(docs: DataFrame, labels: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
-    """The documents whose score reaches KEEP, with their own columns."""
-    scored = score_documents(docs, train(docs, labels, key=key, text=text), text, "_score")
-    return scored.where(F.col("_score") >= KEEP).drop("_score")
+    """The documents whose score reaches KEEP, with their own columns, whatever these are called."""
+    (name,) = fresh(docs, "score")
+    scored = score_documents(docs, train(docs, labels, key=key, text=text), text, name)
+    return scored.where(F.col(name) >= KEEP).drop(name)
 
 
 def op10_quality(docs: DataFrame, labels: DataFrame) -> DataFrame:
