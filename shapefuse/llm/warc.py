@@ -11,8 +11,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from shapefuse.llm.cluster import attach_groups, cut
-from shapefuse.ship import mapped
+from shapefuse.llm.cluster import attach_groups, col, cut
+from shapefuse.ship import mapped, scratch
 
 # Fixed values of the formats
 SKIPPABLE = range(0x184D2A50, 0x184D2A60)
@@ -106,23 +106,36 @@ def frames(content: bytes) -> Iterator[tuple[bytes | None, str | None]]:
         at = 8 + n
     unzip = zstandard.ZstdDecompressor(dict_data=kept)
     step = 1 << 16
-    while at < len(content):
-        if len(content) - at >= 8 and struct.unpack_from("<I", content, at)[0] in SKIPPABLE:
-            at += 8 + struct.unpack_from("<I", content, at + 4)[0]
-            continue
+
+    def frame_at(at: int) -> tuple[bytes | None, int, str | None]:
         frame, out, fed = unzip.decompressobj(), [], at
         try:
             while not frame.eof and fed < len(content):
                 out.append(frame.decompress(view[fed : fed + step]))
                 fed = min(len(content), fed + step)
         except zstandard.ZstdError as e:
-            yield None, f"bad frame: {e}"
-            return
+            return None, at, f"bad frame: {e}"
         if not frame.eof:
-            yield None, "last frame is cut short"
-            return
-        at = fed - len(frame.unused_data)
-        yield b"".join(out), None
+            return None, at, "last frame is cut short"
+        return b"".join(out), fed - len(frame.unused_data), None
+
+    magic = struct.pack("<I", FRAME_MAGIC)
+    while at < len(content):
+        if len(content) - at >= 8 and struct.unpack_from("<I", content, at)[0] in SKIPPABLE:
+            at += 8 + struct.unpack_from("<I", content, at + 4)[0]
+            continue
+        data, then, wrong = frame_at(at)
+        yield data, wrong
+        while data is None:  # on with the next frame that holds a record, if there is one
+            at = content.find(magic, at + 1)
+            if at < 0:
+                return
+            data, then, _ = frame_at(at)
+            if data is not None and data.startswith(b"WARC/1."):
+                yield data, None
+            else:
+                data = None
+        at = then
 
 
 def parse_record(data: bytes) -> dict:
@@ -226,8 +239,10 @@ def write_archives(pages: DataFrame, page_id: str = "page_id", url: str = "url",
 
     Of equal payloads of at least ``min_bytes``, the smallest page_id is the response; pages with another id revisit
     it. Rows that repeat the owner's id are responses too; null ids never own a payload that a page with an id has.
+    Payloads of any length are written whole; the dictionary of an archive is trained on the first 4096 bytes of the
+    first payloads of its task, which bears on compression alone. Other columns are left out. No pages, no archives.
     """
-    rows = pages.select(F.col(page_id).cast("long").alias("id"), F.col(url).alias("url"), F.encode(F.coalesce(F.col(html), F.lit("")), "UTF-8").alias("payload"))
+    rows = pages.select(col(page_id).cast("long").alias("id"), col(url).cast("string").alias("url"), F.coalesce(col(html), F.lit("")).cast("binary").alias("payload"))
     rows = rows.withColumn("key", F.concat_ws(":", F.sha1("payload"), F.octet_length("payload")))
     groups = rows.where(F.octet_length("payload") >= min_bytes).groupBy("key").agg(F.min("id").alias("owner"), F.count(F.lit(1)).alias("copies")).where("copies > 1 AND owner IS NOT NULL")
     rows = attach_groups(rows, cut(groups), "key", "copies")
@@ -237,18 +252,34 @@ def write_archives(pages: DataFrame, page_id: str = "page_id", url: str = "url",
 
 
 def read_archives(archives: DataFrame) -> DataFrame:
-    """One row per record of (archive, content) rows. A record that breaks the format has its reason in ``error``;
-    after a frame that can't be decoded the rest of that archive is unreadable and gets one row that says so."""
+    """One row per record of (archive, content) rows. A record that breaks the format has its reason in ``error``; a frame
+    that can't be decoded gets one row that says so, and reading goes on at the next frame that holds a record. No
+    archives, or empty ones, give no rows."""
     return mapped(archives.select("archive", "content"), _read, RECORDS)
 
 
+def write_files(archives: DataFrame, path: str) -> None:
+    """Writes each archive as a file of its own under a path in any store that Spark writes to.
+
+    Spark has no sink for raw bytes, so the text sink takes them: it puts one row's bytes and a line end into a file. A
+    skippable frame of one byte is opened at the end of each archive, and that line end is the byte, so every file is a
+    whole sequence of Zstandard frames. A task that runs again replaces its files, as in any Spark write.
+    """
+    tail = F.lit(struct.pack("<II", SKIPPABLE.start, 1)).cast("binary")
+    rows = archives.select(F.concat("content", tail).cast("string").alias("value"))
+    rows.write.option("lineSep", "\n").option("maxRecordsPerFile", 1).option("compression", "none").text(path)
+
+
 def read_files(spark: SparkSession, path: str) -> DataFrame:
     """Archives that lie as files in any store Spark reads."""
     return read_archives(spark.read.format("binaryFile").load(path).select(F.col("path").alias("archive"), "content"))
 
 
 def op6_warc(pages: DataFrame) -> DataFrame:
-    records = read_archives(cut(write_archives(pages)))
+    """Writes the pages to archive files in the shared folder, and reads these files."""
+    path = scratch(pages.sparkSession, "archives")
+    write_files(write_archives(pages), path)
+    records = read_files(pages.sparkSession, path)
     number = lambda c: F.regexp_extract(c, r"^urn:page:(-?\d+)$", 1).try_cast("long")
     return records.select(number(F.col("record_id")).alias("page_id"), "payload_bytes", "payload_digest", "record_type", number(F.col("refers_to")).alias("refers_to"), "error")
 
