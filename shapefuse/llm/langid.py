@@ -6,11 +6,12 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from shapefuse.llm.labelled import held_out, share
+from shapefuse.llm.cluster import col, cut, fresh
+from shapefuse.llm.labelled import held_out
 from shapefuse.llm.textbytes import FOLD, blocks
 from shapefuse.ship import mapped
 
@@ -18,8 +19,14 @@ from shapefuse.ship import mapped
 DEPTH = 3
 #: Rows of each language to learn from, at most (about: they are chosen by a hash of the id).
 MAX_ROWS = 300
-#: Languages that get a tree, at most: the most frequent ones.
-MAX_LANGUAGES = 64
+#: UTF-8 bytes of each language to learn from, at most; longer texts aren't learned from at all.
+MAX_BYTES = 1 << 20
+#: Bytes of a table of code lengths, about: languages are dealt to tables of this size, one language at least.
+TABLE_BYTES = 96 << 20
+#: Tables that one pass over the texts holds; with more languages than fit, the texts go through further passes.
+TABLES = 4
+#: Tables of languages up to so many rows are broadcast to choose the rows to learn from.
+BROADCAST_LANGUAGES = 100_000
 UNKNOWN = "und"
 
 
@@ -127,44 +134,96 @@ class ContextTrees:
             out[first + some] = np.add.reduceat(table[flat], at[:-1][some], axis=0, dtype=np.float64)
         return out
 
-    def predict(self, column: pa.Array) -> tuple[list[str], np.ndarray]:
-        """The language whose tree codes a text shortest, and its share when all are taken as equally likely before."""
-        if not self.languages:
-            return [UNKNOWN] * len(column), np.zeros(len(column))
-        spent = self.code_lengths(column)
-        best = spent.argmin(1)
-        share_of = 1 / np.exp(np.clip(spent.min(1, keepdims=True) - spent, -700, 0)).sum(1)
-        return [self.languages[b] for b in best], share_of
-
-
-def train(docs: DataFrame, key: str = "doc_id", text: str = "text", label: str = "lang") -> ContextTrees:
-    """Trees from whole texts of about MAX_ROWS rows of each language, outside the held-out third."""
-    rows = docs.where(F.col(label).isNotNull() & (F.length(F.trim(text)) > 0) & ~held_out(key, 3, 1)).select(key, text, F.col(label).alias("lang"))
-    often = rows.groupBy("lang").count().orderBy(F.desc("count"), "lang").limit(MAX_LANGUAGES).collect()
-    wanted = F.lit(False)
-    for r in often:
-        wanted = wanted | ((F.col("lang") == r["lang"]) & share(key, MAX_ROWS, r["count"], 3))
-    texts: dict[str, list[str]] = {r["lang"]: [] for r in often}
-    for r in rows.where(wanted).orderBy(key, text).toLocalIterator():
-        texts[r["lang"]].append(r[text])
-    return ContextTrees(texts)
-
-
-def identify(docs: DataFrame, trees: ContextTrees, text: str = "text", made: tuple[str, str] = ("lang_pred", "score")) -> DataFrame:
-    """Columns of docs, lang_pred and score; columns of these names are replaced.
-
-    Texts that are null or hold no letter get ``und`` and score 0. Ties go to the first language by name.
-    """
-    docs = docs.drop(*[c for c in made if c in docs.columns])
 
-    def scored(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+def deal(texts: dict[str, list[str]], depth: int = DEPTH, table_bytes: int = TABLE_BYTES) -> list[ContextTrees]:
+    """Trees of all languages, in tables of about ``table_bytes``. A text's code length under a language doesn't depend on
+    the languages that share its table."""
+    out, held, size = [], {}, 0
+    for k in sorted(texts):
+        own = sum(len(t.encode()) for t in texts[k])
+        # a context a byte at most and depth, and hardly more than 100 symbols
+        need = 400 * min(own * depth, 40_000)
+        if held and (size + need) * (len(held) + 1) > table_bytes:
+            out.append(ContextTrees(held, depth))
+            held, size = {}, 0
+        held[k], size = texts[k], size + need
+    return [*out, ContextTrees(held, depth)] if held else out
+
+
+class Judge:
+    """The language whose tree codes a text shortest, and its share when all are taken as equally likely before."""
+
+    def __init__(self, tables: list[ContextTrees]) -> None:
+        self.tables = tables
+
+    def languages(self) -> list[str]:
+        return sorted(k for t in self.tables for k in t.languages)
+
+    def judge(self, column: pa.Array, best: list[str | None], least: np.ndarray, others: np.ndarray) -> tuple[list, np.ndarray, np.ndarray]:
+        """Adds these tables' languages to what earlier ones gave: best language, its nats, and the sum of all
+        exp(its nats - nats)."""
+        best, least, others = list(best), least.copy(), others.copy()
+        for t in self.tables:
+            spent = t.code_lengths(column)
+            for j, name in enumerate(t.languages):
+                now = spent[:, j]
+                better = now < least
+                with np.errstate(invalid="ignore"):
+                    others = np.where(better, others * np.exp(np.maximum(now - least, -700)) + 1, others + np.exp(np.maximum(least - now, -700)))
+                least = np.where(better, now, least)
+                for i in np.flatnonzero(better).tolist():
+                    best[i] = name
+        return best, least, others
+
+
+def train(docs: DataFrame, key: str = "doc_id", text: str = "text", label: str = "lang") -> Judge:
+    """Trees from whole texts of about MAX_ROWS rows and MAX_BYTES of each language, however many languages there are,
+    outside the held-out third. Rows that repeat are learned from as often as they are chosen."""
+    rows = docs.select(col(key).alias("k"), col(text).alias("t"), col(label).alias("lang"))
+    rows = rows.where(F.col("lang").isNotNull() & (F.length(F.trim("t")) > 0) & (F.octet_length("t") <= MAX_BYTES) & ~held_out("k", 3, 1))
+    often = cut(rows.groupBy("lang").agg(F.count(F.lit(1)).alias("n")))
+    # about MAX_ROWS of each language, by a hash of the id
+    most = F.when(F.col("n") > MAX_ROWS, F.floor(MAX_ROWS / F.col("n") * (1 << 30))).otherwise(1 << 30)
+    some = rows.join(F.broadcast(often) if often.count() <= BROADCAST_LANGUAGES else often, "lang")
+    some = some.where(F.pmod(F.xxhash64(F.coalesce(F.col("k").cast("string"), F.lit("")), F.lit(3)), F.lit(1 << 30)) < most)
+    order = Window.partitionBy("lang").orderBy("k", "t").rowsBetween(Window.unboundedPreceding, 0)
+    some = some.withColumn("upto", F.sum(F.octet_length("t").cast("long")).over(order)).where(F.col("upto") <= MAX_BYTES)
+    texts: dict[str, list[str]] = {}
+    for r in some.select("lang", "t").orderBy("lang", "k", "t").toLocalIterator():
+        texts.setdefault(r["lang"], []).append(r["t"])
+    return Judge(deal(texts))
+
+
+def _pass(judge: Judge, text: str, names: tuple[str, str, str]):
+    def judged(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            names, share_of = trees.predict(batch.column(batch.schema.names.index(text)))
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(names, pa.string()), pa.array(share_of, pa.float64())], names=[*batch.schema.names, *made])
+            at = {n: batch.column(n) for n in batch.schema.names if n in names}
+            best = at[names[0]].to_pylist() if at else [None] * batch.num_rows
+            least, others = (np.asarray(at[n]) for n in names[1:]) if at else (np.full(batch.num_rows, np.inf), np.zeros(batch.num_rows))
+            best, least, others = judge.judge(batch.column(batch.schema.names.index(text)), best, least, others)
+            kept = [(n, c) for n, c in zip(batch.schema.names, batch.columns) if n not in names]
+            made = [pa.array(best, pa.string()), pa.array(least, pa.float64()), pa.array(others, pa.float64())]
+            yield pa.RecordBatch.from_arrays([*(c for _, c in kept), *made], names=[*(n for n, _ in kept), *names])
+
+    return judged
+
 
-    out = mapped(docs, scored, T.StructType([*docs.schema.fields, T.StructField(made[0], T.StringType()), T.StructField(made[1], T.DoubleType())]))
-    letters = F.coalesce(F.col(text).rlike(r"\p{L}"), F.lit(False))
-    return out.withColumn(made[0], F.when(letters, F.col(made[0])).otherwise(UNKNOWN)).withColumn(made[1], F.when(letters, F.col(made[1])).otherwise(0.0))
+def identify(docs: DataFrame, judge: "Judge | ContextTrees", text: str = "text", made: tuple[str, str] = ("lang_pred", "score")) -> DataFrame:
+    """Columns of docs, lang_pred and score; columns of these names are replaced, any other names are kept.
+
+    Texts that are null or hold no letter get ``und`` and score 0, and so does every text where no language was
+    learned. Ties go to the first language by name. Repeated rows get the same result each; very long texts are coded
+    whole, in one piece; an empty table gives an empty result.
+    """
+    tables = judge.tables if isinstance(judge, Judge) else [judge]
+    docs = docs.drop(*[c for c in made if c in docs.columns])
+    names = tuple(fresh(docs, "best", "least", "others"))
+    schema = T.StructType([*docs.schema.fields, T.StructField(names[0], T.StringType()), T.StructField(names[1], T.DoubleType()), T.StructField(names[2], T.DoubleType())])
+    out = docs
+    for k in range(0, max(1, len(tables)), TABLES):
+        out = mapped(out, _pass(Judge(tables[k : k + TABLES]), text, names), schema)
+    letters = F.coalesce(col(text).rlike(r"\p{L}"), F.lit(False)) & F.col(names[0]).isNotNull()
+    return out.select(*[col(c) for c in docs.columns], F.when(letters, F.col(names[0])).otherwise(UNKNOWN).alias(made[0]), F.when(letters, 1 / F.col(names[2])).otherwise(0.0).alias(made[1]))
 
 
 def op2_langid(docs: DataFrame) -> DataFrame:
