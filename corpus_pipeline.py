@@ -2,12 +2,10 @@
 
 from __future__ import annotations
 
-import uuid
-
 from pyspark.sql import DataFrame, SparkSession
 
 from shapefuse.llm import decontam, mixing, neardup, quality, sharding
-from shapefuse.llm.cluster import shared_dir
+from shapefuse.ship import scratch
 
 
 def drop_low_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -23,11 +21,14 @@ def drop_benchmark(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 
 
 def weigh_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return mixing.mix_sources(docs).select(*docs.columns)
+    """The mixture, in its order: files by number, and rows in them. A document that is drawn again lies in a later epoch."""
+    return mixing.in_order(mixing.mix_sources(docs)).select(*docs.columns)
 
 
 def shard(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return sharding.shard_by_bytes(docs)
+    """Contiguous shards of the mixture, in the order of the files it was read from (of the ids where there are none)."""
+    place = sharding.file_order(docs)
+    return sharding.shard_by_bytes(docs, order="doc_id" if place is None else place)
 
 
 STAGES = [
@@ -50,10 +51,11 @@ def _delete(spark: SparkSession, path: str) -> None:
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All stages on the documents of sf_dir, each written as Parquet in the shared folder and read by the next.
 
-    A stage's files go once the next stage's are written; those of the last stay, for the result reads them.
+    A stage's files go once the next stage's are written; those of the last stay for the result, which reads them, until
+    the application ends. What a failure leaves behind goes then, too.
     """
     docs, last = spark.read.parquet(f"{sf_dir}/documents.parquet"), None
-    home = f"{shared_dir(spark)}/pipeline-{uuid.uuid4().hex}"
+    home = scratch(spark, "pipeline")
     for k, (name, stage) in enumerate(STAGES):
         path = f"{home}/{k}-{name}"
         stage(spark, docs, sf_dir).write.parquet(path)
