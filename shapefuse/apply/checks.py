@@ -73,3 +73,12 @@ def array_profile(nodes: DataFrame) -> DataFrame:
     items = nodes.where("path LIKE '%[*]'").select("doc_id", F.regexp_replace("pos_path", r"\[\d+\]$", "").alias("at")).groupBy("doc_id", "at").agg(F.count(F.lit(1)).alias("len"))
     joined = arrays.join(items, ["doc_id", "at"], "left").withColumn("len", F.coalesce("len", F.lit(0)))
     return joined.groupBy("path").agg(F.count(F.lit(1)).alias("n_arrays"), F.min("len").alias("min_len"), F.max("len").alias("max_len"), F.avg("len").alias("avg_len"))
+
+
+def uniform_tuples(nodes: DataFrame) -> DataFrame:
+    """(path, length, kinds_by_position, kinds_in_all) of arrays that all have one length, more than none: kept position by
+    position they would tell that many kinds, as a repeated body the others. From a node table."""
+    fixed = array_profile(nodes).where("min_len = max_len AND min_len > 0").select("path", F.col("min_len").alias("length"))
+    items = nodes.where("path LIKE '%[*]'").select(F.regexp_replace("path", r"\[\*\]$", "").alias("path"), F.regexp_extract("pos_path", r"\[(\d+)\]$", 1).alias("pos"), "kind").distinct()
+    kinds = items.groupBy("path").agg(F.count(F.lit(1)).alias("kinds_by_position"), F.count_distinct("kind").alias("kinds_in_all"))
+    return fixed.join(kinds, "path")

@@ -41,6 +41,12 @@ def expand_wildcard(schema: DataFrame, path: str) -> DataFrame:
     return schema.where(F.col("path").rlike(pattern_of(path))).select(F.regexp_extract("path", r"\.([^.\[]+)$", 1).alias("key")).distinct()
 
 
+def explore(schema: DataFrame, path: str = "$") -> DataFrame:
+    """A path and what lies one step below it, with kinds and marks: for walking through a schema too large to read."""
+    near = schema.where((F.col("path") == path) | (F.col("parent") == path))
+    return near.groupBy("path").agg(F.array_join(F.array_sort(F.collect_set("kind")), "+").alias("kinds"), F.coalesce(F.bool_or("optional"), F.lit(False)).alias("optional"))
+
+
 def check_paths(schema: DataFrame, paths: dict[str, str | None]) -> DataFrame:
     """(path, wanted, finding) for the paths of a query and the kinds it expects: ok, unknown, optional, kind_clash.
 

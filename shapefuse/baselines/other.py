@@ -8,13 +8,15 @@ from pyspark.sql import types as T
 
 from shapefuse.census.explode import explode_paths, infer_types
 from shapefuse.fusion.assemble import tree_rows
+from shapefuse.ship import scratch
 from shapefuse.types.convert import from_struct_type
 
 
 def spark_json_schema(df: DataFrame, **options: object) -> T.StructType:
     """Spark's own extraction: mixed arrays become arrays of strings, and marks of optional fields are lost."""
-    reader = df.sparkSession.read.options(**options)
-    return reader.json(df.select("json").rdd.map(lambda r: r[0])).schema
+    path = scratch(df.sparkSession, "lines")
+    df.select(F.translate("json", "\n\r", "  ").alias("value")).where("value IS NOT NULL").write.text(path)  # line ends are blanks between tokens
+    return df.sparkSession.read.options(**options).json(path).schema
 
 
 def spark_json_rows(df: DataFrame, **options: object) -> DataFrame:
@@ -59,3 +61,16 @@ def frequent_skeleton(schema: DataFrame, n_values: int, min_support: float) -> D
 def declared_schema(schema: T.StructType, root: str = "$") -> list[tuple[str, bool]]:
     """(path, optional) that the declared columns of a table promise: all mandatory."""
     return sorted({(root + p[1:], False) for p, _, _ in tree_rows(from_struct_type(schema)) if p != "$"} | {(root, False)})
+
+
+def accepted_by_spark(mutants: DataFrame, schema: T.StructType) -> DataFrame:
+    """(doc_id, accepted): whether Spark reads a value under a schema without complaint. A field that is missing becomes a
+    null, one that isn't in the schema is skipped, and most clashes of kinds are cast or nulled, so little is turned down."""
+    read = F.from_json("json", T.StructType([*schema.fields, T.StructField("_bad", T.StringType())]), {"mode": "PERMISSIVE", "columnNameOfCorruptRecord": "_bad"})
+    return mutants.select("doc_id", read.alias("v")).select("doc_id", F.col("v._bad").isNull().alias("accepted"))
+
+
+def accepted_by_paths(mutants: DataFrame, paths: DataFrame) -> DataFrame:
+    """(doc_id, accepted): whether all paths of a value are among some: all that a skeleton, which knows paths alone, can say."""
+    unknown = explode_paths(mutants).select("doc_id", "path").join(paths.select("path").distinct(), "path", "left_anti").select("doc_id").distinct().withColumn("u", F.lit(True))
+    return mutants.select("doc_id").join(unknown, "doc_id", "left").select("doc_id", F.col("u").isNull().alias("accepted"))

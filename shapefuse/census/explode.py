@@ -15,8 +15,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from shapefuse.fusion.trie import CountingTrie
-from shapefuse.infer.value import BadValue, infer_value, load_json
-from shapefuse.ship import mapped
+from shapefuse.infer.value import LONE_SURROGATE, BadValue, infer_value, load_json
+from shapefuse.ship import mapped, scratch
 from shapefuse.types.semantics import kind_of
 from shapefuse.types.text import render
 
@@ -88,28 +88,33 @@ def explode_paths(df: DataFrame) -> DataFrame:
     return mapped(df.select("doc_id", "json"), _explode, NODES)
 
 
-def _count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    names = ("path", "parent", "is_field", "depth", "kind", "n", "first_doc")
-    trie = CountingTrie()
+def _count(trie_nodes: int, sole: bool):
+    names = ("path", "parent", "is_field", "depth", "kind", "n", "first_doc", *(("sole",) if sole else ()))
 
-    def out() -> Iterator[pa.RecordBatch]:
-        rows = list(trie.rows())
-        for k in range(0, len(rows), 50_000):
-            yield _made(rows[k : k + 50_000], names)
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        trie = CountingTrie(sole)
 
-    for batch in batches:
-        for doc, value, bad in _values(batch):
-            if bad is None:
-                trie.add(value, doc)
-                if trie.size > TRIE_NODES:
-                    yield from out()
-                    trie = CountingTrie()
-    yield from out()
+        def out() -> Iterator[pa.RecordBatch]:
+            rows = list(trie.rows())
+            for k in range(0, len(rows), 50_000):
+                yield _made(rows[k : k + 50_000], names)
+
+        for batch in batches:
+            for doc, value, bad in _values(batch):
+                if bad is None:
+                    trie.add(value, doc)
+                    if trie.size > trie_nodes:
+                        yield from out()
+                        trie = CountingTrie(sole)
+        yield from out()
+
+    return count
 
 
-def scan(df: DataFrame) -> DataFrame:
-    """Partial counts (COUNTS): one pass, a counting trie per task. Counts add up, so a full trie is simply handed out."""
-    return mapped(df.select("doc_id", "json"), _count, COUNTS)
+def scan(df: DataFrame, trie_nodes: int | None = None, sole: bool = False) -> DataFrame:
+    """Partial counts (COUNTS): one pass, a counting trie per task. Counts add up, so a full trie is simply handed out;
+    ``trie_nodes`` says when, at about 500 bytes a node. ``sole`` adds the type of arrays that are alone at their path."""
+    return mapped(df.select("doc_id", "json"), _count(trie_nodes or TRIE_NODES, sole), COUNTS + (", sole string" if sole else ""))
 
 
 def _type(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -132,6 +137,77 @@ def infer_types(df: DataFrame) -> DataFrame:
     return mapped(df.select("doc_id", "json"), _type, TYPED)
 
 
+def shape_of(value: object) -> tuple[str, int]:
+    """Text that is equal exactly for values of equal type, and how many nodes the type has: one walk, nothing rendered."""
+    count = 0
+
+    def shape(v: object) -> str:
+        nonlocal count
+        count += 1
+        if isinstance(v, dict):
+            return "{" + ",".join([f"{k!r}:{shape(v[k])}" for k in sorted(v)]) + "}"
+        if isinstance(v, list):
+            return "[" + ",".join(map(shape, v)) + "]"
+        return _LEAF.get(type(v), "n")
+
+    return shape(value), count
+
+
+_LEAF = {str: "s", bool: "b", type(None): "0"}
+#: Distinct types that a task holds before it hands out its counts.
+TYPES_HELD = 100_000
+PROFILE = "part string, tag string, key string, kind string, n_nodes long, n long, first long"
+
+
+def profile(df: DataFrame, order: str = "doc_id", part: str | None = None) -> DataFrame:
+    """What types and what paths there are, from one scan that parses each value once.
+
+    Rows with tag ``type``: key (equal for equal types), n_nodes, n values; rows with tag ``path``: key (a path), kind, n.
+    ``first`` is the least value of the order column among those counted; counts are per ``part`` if one is named.
+    """
+    own = F.col(part).cast("string") if part else F.lit(None).cast("string")
+    rows = df.select(own.alias("part"), F.col(order).cast("long").alias("first"), "json")
+    return mapped(rows, _profile, PROFILE).groupBy("part", "tag", "key", "kind").agg(F.max("n_nodes").alias("n_nodes"), F.sum("n").alias("n"), F.min("first").alias("first"))
+
+
+def _profile(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    names, kinds = ("part", "tag", "key", "kind", "n_nodes", "n", "first"), [pa.string()] * 4 + [pa.int64()] * 3
+    types: dict[tuple, list] = {}
+    tries: dict[str | None, CountingTrie] = {}
+
+    def out() -> Iterator[pa.RecordBatch]:
+        rows = [(part, "type", hashlib.md5(shape.encode()).hexdigest(), None, nodes, n, first) for (part, shape), (nodes, n, first) in types.items()]
+        rows += [(part, "path", path, kind, None, n, first) for part, trie in tries.items() for path, _, _, _, kind, n, first in trie.rows()]
+        types.clear()
+        tries.clear()
+        for k in range(0, len(rows), 50_000):
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows[k : k + 50_000]), kinds)], names=list(names))
+
+    size = 0
+    for batch in batches:
+        for part, first, text in zip(*(c.to_pylist() for c in batch.columns)):
+            try:
+                value = load_json(text)
+            except BadValue:
+                continue
+            shape, nodes = shape_of(value)
+            held = types.get((part, shape))
+            if held is None:
+                types[part, shape] = [nodes, 1, first]
+                size += len(shape) // 100 + 1
+            else:
+                held[1] += 1
+                held[2] = first if held[2] is None else held[2] if first is None else min(first, held[2])
+            trie = tries.get(part)
+            if trie is None:
+                trie = tries[part] = CountingTrie()
+            trie.add(value, first)
+        if size > TYPES_HELD or sum(t.size for t in tries.values()) > TRIE_NODES:
+            yield from out()
+            size = 0
+    yield from out()
+
+
 def kind_sql(v: str) -> str:
     """The kind of a VARIANT in Spark SQL."""
     s = f"schema_of_variant({v})"
@@ -141,6 +217,14 @@ def kind_sql(v: str) -> str:
 _STEP = r"""CASE WHEN e.key IS NULL THEN '[*]' WHEN e.key RLIKE '^[A-Za-z0-9_]+$' THEN concat('.', e.key) ELSE concat('."', replace(replace(e.key, '\\', '\\\\'), '"', '\\"'), '"') END"""
 
 
+def well_formed(json: str = "json") -> "F.Column":
+    """What the scan takes for a value, in Spark's functions. VARIANT parsing stops after the first value; text behind it
+    breaks at least one of two ways to wrap the whole, as an element and as a field."""
+    text = F.col(json)
+    whole = F.try_parse_json(F.concat(F.lit("["), text, F.lit("]"))).isNotNull() & F.try_parse_json(F.concat(F.lit('{"v":'), text, F.lit("}"))).isNotNull()
+    return whole & ~text.rlike(LONE_SURROGATE)
+
+
 def recursive(df: DataFrame) -> DataFrame:
     """Counts by a recursive query over VARIANT: JVM only, a job per level, no stream.
 
@@ -149,11 +233,11 @@ def recursive(df: DataFrame) -> DataFrame:
     """
     return df.sparkSession.sql(
         f"""WITH RECURSIVE t(doc_id, path, parent, is_field, depth, v) AS (
-          SELECT doc_id, '$', CAST(NULL AS STRING), false, 0, try_parse_json(json) FROM {{df}} WHERE try_parse_json(json) IS NOT NULL
+          SELECT doc_id, '$', CAST(NULL AS STRING), false, 0, parse_json(json) FROM {{df}}
           UNION ALL
           SELECT t.doc_id, concat(t.path, {_STEP}), t.path, e.key IS NOT NULL, t.depth + CASE WHEN e.key IS NULL THEN 0 ELSE 1 END, e.value FROM t, LATERAL variant_explode(t.v) e)
         SELECT path, parent, is_field, depth, {kind_sql("v")} AS kind, count(*) AS n, min(doc_id) AS first_doc FROM t GROUP BY ALL""",
-        df=df,
+        df=df.where(well_formed()),
     )
 
 
@@ -161,16 +245,20 @@ def levels(df: DataFrame, depth: int | None = None) -> DataFrame:
     """Partial counts by one lateral explode per level, unioned: JVM only, fit for streams.
 
     Values may nest ``depth`` levels at most; deeper nodes fail the query when it runs, so no path is dropped in
-    silence. Without a depth a batch is probed level by level until one is empty, and a stream gets LEVELS.
+    silence. Without a depth a batch is written level by level until one is empty, and a stream gets LEVELS.
     """
     if depth is None:
         depth = LEVELS if df.isStreaming else None
-    at = df.selectExpr("doc_id", "'$' AS path", "CAST(NULL AS STRING) AS parent", "false AS is_field", "0 AS depth", "try_parse_json(json) AS v").where("v IS NOT NULL")
-    every, k = None, -1
+    at = df.where(well_formed()).selectExpr("doc_id", "'$' AS path", "CAST(NULL AS STRING) AS parent", "false AS is_field", "0 AS depth", "try_parse_json(json) AS v")
+    every, k, home = None, -1, None if depth is not None else scratch(df.sparkSession, "levels")
     while True:
         k += 1
-        if depth is None and at.isEmpty():
-            break
+        if home:
+            # each level is written once and read for its counts and for the level below, so no value is parsed again
+            at.write.parquet(f"{home}-{k}")
+            at = df.sparkSession.read.parquet(f"{home}-{k}")
+            if at.isEmpty():
+                break
         here = at.selectExpr("path", "parent", "is_field", "depth", f"{kind_sql('v')} AS kind", "doc_id")
         every = here if every is None else every.unionAll(here)
         if k == depth:

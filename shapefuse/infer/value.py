@@ -3,11 +3,17 @@
 from __future__ import annotations
 
 import json
+import re
 
-from shapefuse.types.model import Atom, Field, Rec, Tup, Type
+from shapefuse.types.model import MAX_DEPTH, Atom, Field, Rec, Tup, Type
 from shapefuse.types.semantics import kind_of
 
 
+#: An escape for half of a surrogate pair without the other half: no character, so such text can't be stored as UTF-8.
+LONE_SURROGATE = r"(?<!\\)(?:\\\\)*(?:\\u[dD][89abAB][0-9a-fA-F]{2}(?!\\u[dD][c-fC-F])|(?<!\\u[dD][89abAB][0-9a-fA-F]{2})\\u[dD][c-fC-F][0-9a-fA-F]{2})"
+_lone = re.compile(LONE_SURROGATE)
+
+
 class BadValue(ValueError):
     """Text that is no well-formed value; ``reason`` is empty, malformed, duplicate_key or a constant's name."""
 
@@ -33,15 +39,30 @@ _lenient = json.JSONDecoder(parse_constant=_constant, parse_float=float, parse_i
 
 def load_json(text: str | None, on_duplicate: str = "error") -> object:
     """The value of a text; raises BadValue. Numbers are floats, since only their kind matters. With ``on_duplicate``
-    'last' the last of repeated keys counts."""
+    'last' the last of repeated keys counts. Half surrogate pairs and more than MAX_DEPTH levels are malformed, as they
+    are for all strategies."""
     if text is None or not text.strip():
         raise BadValue("empty")
     try:
-        return (_lenient if on_duplicate == "last" else _decoder).decode(text)
+        value = (_lenient if on_duplicate == "last" else _decoder).decode(text)
     except BadValue:
         raise
     except (ValueError, RecursionError) as e:
         raise BadValue("malformed") from e
+    if "\\u" in text and _lone.search(text) or text.count("[") + text.count("{") > MAX_DEPTH and too_deep(value):
+        raise BadValue("malformed")
+    return value
+
+
+def too_deep(value: object) -> bool:
+    level, deep = [value], 0
+    while level:
+        level = [v for v in level if isinstance(v, (dict, list))]
+        deep += bool(level)
+        if deep > MAX_DEPTH:
+            return True
+        level = [x for v in level for x in (v.values() if isinstance(v, dict) else v)]
+    return False
 
 
 def infer_value(value: object) -> Type:

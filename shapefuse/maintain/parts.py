@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from shapefuse.census.explode import COUNTS, infer_types
+from shapefuse.census.explode import COUNTS, profile
 from shapefuse.fusion.census import aggregate, with_optional
 from shapefuse.fusion.trie import CountingTrie
 from shapefuse.infer.value import BadValue, load_json
@@ -61,9 +61,14 @@ def infer_by_partition(df: DataFrame, by: str) -> tuple[DataFrame, DataFrame]:
 
 
 def partition_report(df: DataFrame, by: str) -> DataFrame:
-    """(by, n_values, n_types, fused_size) of each part."""
-    with_part = df.select("doc_id", by)
-    typed = infer_types(df).where("bad IS NULL").select("doc_id", "signature").join(with_part, "doc_id")
-    types = typed.groupBy(by, "signature").agg(F.count(F.lit(1)).alias("n")).groupBy(by).agg(F.sum("n").alias("n_values"), F.count(F.lit(1)).alias("n_types"))
-    size = census_by_part(df, by).groupBy(by, "path").agg((2 * F.count(F.lit(1)) - 1).alias("k")).groupBy(by).agg(F.sum("k").alias("fused_size"))
-    return types.join(size, by)
+    """(by, n_values, n_types, fused_size) of each part, from one scan: values carry their part, so ids play no role."""
+    from shapefuse.measures import sizes_of
+
+    sizes = sizes_of(profile(df, part=by), "part")
+    return sizes.select(F.col("part").cast(df.schema[by].dataType).alias(by), "n_values", "n_types", "fused_size")
+
+
+def path_sources(df: DataFrame, source: str = "source") -> DataFrame:
+    """(path, sources, n_sources): the sources (files, tables, feeds: a column of few values) that each path comes from."""
+    each = census_by_part(df, source).select("path", F.col(source).cast("string").alias("source")).distinct()
+    return each.groupBy("path").agg(F.array_join(F.array_sort(F.collect_set("source")), "+").alias("sources"), F.count(F.lit(1)).alias("n_sources"))

@@ -5,8 +5,10 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from shapefuse.census.explode import infer_types
+from shapefuse.census.explode import infer_types, profile
+from shapefuse.fusion.census import aggregate, with_optional
 from shapefuse.fusion.strategies import census
+from shapefuse.maintain.parts import census_by_part
 
 KIND_COUNT = 2
 
@@ -21,31 +23,65 @@ def distinct_types(df: DataFrame) -> DataFrame:
     return type_sizes(df).groupBy("signature").agg(F.first("n_nodes").alias("n_nodes"), F.count(F.lit(1)).alias("n"), F.min("doc_id").alias("first_doc"))
 
 
+def sizes_of(profiled: DataFrame, *by: str) -> DataFrame:
+    """From census.explode.profile: values, distinct types, least, greatest and mean size over the distinct types, their sum,
+    and nodes of the merged, starred type: a path with k kinds has k nodes and k-1 for their union."""
+    of_type = lambda c: F.when(F.col("tag") == "type", F.col(c))
+    fused = KIND_COUNT * F.count_if(F.col("tag") == "path") - F.count_distinct(F.when(F.col("tag") == "path", F.col("key")))
+    return profiled.groupBy(*by).agg(
+        F.coalesce(F.sum(of_type("n")), F.lit(0)).alias("n_values"),
+        F.count_if(F.col("tag") == "type").alias("n_types"),
+        F.min(of_type("n_nodes")).alias("min_size"),
+        F.max(of_type("n_nodes")).alias("max_size"),
+        F.avg(of_type("n_nodes")).alias("avg_size"),
+        F.try_divide(F.sum(of_type("n_nodes") * F.col("n")), F.sum(of_type("n"))).alias("avg_by_value"),
+        F.coalesce(F.sum(of_type("n_nodes")), F.lit(0)).alias("sum_sizes"),
+        fused.alias("fused_size"),
+    )
+
+
 def type_size_summary(df: DataFrame, name: str, weighted: bool = False) -> DataFrame:
     """Values, distinct types, and least, greatest and mean size over the distinct types (or over values)."""
-    types = distinct_types(df)
-    mean = F.sum(F.col("n") * F.col("n_nodes")) / F.sum("n") if weighted else F.avg("n_nodes")
-    return types.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n_values"), F.count(F.lit(1)).alias("n_types"), F.min("n_nodes").alias("min_size"), F.max("n_nodes").alias("max_size"), mean.cast("double").alias("avg_size")).select(F.lit(name).alias("collection"), "*")
+    sizes = sizes_of(profile(df))
+    return sizes.select(F.lit(name).alias("collection"), "n_values", "n_types", "min_size", "max_size", F.col("avg_by_value" if weighted else "avg_size").alias("avg_size"))
 
 
 def fused_size(df: DataFrame, name: str) -> DataFrame:
-    """Nodes of the merged, starred type: a path with k kinds has k nodes and k-1 for their union."""
+    """Nodes of the merged, starred type."""
     return census_size(census(df)).select(F.lit(name).alias("collection"), "fused_size")
 
 
+def size_table(df: DataFrame, name: str, subsets: tuple[int, ...] = (1000, 10_000, 100_000)) -> DataFrame:
+    """sizes_of for nested random subsets of a collection and for all of it, with the ratio of merged to mean size.
+
+    One scan serves all subsets: each value carries the number of the smallest one that it lies in, and each type and
+    path the least such number. A subset larger than the collection is the collection.
+    """
+    from shapefuse.workloads.samplers import subset_number
+
+    every = profile(subset_number(df, subsets), "subset", part="subset")
+    # a type or path is in every subset from its first one on; its count is that of the subsets up to there
+    labels = [*(f"{n // 1000}K" for n in subsets), "all"]
+    grown = every.withColumn("at", F.explode(F.sequence(F.col("part").cast("int"), F.lit(len(subsets)))))
+    grown = grown.groupBy("at", "tag", "key", "kind").agg(F.max("n_nodes").alias("n_nodes"), F.sum("n").alias("n"))
+    label = F.element_at(F.array(*map(F.lit, labels)), F.col("at") + 1)
+    out = sizes_of(grown, "at").select(F.lit(name).alias("collection"), label.alias("subset"), "n_values", "n_types", "min_size", "max_size", "avg_size", "sum_sizes", "fused_size", F.try_divide("fused_size", "avg_size").alias("ratio"))
+    return out
+
+
 def census_size(counts: DataFrame) -> DataFrame:
     return counts.groupBy("path").agg(F.count(F.lit(1)).alias("k")).agg(F.coalesce(F.sum(KIND_COUNT * F.col("k") - 1), F.lit(0)).cast("long").alias("fused_size"))
 
 
 def compaction(df: DataFrame, name: str) -> DataFrame:
-    """The merged size over the mean size of the distinct types. Both are single rows."""
-    return fused_size(df, name).join(type_size_summary(df, name), "collection").select("collection", "fused_size", F.try_divide("fused_size", "avg_size").alias("ratio"))
+    """The merged size over the mean size of the distinct types."""
+    return sizes_of(profile(df)).select(F.lit(name).alias("collection"), "fused_size", F.try_divide("fused_size", "avg_size").alias("ratio"))
 
 
 def union_size(df: DataFrame, name: str) -> DataFrame:
     """The size of the plain union of all distinct types, its three estimates from the count, and whether the merge is smaller."""
-    types = distinct_types(df).agg(F.count(F.lit(1)).alias("n_types"), F.sum("n_nodes").cast("long").alias("sum_sizes"), (F.count(F.lit(1)) * F.min("n_nodes")).alias("by_min"), (F.count(F.lit(1)) * F.max("n_nodes")).alias("by_max"))
-    return types.crossJoin(F.broadcast(fused_size(df, name))).select("collection", "n_types", "sum_sizes", "by_min", "by_max", "fused_size", (F.col("fused_size") < F.col("sum_sizes")).alias("below_sum"))
+    sizes = sizes_of(profile(df))
+    return sizes.select(F.lit(name).alias("collection"), "n_types", "sum_sizes", (F.col("n_types") * F.col("min_size")).alias("by_min"), (F.col("n_types") * F.col("max_size")).alias("by_max"), "fused_size", (F.col("fused_size") < F.col("sum_sizes")).alias("below_sum"))
 
 
 def collection_profile(df: DataFrame, name: str) -> DataFrame:
@@ -74,8 +110,6 @@ def schema_growth(df: DataFrame, by: str) -> DataFrame:
     """Per value of ``by`` (a column of df): paths first seen there, and all seen so far."""
     from pyspark.sql import Window
 
-    from shapefuse.maintain.parts import census_by_part
-
     first = census_by_part(df, by).groupBy("path").agg(F.min(by).alias(by))
     added = first.groupBy(by).agg(F.count(F.lit(1)).alias("new_paths"))
     seen = Window.orderBy(by).rowsBetween(Window.unboundedPreceding, 0)
@@ -83,4 +117,21 @@ def schema_growth(df: DataFrame, by: str) -> DataFrame:
 
 
 def rejection_rate(accepted: DataFrame, column: str = "accepted") -> DataFrame:
+    """The share of rows that a check turned down: of mutants, the higher the more precise the schema."""
     return accepted.agg((F.count_if(~F.col(column)) / F.count(F.lit(1))).alias("rejected_share"))
+
+
+def recall_curve(df: DataFrame, percents: tuple[int, ...] = (1, 10, 100)) -> DataFrame:
+    """For schemas of growing random shares, each refined from the one before: paths found, of all paths, and marks that are
+    wrong. One scan: each value carries the first share that it lies in."""
+    from shapefuse.workloads.samplers import share_number
+
+    each = census_by_part(share_number(df, percents), "share")
+    at = F.explode(F.sequence(F.col("share"), F.lit(len(percents) - 1)))
+    counts = aggregate(each.withColumn("at", at).drop("share"), "at")
+    schema = with_optional(counts, "at").groupBy("at", "path").agg(F.bool_or("optional").alias("optional"), F.bool_or("is_field").alias("is_field"))
+    full = schema.where(F.col("at") == len(percents) - 1).select("path", F.col("optional").alias("truth"), "is_field")
+    percent = F.element_at(F.array(*map(F.lit, percents)), F.col("at") + 1)
+    out = schema.drop("is_field").join(full, "path").groupBy("at").agg(F.count(F.lit(1)).alias("n_paths"), F.count_if(F.col("is_field") & F.col("truth") & ~F.col("optional")).alias("wrong_mandatory"))
+    total = full.agg(F.count(F.lit(1)).alias("all_paths"))
+    return out.crossJoin(F.broadcast(total)).select(percent.alias("percent"), "n_paths", "all_paths", (F.col("n_paths") / F.col("all_paths")).alias("recall"), "wrong_mandatory")

@@ -11,15 +11,15 @@ from pyspark.sql import functions as F
 from shapefuse import measures as M
 from shapefuse.apply import checks, paths
 from shapefuse.baselines import other as B
-from shapefuse.census.explode import explode_paths, infer_types
+from shapefuse.census.explode import explode_paths, infer_types, profile
 from shapefuse.fusion.assemble import to_tree, tree_rows
 from shapefuse.fusion.census import aggregate, with_optional
-from shapefuse.fusion.strategies import census, infer_schema
+from shapefuse.fusion.strategies import STRATEGIES, census, infer_schema
 from shapefuse.maintain import parts, store
 from shapefuse.queries import sqltext as D
 from shapefuse.sources import parse_checked, read_table
 from shapefuse.types import parse_type, render
-from shapefuse.workloads.collections import collection, sql_of
+from shapefuse.workloads.collections import DIRTY_REASON, collection, sql_of
 from shapefuse.workloads.samplers import random_prefix, share_of
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -54,11 +54,17 @@ for _c in ("C1", "C2", "C3", "C4", "C5", "C6", "C7", "C8", "C9", "C10"):
 for _s in ("census_levels", "census_sql", "persisted_two_step", "partition_isolated"):
     query(f"strategy_{_s}", f"SELECT {_SCHEMA} FROM {D.schema('C5')} s")(lambda s, d, k=_s: _plain(infer_schema(collection(s, d, "C5"), k).table))
 
+#: C11 without its ill-formed rows, in DuckDB's words.
+_CLEAN11 = f"SELECT * FROM ({sql_of('C11')}) x WHERE ({DIRTY_REASON}) IS NULL"
+
+for _s in STRATEGIES:
+    query(f"strategy_dirty_{_s}", f"SELECT path, kind, optional FROM {D.schema_from(D.nodes(_CLEAN11))} s")(lambda s, d, k=_s: infer_schema(collection(s, d, "C11"), k).table.select("path", "kind", F.coalesce("optional", F.lit(False)).alias("optional")))
+
 for _s in ("fold_tree", "distinct_fold"):
     query(f"strategy_{_s}", f"SELECT path, kind, optional FROM {D.schema('C4')} s")(lambda s, d, k=_s: infer_schema(collection(s, d, "C4"), k).table.select("path", "kind", "optional"))
 
 
-@query("dirty_rows", f"SELECT CASE WHEN doc_id % 101 = 0 THEN 'malformed' WHEN doc_id % 103 = 0 THEN 'duplicate_key' WHEN doc_id % 107 = 0 THEN 'empty' ELSE 'ok' END AS reason, count(*) AS n FROM ({sql_of('C11')}) c GROUP BY 1")
+@query("dirty_rows", f"SELECT coalesce({DIRTY_REASON}, 'ok') AS reason, count(*) AS n FROM ({sql_of('C11')}) c GROUP BY 1")
 def _(s, d):
     return parse_checked(collection(s, d, "C11")).groupBy(F.coalesce("reason", F.lit("ok")).alias("reason")).agg(F.count(F.lit(1)).alias("n"))
 
@@ -169,10 +175,13 @@ def _(s, d):
     return reduce(DataFrame.unionByName, [checks.field_report(schema_of(s, d, c)).select(F.lit(c).alias("collection"), "*") for c in ("C1", "C4")])
 
 
-@query("path_coverage", "SELECT CAST(0 AS BIGINT) AS n_missing")
+@query("path_coverage", f"SELECT 'whole' AS form, NULL AS path WHERE false UNION ALL SELECT 'frequent', path FROM {D.schema('C4')} s GROUP BY path HAVING sum(occurrences) < 0.3 * (SELECT count(*) FROM documents)")
 def _(s, d):
+    """Paths of the data that a schema lacks: none for the merged one, those of few values for a skeleton."""
     df = collection(s, d, "C4")
-    return checks.covers_paths(infer_schema(df, "fold_tree").table, df).agg(F.count(F.lit(1)).alias("n_missing"))
+    whole = checks.covers_paths(infer_schema(df, "fold_tree").table, df).select(F.lit("whole").alias("form"), "path")
+    thin = B.frequent_skeleton(schema_of(s, d, "C4"), read_table(s, d, "documents").count(), 0.3)
+    return whole.unionByName(checks.covers_paths(thin, df).select(F.lit("frequent").alias("form"), "path"))
 
 
 @query("path_resolve", f"SELECT path, string_agg(DISTINCT kind, '+' ORDER BY kind) AS kinds, bool_or(optional) AS optional FROM {D.schema('C4')} s WHERE path LIKE '%.rank' GROUP BY path")
@@ -191,9 +200,15 @@ def _(s, d):
     return paths.project_paths(df, infer_schema(df).table, {"total": "$.total", "nation": "$.user.place.nation", "due": "$.milestone.due", "unknown": "$.user.nickname"})
 
 
-@query("path_check", "SELECT * FROM (VALUES ('$.word_count', 'Num', 'kind_clash'), ('$.section.name', 'Str', 'ok'), ('$.headline.kicker', 'Str', 'optional'), ('$.headlines', NULL, 'unknown'), ('$.keywords[*].rank', 'Num', 'kind_clash')) t(path, wanted, finding)")
+_ASKED: dict[str, str | None] = {"$.word_count": "Num", "$.section.name": "Str", "$.headline.kicker": "Str", "$.headlines": None, "$.keywords[*].rank": "Num", "$.quality.score": "Num", "$.byline.person[*].name.last": "Str", "$.multimedia[*].legacy.thumb": "Rec"}
+
+
+@query("path_check", f"""WITH s AS {D.schema('C4')}, k AS (SELECT path, string_agg(DISTINCT kind, ',') AS kinds, bool_or(optional) AS o FROM s GROUP BY path),
+  a AS (SELECT * FROM (VALUES {', '.join(f"('{p}', {f"'{w}'" if w else 'CAST(NULL AS VARCHAR)'})" for p, w in _ASKED.items())}) v(path, wanted)),
+  may AS (SELECT a.path, bool_or(k.o) AS o FROM a JOIN k ON a.path = k.path OR starts_with(a.path, k.path || '.') OR starts_with(a.path, k.path || '[') GROUP BY a.path)
+  SELECT a.path, a.wanted, CASE WHEN k.kinds IS NULL THEN 'unknown' WHEN a.wanted IS NOT NULL AND k.kinds <> a.wanted THEN 'kind_clash' WHEN may.o THEN 'optional' ELSE 'ok' END AS finding FROM a LEFT JOIN k ON a.path = k.path LEFT JOIN may ON a.path = may.path""")
 def _(s, d):
-    return paths.check_paths(schema_of(s, d, "C4"), {"$.word_count": "Num", "$.section.name": "Str", "$.headline.kicker": "Str", "$.headlines": None, "$.keywords[*].rank": "Num"})
+    return paths.check_paths(schema_of(s, d, "C4"), _ASKED)
 
 
 @query("schema_diff", f"""WITH i AS (SELECT path, bool_or(optional) AS o FROM {D.schema('C2')} s GROUP BY path), t AS (SELECT * FROM (VALUES ('$', false), ('$.event_id', false), ('$.ts', false), ('$.user_id', false), ('$.event_type', false), ('$.value', false), ('$.props', false)) v(path, o))
@@ -203,10 +218,12 @@ def _(s, d):
     return checks.schema_diff(declared, schema_of(s, d, "C2"))
 
 
-@query("nonmembers", "SELECT CAST(0 AS BIGINT) AS n_missing")
+@query("nonmembers", f"SELECT doc_id, coalesce({DIRTY_REASON}, 'not_member') AS reason FROM ({sql_of('C11')}) c WHERE ({DIRTY_REASON}) IS NOT NULL OR doc_id % 109 = 0")
 def _(s, d):
-    df = collection(s, d, "C4")
-    return checks.validate(df, infer_schema(df).tree).where("NOT accepted").agg(F.count(F.lit(1)).alias("n_missing"))
+    """The rows of the dirty feed that the clean feed's schema turns down, and why; of the clean feed, none."""
+    tree = infer_schema(collection(s, d, "C2")).tree
+    both = collection(s, d, "C11").unionByName(collection(s, d, "C2").withColumn("doc_id", -1 - F.col("doc_id")))
+    return checks.validate(both, tree).where("NOT accepted").select("doc_id", "reason")
 
 
 @query("membership_by_type", f"SELECT (doc_id % 97 = 0) AS accepted, count(*) AS n FROM ({sql_of('C2')}) c GROUP BY 1")
@@ -233,7 +250,7 @@ def _(s, d):
     return checks.suggest_maps(schema_of(s, d, "C3")).select("parent", "n_keys", F.round("mean_share", 9).alias("mean_share"))
 
 
-_SIZED = ("C1", "C2", "C4", "C5", "C6", "C7", "C8", "C10")
+_SIZED = ("C1", "C2", "C3", "C4", "C5", "C6", "C7", "C8", "C10")
 
 
 @query("union_size", " UNION ALL ".join(f"SELECT '{c}' AS collection, count(*) AS n_types, CAST(sum(n_nodes) AS BIGINT) AS sum_sizes, count(*) * min(n_nodes) AS by_min, count(*) * max(n_nodes) AS by_max, (SELECT fused_size FROM {D.fused(c)} f) AS fused_size, (SELECT fused_size FROM {D.fused(c)} f) < sum(n_nodes) AS below_sum FROM {D.types(c)} t" for c in ("C2", "C3")))
@@ -278,9 +295,9 @@ def _(s, d):
     return M.type_sizes(collection(s, d, "C4")).select("doc_id", "n_nodes")
 
 
-@query("fused_size", " UNION ALL ".join(f"SELECT '{c}' AS collection, fused_size FROM {D.fused(c)} f" for c in (*_SIZED, "C3")))
+@query("fused_size", " UNION ALL ".join(f"SELECT '{c}' AS collection, fused_size FROM {D.fused(c)} f" for c in _SIZED))
 def _(s, d):
-    return reduce(DataFrame.unionByName, [M.fused_size(collection(s, d, c), c) for c in (*_SIZED, "C3")])
+    return reduce(DataFrame.unionByName, [M.fused_size(collection(s, d, c), c) for c in _SIZED])
 
 
 @query("keyed_claims_closed_form", "SELECT 12 * count(DISTINCT l_partkey) + 13 AS fused_size FROM lineitem")
@@ -288,9 +305,9 @@ def _(s, d):
     return M.fused_size(collection(s, d, "C3"), "C3").select("fused_size")
 
 
-@query("compaction", " UNION ALL ".join(f"SELECT '{c}' AS collection, fused_size, round(fused_size / (SELECT avg(n_nodes) FROM {D.types(c)} t), 6) AS ratio FROM {D.fused(c)} f" for c in ("C1", "C2", "C4", "C5")))
+@query("compaction", " UNION ALL ".join(f"SELECT '{c}' AS collection, fused_size, round(fused_size / (SELECT avg(n_nodes) FROM {D.types(c)} t), 6) AS ratio FROM {D.fused(c)} f" for c in ("C1", "C2", "C3", "C4", "C5")))
 def _(s, d):
-    return reduce(DataFrame.unionByName, [M.compaction(collection(s, d, c), c).withColumn("ratio", F.round("ratio", 6)) for c in ("C1", "C2", "C4", "C5")])
+    return reduce(DataFrame.unionByName, [M.compaction(collection(s, d, c), c).withColumn("ratio", F.round("ratio", 6)) for c in ("C1", "C2", "C3", "C4", "C5")])
 
 
 _PROFILED = ("C1", "C2", "C4", "C5", "C6", "C7", "C10")
@@ -310,10 +327,13 @@ def _(s, d):
     return M.schema_growth(collection(s, d, "C2").join(days, "doc_id"), "day")
 
 
-@query("path_recall", f"SELECT count(DISTINCT path) AS data_paths, count(DISTINCT path) AS schema_paths, count(DISTINCT path) AS both, CAST(1 AS DOUBLE) AS recall, CAST(1 AS DOUBLE) AS precision FROM {D.of('C2')} n")
+@query("path_recall", f"""WITH p AS (SELECT path, count(*) AS n FROM {D.of('C2')} n GROUP BY path), q AS (SELECT path FROM p WHERE n >= 0.3 * (SELECT count(*) FROM events) UNION SELECT DISTINCT path FROM {D.of('C1')} m)
+  SELECT (SELECT count(*) FROM p) AS data_paths, (SELECT count(*) FROM q) AS schema_paths, count(*) AS both, count(*) / CAST((SELECT count(*) FROM p) AS DOUBLE) AS recall, count(*) / CAST((SELECT count(*) FROM q) AS DOUBLE) AS precision FROM p JOIN q ON p.path = q.path""")
 def _(s, d):
+    """Of a skeleton of the feed together with the paths of another collection: some paths hidden, some foreign."""
     df = collection(s, d, "C2")
-    return M.path_recall(infer_schema(df).table, df)
+    thin = B.frequent_skeleton(infer_schema(df).table, read_table(s, d, "events").count(), 0.3)
+    return M.path_recall(thin.unionByName(schema_of(s, d, "C1").select("path").distinct()), df)
 
 
 @query("schema_roundtrip", f"SELECT path, kind, optional FROM {D.schema('C4')} s")
@@ -345,3 +365,97 @@ def _(s, d):
 @query("distinct_union", f"SELECT count(*) AS n_types, CAST(sum(n_nodes) AS BIGINT) AS sum_sizes FROM {D.types('C2')} t")
 def _(s, d):
     return B.union_only(collection(s, d, "C2")).agg(F.count(F.lit(1)).alias("n_types"), F.sum("n_nodes").alias("sum_sizes"))
+
+
+_SUBSETS = {"1K": 1000, "10K": 10_000, "100K": 100_000, "all": None}
+
+
+def _size_rows(c: str, label: str, n: int | None) -> str:
+    source = f"SELECT * FROM ({sql_of(c)}) x" + (f" ORDER BY {_MIX}, doc_id LIMIT {n}" if n else "")
+    return f"""SELECT '{c}' AS collection, '{label}' AS subset, * FROM (WITH n AS MATERIALIZED (SELECT * FROM {D.nodes(source)} y), g AS (SELECT doc_id, count(*) AS k, md5(string_agg(pos_path || ':' || kind, ',' ORDER BY pos_path || ':' || kind)) AS sig FROM n GROUP BY doc_id),
+      t AS (SELECT sig, min(k) AS n_nodes, count(*) AS n FROM g GROUP BY sig), f AS (SELECT CAST(sum(2 * k - 1) AS BIGINT) AS fused_size FROM (SELECT path, count(DISTINCT kind) AS k FROM n GROUP BY path) p)
+      SELECT CAST(sum(n) AS BIGINT) AS n_values, count(*) AS n_types, min(n_nodes) AS min_size, max(n_nodes) AS max_size, round(avg(n_nodes), 6) AS avg_size, CAST(sum(n_nodes) AS BIGINT) AS sum_sizes, min(fused_size) AS fused_size, round(min(fused_size) / avg(n_nodes), 6) AS ratio FROM t, f) z"""
+
+
+@query("size_table", " UNION ALL ".join(f"({_size_rows(c, label, n)})" for c in ("C1", "C2", "C3", "C4") for label, n in _SUBSETS.items()))
+def _(s, d):
+    """Sizes of distinct types and of the merged type for nested random subsets of four collections, and all of each."""
+    sized = [M.size_table(collection(s, d, c), c).withColumn("avg_size", F.round("avg_size", 6)).withColumn("ratio", F.round("ratio", 6)) for c in ("C1", "C2", "C3", "C4")]
+    return reduce(DataFrame.unionByName, sized)
+
+
+def _share_rows(percent: int) -> str:
+    part = f"SELECT * FROM ({sql_of('C2')}) x WHERE {_MIX} % 100 < {percent}"
+    return f"SELECT {percent} AS percent, path, bool_or(optional) AS o, bool_or(is_field) AS f FROM {D.schema_from(D.nodes(part))} s GROUP BY path"
+
+
+@query("recall_curve", f"""WITH p AS ({" UNION ALL ".join(_share_rows(k) for k in (1, 10, 100))}), w AS (SELECT * FROM p WHERE percent = 100)
+  SELECT p.percent, count(*) AS n_paths, (SELECT count(*) FROM w) AS all_paths, count(*) / CAST((SELECT count(*) FROM w) AS DOUBLE) AS recall, count(*) FILTER (WHERE w.f AND w.o AND NOT p.o) AS wrong_mandatory FROM p JOIN w ON p.path = w.path GROUP BY p.percent""")
+def _(s, d):
+    return M.recall_curve(collection(s, d, "C2"))
+
+
+#: Mutants of the feed, as replacements in its text: a mandatory field is gone, has another kind, is null, or there is one more.
+_MUTANTS = {
+    "dropped": {',"verified":true': "", ',"verified":false': ""},
+    "retyped": {'"verified":true': '"verified":1', '"verified":false': '"verified":0'},
+    "null": {'"verified":true': '"verified":null', '"verified":false': '"verified":null'},
+    "added": {',"verified":': ',"spare":1,"verified":'},
+}
+
+
+def _mutants(s, d) -> DataFrame:
+    df = collection(s, d, "C2").where("contains(json, 'verified')")
+    made = lambda swaps: reduce(lambda c, x: F.replace(c, F.lit(x[0]), F.lit(x[1])), swaps.items(), F.col("json"))
+    each = [df.select((F.col("doc_id") * len(_MUTANTS) + k).alias("doc_id"), F.lit(name).alias("mutant"), made(swaps).alias("json")) for k, (name, swaps) in enumerate(_MUTANTS.items())]
+    return reduce(DataFrame.unionByName, each)
+
+
+#: The merged type turns all of them down; a skeleton knows paths only, and Spark's schema notices clashes of kinds alone.
+@query("mutant_rejection", "SELECT schema, mutant, CASE WHEN schema = 'fused' OR (schema = 'skeleton' AND mutant = 'added') OR (schema = 'spark' AND mutant = 'retyped') THEN 1.0::DOUBLE ELSE 0.0::DOUBLE END AS rejected_share, (SELECT count(*) FROM events WHERE event_id % 97 <> 0) AS n FROM (VALUES ('fused'), ('skeleton'), ('spark')) a(schema), (VALUES ('dropped'), ('retyped'), ('added'), ('null')) m(mutant)")
+def _(s, d):
+    """The share of mutants that the merged type, a skeleton of the paths, and Spark's own schema turn down."""
+    df, mutants = collection(s, d, "C2"), _mutants(s, d)
+    kinds = mutants.select("doc_id", "mutant")
+    judged = {
+        "fused": checks.validate(mutants, infer_schema(df).tree).select("doc_id", "accepted"),
+        "skeleton": B.accepted_by_paths(mutants, B.frequent_skeleton(infer_schema(df).table, 1, 0)),
+        "spark": B.accepted_by_spark(mutants, B.spark_json_schema(df)),
+    }
+    rows = reduce(DataFrame.unionByName, [x.join(kinds, "doc_id").select(F.lit(n).alias("schema"), "mutant", "accepted") for n, x in judged.items()])
+    return rows.groupBy("schema", "mutant").agg((F.count_if(~F.col("accepted")) / F.count(F.lit(1))).alias("rejected_share"), F.count(F.lit(1)).alias("n"))
+
+
+@query("path_sources", f"SELECT path, string_agg(DISTINCT source, '+' ORDER BY source) AS sources, count(DISTINCT source) AS n_sources FROM (SELECT 'C1' AS source, path FROM {D.of('C1')} a UNION ALL SELECT 'C2', path FROM {D.of('C2')} b) n GROUP BY path")
+def _(s, d):
+    """Which of two collections each path of their merged schema comes from."""
+    both = reduce(DataFrame.unionByName, [collection(s, d, c).withColumn("source", F.lit(c)) for c in ("C1", "C2")])
+    return parts.path_sources(both, "source")
+
+
+@query("uniform_tuples", " UNION ALL ".join(rf"""SELECT '{c}' AS collection, a.path, min(a.len) AS length, CAST(min(p.k) AS BIGINT) AS kinds_by_position, CAST(min(p.s) AS BIGINT) AS kinds_in_all FROM (WITH n AS {D.of(c)} SELECT n.path, n.doc_id, n.pos_path, coalesce(len, 0) AS len FROM n LEFT JOIN {_ITEMS} i ON n.doc_id = i.doc_id AND n.pos_path = i.at WHERE kind = 'Arr') a
+  JOIN (WITH n AS {D.of(c)} SELECT regexp_replace(path, '\[\*\]$', '') AS path, count(DISTINCT regexp_extract(pos_path, '\[([0-9]+)\]$', 1) || kind) AS k, count(DISTINCT kind) AS s FROM n WHERE path LIKE '%[*]' GROUP BY 1) p ON a.path = p.path GROUP BY a.path HAVING min(a.len) = max(a.len) AND min(a.len) > 0""" for c in ("C2", "C4", "C8")))
+def _(s, d):
+    """Arrays that always have one length, and what they would cost element by element."""
+    found = [checks.uniform_tuples(explode_paths(collection(s, d, c))).select(F.lit(c).alias("collection"), "path", "length", "kinds_by_position", "kinds_in_all") for c in ("C2", "C4", "C8")]
+    return reduce(DataFrame.unionByName, found)
+
+
+@query("explore", f"WITH s AS {D.schema('C4')} SELECT path, string_agg(DISTINCT kind, '+' ORDER BY kind) AS kinds, bool_or(optional) AS optional FROM s WHERE parent = '$.byline.person[*]' OR path = '$.byline.person[*]' GROUP BY path")
+def _(s, d):
+    return paths.explore(schema_of(s, d, "C4"), "$.byline.person[*]")
+
+
+@query("hll_per_part", None)
+def _(s, d):
+    """Distinct types per part by sketches, and of all parts by their union: no second pass over the values."""
+    typed = profile(collection(s, d, "C2").withColumn("part", F.pmod("doc_id", F.lit(4))), part="part").where("tag = 'type'")
+    each = typed.groupBy("part").agg(F.hll_sketch_agg("key").alias("sketch"))
+    return each.select("part", F.hll_sketch_estimate("sketch").alias("n_types")).unionByName(each.agg(F.hll_union_agg("sketch").alias("sketch")).select(F.lit("all").alias("part"), F.hll_sketch_estimate("sketch").alias("n_types")))
+
+
+@query("faithful_rows", f"SELECT count(*) AS n_paths FROM (SELECT DISTINCT path FROM {D.of('C9')} n) p")
+def _(s, d):
+    """The faithful form of a collection whose ids all repeat: as many paths, once its arrays are starred, as the data has."""
+    tree = infer_schema(collection(s, d, "C9"), form="faithful").tree
+    return s.createDataFrame(tree_rows(tree), "path string, kind string, optional boolean").select("path").distinct().agg(F.count(F.lit(1)).alias("n_paths"))

@@ -15,7 +15,7 @@ from shapefuse.queries import sqltext as D
 from shapefuse.queries.methods import _BY_DAY, query, schema_of
 from shapefuse.sources import read_table
 from shapefuse.streaming import operators as S
-from shapefuse.udf import JsonPaths, fuse_groups, register, type_of
+from shapefuse.udf import JsonPaths, finish_schema, fuse_groups, register, type_of
 from shapefuse.workloads.collections import articles, collection, mixed, regular, run_sql, sql_of
 from shapefuse.workloads.collections import SPARK
 
@@ -75,13 +75,15 @@ for _name, _build, _c in (("build_regular", regular, "C1"), ("build_mixed", mixe
     query(_name, f"SELECT doc_id, md5(json) AS h FROM ({sql_of(_c)}) c")(lambda s, d, b=_build, h=_hint: run_sql(s, d, b(SPARK).replace("SELECT", f"SELECT /*+ {h} */", 1)).select("doc_id", F.md5("json").alias("h")))
 
 
-@query("missing_mandatory", "SELECT CAST(0 AS BIGINT) AS n_missing")
+@query("missing_mandatory", f"SELECT path, CAST(max(parent_records) - sum(occurrences) AS BIGINT) AS n_missing FROM {D.schema('C4')} s WHERE is_field GROUP BY path HAVING max(parent_records) > sum(occurrences)")
 def _(s, d):
-    df = collection(s, d, "C1")
-    must = infer_schema(df).table.where("is_field AND NOT optional").select("path", "parent").distinct()
+    """How many records lack each field that the schema knows at their place, record by record, inside arrays too."""
+    df = collection(s, d, "C4")
+    fields = infer_schema(df).table.where("is_field").select("path", "parent").distinct()
     nodes = explode_paths(df)
-    records = nodes.where("kind = 'Rec'").select("doc_id", F.col("path").alias("parent"))
-    return records.join(F.broadcast(must), "parent").join(nodes.select("doc_id", "path"), ["doc_id", "path"], "left_anti").agg(F.count(F.lit(1)).alias("n_missing"))
+    records = nodes.where("kind = 'Rec'").select("doc_id", "pos_path", F.col("path").alias("parent"))
+    wanted = records.join(fields, "parent").select("doc_id", "path", F.concat("pos_path", F.expr("substring(path, length(parent) + 1)")).alias("pos_path"))
+    return wanted.join(nodes.select("doc_id", "pos_path"), ["doc_id", "pos_path"], "left_anti").groupBy("path").agg(F.count(F.lit(1)).alias("n_missing"))
 
 
 @query("semi_optional", f"SELECT doc_id FROM ({sql_of('C1')}) c WHERE json_extract(json, '$.milestone.due') IS NOT NULL")
@@ -223,7 +225,7 @@ def _halves(s, d) -> tuple[DataFrame, DataFrame]:
 
 
 def _half(k: int) -> str:
-    return f"(SELECT DISTINCT path, kind FROM {D.nodes(f'SELECT * FROM ({sql_of('C2')}) x WHERE doc_id % 50 = {k}')} n)"
+    return f"(SELECT DISTINCT path, kind FROM {D.nodes(f'SELECT * FROM ({sql_of('C2')}) x WHERE {HALVES[k]}')} n)"
 
 
 @query("paths_union", f"SELECT * FROM {_half(0)} a UNION SELECT * FROM {_half(1)} b")
@@ -377,47 +379,105 @@ def _(s, d):
 
 @query("stream_incremental", f"SELECT path, kind, occurrences, optional FROM {D.schema('C2')} s")
 def _(s, d):
-    import uuid
-
     from shapefuse.maintain.store import SchemaStore
-    from shapefuse.ship import shared_folder
+    from shapefuse.ship import scratch
 
-    home = f"{shared_folder(s)}/store-{uuid.uuid4().hex}"
+    home = scratch(s, "store")
     store = SchemaStore(s, f"{home}/counts")
     S.maintain(S.feed_stream(s, d), store, f"{home}/offsets")
     return store.schema().select("path", "kind", "occurrences", F.coalesce("optional", F.lit(False)).alias("optional"))
 
 
-@query("stream_drift", f"SELECT DISTINCT path, kind FROM {D.of('C2')} n WHERE path NOT LIKE '$.user%'")
+@query("stream_drift", f"""WITH s AS {D.schema('C1')}, n AS {D.of('C2')}, r AS (SELECT DISTINCT doc_id FROM n WHERE path = '$' AND kind = 'Rec'),
+  must AS (SELECT DISTINCT path FROM s WHERE is_field AND NOT optional AND parent IN ('$', '$.user')),
+  recs AS (SELECT DISTINCT doc_id, path FROM n WHERE kind = 'Rec' AND path IN ('$', '$.user'))
+  SELECT DISTINCT n.path, n.kind, 'new' AS finding FROM n WHERE NOT EXISTS (SELECT 1 FROM s WHERE s.path = n.path AND s.kind = n.kind)
+  UNION ALL SELECT DISTINCT must.path, '' AS kind, 'lost' FROM must JOIN recs ON must.path = recs.path || regexp_extract(must.path, '\\.[a-z_]+$') WHERE NOT EXISTS (SELECT 1 FROM n WHERE n.doc_id = recs.doc_id AND n.path = must.path)""")
 def _(s, d):
-    known = {(r["path"], r["kind"]) for r in schema_of(s, d, "C2").where("path LIKE '$.user%'").select("path", "kind").collect()}
-    return S.collect_stream(S.drift(S.feed_stream(s, d), known), "append").select("path", "kind")
+    """Where the feed departs from the schema of another collection: new paths and kinds, and mandatory fields that it lacks."""
+    return S.collect_stream(S.drift(S.feed_stream(s, d), schema_of(s, d, "C1")), "append").select("path", "kind", "finding")
 
 
 @query("scan_json_lines", f"SELECT path, kind, occurrences, optional FROM {D.schema('C2')} s")
 def _(s, d):
-    import uuid
-
-    from shapefuse.ship import shared_folder
+    from shapefuse.ship import scratch
     from shapefuse.sources import read_json_lines
 
-    path = f"{shared_folder(s)}/lines-{uuid.uuid4().hex}"
+    path = scratch(s, "lines")
     collection(s, d, "C2").select("json").write.option("compression", "bzip2").text(path)
     return infer_schema(read_json_lines(s, path)).table.select("path", "kind", "occurrences", F.coalesce("optional", F.lit(False)).alias("optional"))
 
 
-@query("stream_late", "SELECT 'running' AS form, CAST(3 AS BIGINT) AS n UNION ALL SELECT 'windowed', CAST(2 AS BIGINT)")
-def _(s, d):
-    """Three values in three micro-batches; the last comes ten days late, behind the watermark: windows drop it, the
-    running census takes it, since merging knows no order."""
-    import uuid
+_MIDDLE = "(SELECT CAST(min(ts) AS DATE) + CAST(date_diff('day', CAST(min(ts) AS DATE), CAST(max(ts) AS DATE)) // 2 AS INT) FROM events)"
 
-    from shapefuse.ship import shared_folder
 
-    path = f"{shared_folder(s)}/late-{uuid.uuid4().hex}"
-    for k, day in enumerate(("2024-01-20", "2024-01-21", "2024-01-10")):
-        s.sql(f"SELECT CAST({k} AS BIGINT) AS doc_id, TIMESTAMP'{day} 12:00:00' AS ts, '1' AS json").coalesce(1).write.mode("append").parquet(f"{path}/k={k}")
+@query("stream_late", f"""WITH n AS {D.nodes(f"SELECT c.doc_id, c.json, e.ts, CASE WHEN CAST(e.ts AS DATE) < {_MIDDLE} THEN 2 ELSE c.doc_id % 2 END AS k FROM ({sql_of('C2')}) c JOIN events e ON e.event_id = c.doc_id", 'c.doc_id, c.ts, c.k')},
+  mark AS (SELECT max(ts) - INTERVAL 1 HOUR AS m FROM n WHERE k = 0)
+  SELECT 'running' AS form, count(*) AS n FROM n UNION ALL SELECT 'windowed', count(*) FROM n, mark WHERE k < 2 OR CAST(CAST(ts AS DATE) + INTERVAL 1 DAY AS TIMESTAMP) > m""")
+def _(s, d):
+    """The feed in three micro-batches, its later half first: windows drop what comes behind the watermark, which counts
+    from the batch after the next, and the running census takes all, since merging knows no order."""
+    from shapefuse.ship import scratch
+
+    path = scratch(s, "late")
+    at = F.expr("timestamp_micros(timestampdiff(MICROSECOND, TIMESTAMP_NTZ'1970-01-01 00:00:00', ts))")
+    events = read_table(s, d, "events").select(F.col("event_id").alias("doc_id"), "ts")
+    rows = collection(s, d, "C2").join(events, "doc_id")
+    low, high = events.agg(F.min(F.to_date("ts")), F.max(F.to_date("ts"))).first()
+    early = F.to_date("ts") < F.lit(low + (high - low) // 2)
+    for k, part in enumerate((rows.where(~early & (F.col("doc_id") % 2 == 0)), rows.where(~early & (F.col("doc_id") % 2 != 0)), rows.where(early))):
+        part.select("doc_id", at.alias("ts"), "json").coalesce(1).write.parquet(f"{path}/k={k}")
     stream = s.readStream.schema("doc_id long, ts timestamp, json string").option("maxFilesPerTrigger", 1).option("latestFirst", "false").parquet(f"{path}/k=*")
-    windowed = S.collect_stream(S.windowed_census(stream, "1 day"), "update").agg(F.count(F.lit(1)).alias("n"))
+    windowed = S.collect_stream(S.windowed_census(stream, "1 day"), "update").groupBy("w", "path", "kind").agg(F.max("n").alias("n")).agg(F.sum("n").alias("n"))
     running = S.collect_stream(S.stream_census(stream), "complete").agg(F.sum("n").alias("n"))
     return running.select(F.lit("running").alias("form"), "n").unionByName(windowed.select(F.lit("windowed").alias("form"), "n"))
+
+
+@query("paths_common_all", f"WITH a AS (SELECT path, kind, count(*) AS n FROM {D.of('C6')} x GROUP BY ALL), b AS (SELECT path, kind, count(*) AS n FROM {D.of('C2')} y GROUP BY ALL) SELECT a.path, a.kind, least(a.n, b.n) AS n FROM a JOIN b ON a.path = b.path AND a.kind = b.kind")
+def _(s, d):
+    """INTERSECT ALL of two node tables, counted: how many nodes they share at each path and kind."""
+    side = lambda c: explode_paths(collection(s, d, c)).select("path", "kind")
+    return side("C6").intersectAll(side("C2")).groupBy("path", "kind").agg(F.count(F.lit(1)).alias("n"))
+
+
+@query("second_path", f"SELECT kind, nth_value(path, 2) OVER (PARTITION BY kind ORDER BY n DESC, path ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS second, path FROM (SELECT path, kind, count(*) AS n FROM {D.of('C4')} x GROUP BY path, kind) y")
+def _(s, d):
+    by = Window.partitionBy("kind").orderBy(F.desc("n"), "path").rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
+    return census(collection(s, d, "C4")).select("kind", F.nth_value("path", 2).over(by).alias("second"), "path")
+
+
+@query("fn_url", "SELECT page_id, regexp_extract(url, '^[a-z]+://([^/?#:]+)', 1) AS host, regexp_extract(url, '^([a-z]+):', 1) AS scheme, url_decode(url) AS plain, url_decode(url_encode(url)) = url AS same FROM pages")
+def _(s, d):
+    u = F.col("url")
+    return read_table(s, d, "pages").select("page_id", F.parse_url(u, F.lit("HOST")).alias("host"), F.parse_url(u, F.lit("PROTOCOL")).alias("scheme"), F.url_decode(u).alias("plain"), (F.url_decode(F.url_encode(u)) == u).alias("same"))
+
+
+@query("fn_json_tuple", f"SELECT doc_id, json_extract_string(json, '$.state') AS state, json_extract_string(json, '$.created') AS created FROM ({sql_of('C1')}) c")
+def _(s, d):
+    return collection(s, d, "C1").select("doc_id", F.json_tuple("json", "state", "created").alias("state", "created"))
+
+
+@query("sampled_rows", "SELECT 'bernoulli' AS form, true AS near UNION ALL SELECT 'strata', true UNION ALL SELECT 'tablesample', true")
+def _(s, d):
+    """Spark's samplers on the feed: each gives about the share it is asked for."""
+    from shapefuse.workloads.samplers import strata
+
+    df = read_table(s, d, "events")
+    n = df.count()
+    kinds = [r[0] for r in df.select("event_type").distinct().collect()]
+    some = {"bernoulli": df.sample(0.5, 7), "strata": strata(df, "event_type", dict.fromkeys(kinds, 0.5)), "tablesample": s.sql("SELECT * FROM {df} TABLESAMPLE (50 PERCENT) REPEATABLE (7)", df=df)}
+    return reduce(DataFrame.unionByName, [x.agg(F.lit(k).alias("form"), F.abs(F.count(F.lit(1)) / n - 0.5).alias("off")).select("form", (F.col("off") < 0.1).alias("near")) for k, x in some.items()])
+
+
+@query("sql_pipe", f"SELECT kind, count(*) AS n FROM {D.of('C6')} n WHERE path <> '$' GROUP BY kind")
+def _(s, d):
+    nodes = explode_paths(collection(s, d, "C6"))
+    return nodes.sparkSession.sql("FROM {nodes} |> WHERE path <> '$' |> AGGREGATE count(*) AS n GROUP BY kind", nodes=nodes)
+
+
+@query("schema_of_table", f"SELECT path, kind, occurrences, optional FROM {D.schema('C6')} s")
+def _(s, d):
+    rows = collection(s, d, "C6")
+    register(rows.sparkSession)
+    partial = rows.sparkSession.sql("SELECT t.* FROM schema_of(TABLE({c})) t", c=rows.select("doc_id", "json"))
+    return finish_schema(partial)

@@ -17,16 +17,18 @@ def read_table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def _numbered(df: DataFrame, json: str) -> DataFrame:
-    return df.select(F.xxhash64(F.col("_metadata.file_path"), F.col("_metadata.file_block_start"), F.monotonically_increasing_id()).alias("doc_id"), F.col(json).alias("json"))
+    return df.select(F.xxhash64(F.col("_metadata.file_path"), F.col("_metadata.file_block_start"), F.monotonically_increasing_id()).alias("doc_id"), F.col(json).alias("json"), F.col("_metadata.file_path").alias("source"))
 
 
 def read_json_lines(spark: SparkSession, path: str) -> DataFrame:
-    """(doc_id, json), one line a value. Lines of one file are spread over splits; ids are unique, not stable."""
+    """(doc_id, json, source), one line a value; source is its file. Lines of one file are spread over splits. Ids are 64-bit
+    hashes of file, split and row: two of ten billion rows share one with odds of about one in three, which no method
+    here minds, since ids only name examples; they aren't stable from run to run."""
     return _numbered(spark.read.text(path), "value")
 
 
 def read_json_files(spark: SparkSession, path: str) -> DataFrame:
-    """(doc_id, json), one file a value. A file isn't split, so its size bounds a task."""
+    """(doc_id, json, source), one file a value. A file isn't split, so its size bounds a task."""
     return _numbered(spark.read.text(path, wholetext=True), "value")
 
 

@@ -2,18 +2,19 @@
 
 from __future__ import annotations
 
-import uuid
 from collections.abc import Iterator
 
 import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.streaming import StatefulProcessor
 
-from shapefuse.census.explode import _explode, nodes_of
+from shapefuse.census.explode import _explode, nodes_of, step
 from shapefuse.infer.value import BadValue, load_json
 from shapefuse.maintain.store import SchemaStore
-from shapefuse.ship import mapped
+from shapefuse.ship import mapped, scratch
+from shapefuse.types.semantics import kind_of
 from shapefuse.workloads.collections import SPARK, feed
 
 
@@ -63,10 +64,22 @@ def windowed_census(sdf: DataFrame, width: str, slide: str | None = None, late:
 
 
 def collect_stream(sdf: DataFrame, mode: str) -> DataFrame:
-    """Runs a stream over what is there now and gives its result as a table."""
-    name = f"stream_{uuid.uuid4().hex}"
-    sdf.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True).start().awaitTermination()
-    return sdf.sparkSession.table(name)
+    """Runs a stream over what is there now and gives its result as a table, by way of files in the shared folder.
+
+    Each micro-batch replaces the files of its own number, so one that runs again counts once. In complete mode the
+    last batch holds the result, in the others all of them do.
+    """
+    spark, path = sdf.sparkSession, scratch(sdf.sparkSession, "stream")
+    done: list[int] = []
+
+    def put(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{path}/batch={number}")
+        done.append(number)
+
+    sdf.writeStream.foreachBatch(put).outputMode(mode).option("checkpointLocation", f"{path}-offsets").trigger(availableNow=True).start().awaitTermination()
+    if not done:
+        return spark.createDataFrame([], sdf.schema)
+    return spark.read.schema(sdf.schema).parquet(*[f"{path}/batch={k}" for k in (done[-1:] if mode == "complete" else sorted(set(done)))])
 
 
 def maintain(sdf: DataFrame, store: SchemaStore, checkpoint: str) -> None:
@@ -90,14 +103,65 @@ def with_deletions(sdf: DataFrame, deletions: DataFrame, late: str = "1 hour") -
     return left.join(right, F.expr("doc_id = deleted_id AND deleted_at >= ts AND deleted_at <= ts + INTERVAL 1 DAY"))
 
 
-def drift(sdf: DataFrame, known: set[tuple[str, str]]) -> DataFrame:
-    """(path, kind, doc_id) once for every path and kind that is not known yet."""
-    fresh = stream_nodes(sdf).where(~F.concat_ws("\u0001", "path", "kind").isin([f"{p}\u0001{k}" for p, k in known])) if known else stream_nodes(sdf)
+def _values_fields(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(doc_id, json) to (doc_id, path, kind) of all nodes, and (doc_id, parent, has): the keys of each record."""
+    for batch in batches:
+        rows = []
+        for doc, text in zip(*(c.to_pylist() for c in batch.columns)):
+            try:
+                stack = [("$", load_json(text))]
+            except BadValue:
+                continue
+            while stack:
+                path, v = stack.pop()
+                rows.append((doc, path, kind_of(v), [path + step(k) for k in v] if isinstance(v, dict) else None))
+                stack += [(path + step(k), x) for k, x in v.items()] if isinstance(v, dict) else [(path + "[*]", x) for x in v] if isinstance(v, list) else []
+        if rows:
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows), (pa.int64(), pa.string(), pa.string(), pa.list_(pa.string())))], names=["doc_id", "path", "kind", "has"])
+
+
+def findings(sdf: DataFrame, schema: DataFrame) -> DataFrame:
+    """(path, kind, finding, doc_id), one for each thing in which a value departs from a schema table: a path or kind that is
+    new (``new``), and a mandatory field that a record lacks (``lost``). Works on batches and streams alike, without state;
+    the schema is a static side of joins, whatever its size."""
+    nodes = mapped(sdf.select("doc_id", "json"), _values_fields, "doc_id long, path string, kind string, has array<string>")
+    known = schema.select("path", "kind", F.lit(True).alias("known")).distinct()
+    new = nodes.join(known, ["path", "kind"], "left").where("known IS NULL").select("path", "kind", F.lit("new").alias("finding"), "doc_id")
+    must = schema.where("is_field AND NOT optional").groupBy(F.col("parent").alias("path")).agg(F.collect_set("path").alias("must"))
+    lost = nodes.where("has IS NOT NULL").join(must, "path").select(F.explode(F.array_except("must", "has")).alias("path"), F.lit(None).cast("string").alias("kind"), F.lit("lost").alias("finding"), "doc_id")
+    return new.unionByName(lost)
+
+
+class _First(StatefulProcessor):
+    """Hands out the first row of a key and remembers that it did."""
+
+    def init(self, handle) -> None:
+        self.seen = handle.getValueState("seen", "seen boolean")
+
+    def handleInputRows(self, key, rows, timerValues) -> Iterator[pd.DataFrame]:
+        docs = [int(f["doc_id"].min()) for f in rows]
+        if not self.seen.exists():
+            self.seen.update((True,))
+            yield pd.DataFrame({"path": [key[0]], "kind": [key[1]], "finding": [key[2]], "doc_id": [min(docs)]})
+
+    def close(self) -> None:
+        pass
+
+
+def drift(sdf: DataFrame, schema: DataFrame) -> DataFrame:
+    """(path, kind, finding, doc_id) once for every new path and kind, and for every field that was mandatory in the schema
+    and that some record lacks. The state is a mark for each finding; on a stream it needs the RocksDB state store, and
+    where the session has none set, the older form of the same operator is used."""
+    found = findings(sdf, schema).withColumn("kind", F.coalesce("kind", F.lit("")))
+    groups = found.groupBy("path", "kind", "finding")
+    shape = "path string, kind string, finding string, doc_id long"
+    if "RocksDB" in sdf.sparkSession.conf.get("spark.sql.streaming.stateStore.providerClass", ""):
+        return groups.transformWithStateInPandas(_First(), shape, "append", "none")
 
     def first(key: tuple, frames: Iterator[pd.DataFrame], state) -> Iterator[pd.DataFrame]:
         docs = [int(f["doc_id"].min()) for f in frames]
         if not state.exists:
             state.update((True,))
-            yield pd.DataFrame({"path": [key[0]], "kind": [key[1]], "doc_id": [min(docs)]})
+            yield pd.DataFrame({"path": [key[0]], "kind": [key[1]], "finding": [key[2]], "doc_id": [min(docs)]})
 
-    return fresh.groupBy("path", "kind").applyInPandasWithState(first, "path string, kind string, doc_id long", "seen boolean", "append", "NoTimeout")
+    return groups.applyInPandasWithState(first, shape, "seen boolean", "append", "NoTimeout")

@@ -2,10 +2,16 @@
 
 from __future__ import annotations
 
+import sys
 from collections.abc import Mapping
 from dataclasses import dataclass
 from typing import Union
 
+#: Levels that values and types may nest. Spark's JSON parser stops at a thousand; one goes to the wrapping of a value.
+MAX_DEPTH = 999
+# functions over types recurse a few frames a level
+sys.setrecursionlimit(max(sys.getrecursionlimit(), 20 * MAX_DEPTH))
+
 #: Kinds in their fixed order.
 KINDS = ("Null", "Bool", "Num", "Str", "Rec", "Arr")
 NULL, BOOL, NUM, STR, REC, ARR = KINDS

@@ -5,12 +5,14 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import pandas as pd
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, Row, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.functions import pandas_udf, udtf
 
 from shapefuse.census.explode import nodes_of
+from shapefuse.fusion.census import aggregate, with_optional
+from shapefuse.fusion.trie import CountingTrie
 from shapefuse.infer.value import BadValue, infer_value, load_json
 from shapefuse.ship import ship
 from shapefuse.types.algebra import fuse, fuse_all
@@ -80,9 +82,37 @@ class JsonPaths:
             return
 
 
+@udtf(returnType="path string, parent string, is_field boolean, depth int, kind string, n long, first_doc long")
+class SchemaOf:
+    """schema_of(TABLE(t)) over a table of (doc_id, json): partial counts, as the scan gives them; finish_schema adds them up.
+
+    Spark runs a function over a table without PARTITION BY in one task, so large tables should be partitioned there
+    (TABLE(t) PARTITION BY ...) or go through infer_schema.
+    """
+
+    def __init__(self) -> None:
+        self.trie = CountingTrie()
+
+    def eval(self, row: Row) -> None:
+        try:
+            self.trie.add(load_json(row["json"]), row["doc_id"])
+        except BadValue:
+            return
+
+    def terminate(self) -> Iterator[tuple]:
+        yield from self.trie.rows()
+
+
+def finish_schema(partial: DataFrame) -> DataFrame:
+    """(path, kind, occurrences, optional) from partial counts."""
+    table = with_optional(aggregate(partial))
+    return table.select("path", "kind", "occurrences", F.coalesce("optional", F.lit(False)).alias("optional"))
+
+
 def register(spark: SparkSession) -> None:
-    """type_of, type_size, fuse_text, accepts_text, fuse_agg and the table function json_paths in SQL."""
+    """type_of, type_size, fuse_text, accepts_text, fuse_agg and the table functions json_paths and schema_of in SQL."""
     ship(spark)
     for name, f in (("type_of", type_of), ("type_size", type_size), ("fuse_text", fuse_text), ("accepts_text", accepts_text), ("fuse_agg", fuse_agg)):
         spark.udf.register(name, f)
     spark.udtf.register("json_paths", JsonPaths)
+    spark.udtf.register("schema_of", SchemaOf)

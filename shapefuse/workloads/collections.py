@@ -128,9 +128,12 @@ def urls(d: Dialect) -> str:
 
 def dirty(d: Dialect) -> str:
     return f"""SELECT doc_id, CASE WHEN doc_id % 101 = 0 THEN substring(json, 1, CAST(length(json) - 1 AS INT)) WHEN doc_id % 103 = 0 THEN concat('{{"id":1,"id":2,', substring(json, 2))
-      WHEN doc_id % 107 = 0 THEN '' WHEN doc_id % 109 = 0 THEN CASE doc_id % 4 WHEN 0 THEN 'null' WHEN 1 THEN 'true' WHEN 2 THEN '5' ELSE '"s"' END ELSE json END AS json FROM ({feed(d)}) c"""
+      WHEN doc_id % 107 = 0 THEN '' WHEN doc_id % 113 = 0 THEN concat(json, ' x') WHEN doc_id % 127 = 0 THEN concat('{{"', chr(92), 'ud800":1}}') WHEN doc_id % 109 = 0 THEN CASE doc_id % 4 WHEN 0 THEN 'null' WHEN 1 THEN 'true' WHEN 2 THEN '5' ELSE '"s"' END ELSE json END AS json FROM ({feed(d)}) c"""
 
 
+#: Why rows of C11 are ill-formed, in SQL over doc_id; null for the rest.
+DIRTY_REASON = "CASE WHEN doc_id % 101 = 0 THEN 'malformed' WHEN doc_id % 103 = 0 THEN 'duplicate_key' WHEN doc_id % 107 = 0 THEN 'empty' WHEN doc_id % 113 = 0 OR doc_id % 127 = 0 THEN 'malformed' END"
+
 COLLECTIONS = {"C1": regular, "C2": feed, "C3": keyed_claims, "C4": articles, "C5": mixed, "C6": props, "C7": chats, "C8": vectors, "C9": table_rows, "C10": urls, "C11": dirty}
 
 

@@ -160,3 +160,147 @@ def test_result_renders(spark):
         infer_schema(values(spark, ["1"]), "nothing")
     with pytest.raises(ValueError):
         infer_schema(values(spark, ["1"]), form="nothing")
+
+
+DIRTY = ['{"a": 1}', '{"a": 1} x', '{"a": 1}] [2', '1} {', '1] [2', '{"\\ud800": 1}', '{"\\ud83d\\ude00": 1}', '"\\udc00"', "", None, " ", "NaN", '{"a": 1, "a": 2}', "[1,]", '[{"b": null}] ', "01", "'x'", '{"a": "\\\\ud800"}']
+KEPT = [0, 6, 14, 17]
+
+
+@pytest.mark.parametrize("strategy", STRATEGIES)
+def test_strategies_agree_on_dirty_rows_and_on_null_and_repeated_ids(spark, strategy):
+    want = starred(folded([DIRTY[i] for i in KEPT]))
+    for ids in ([None if i % 2 else i for i in range(len(DIRTY))], [0] * len(DIRTY), [None] * len(DIRTY)):
+        df = spark.createDataFrame(list(zip(ids, DIRTY)), "doc_id long, json string").repartition(3)
+        assert infer_schema(df, strategy).tree == want
+
+
+@pytest.mark.parametrize("depth", [300, 600, 999])
+def test_deep_values(spark, depth):
+    deep = ["[" * depth + "1" + "]" * depth, '{"a":' * depth + "true" + "}" * depth, "[" * 1000 + "]" * 1000, "[" * 5000 + "]" * 5000]
+    df = values(spark, [*deep, "5"])
+    want = starred(folded([*deep[:2], "5"]))
+    for strategy in ("census_scan", "fold_tree", "distinct_fold", "persisted_two_step"):
+        assert infer_schema(df, strategy).tree == want
+    bad = [r.reason for r in parse_checked(df).orderBy("doc_id").collect()]
+    assert bad == [None, None, "malformed", "malformed", None]
+    assert checks.validate(df, want).where("accepted").count() == 3
+
+
+def test_faithful_form_on_repeated_ids(spark):
+    for texts in (['{"a": [1]}', '{"b": 1}'], ['{"a": [1, "x", []]}', '{"a": 5, "b": [[2], [3]]}'], ['{"a": [1]}', '{"a": [2]}'], ["[[1e999]]"]):
+        for ids in ([0] * len(texts), [None] * len(texts), list(range(len(texts)))):
+            df = spark.createDataFrame(list(zip(ids, texts)), "doc_id long, json string")
+            assert infer_schema(df, form="faithful").tree == folded(texts) == infer_schema(df, tuples="sole").tree
+            assert infer_schema(df, tuples="never").tree == starred(folded(texts))
+    with pytest.raises(ValueError):
+        infer_schema(df, tuples="other")
+
+
+def test_parts_on_repeated_ids(spark):
+    df = spark.createDataFrame([(0, '{"a":1}', "x"), (0, '{"b":1}', "x"), (0, '{"a":1}', "y"), (None, "[]", "y")], "doc_id long, json string, p string")
+    assert {tuple(r) for r in parts.partition_report(df, "p").collect()} == {("x", 2, 2, 3), ("y", 2, 2, 4)}
+    assert {tuple(r) for r in parts.path_sources(df, "p").collect()} == {("$", "x+y", 2), ("$.a", "x+y", 2), ("$.b", "x", 1)}
+
+
+def test_folds_refuse_terms_beyond_the_bound(spark, monkeypatch):
+    from shapefuse.fusion import strategies
+
+    monkeypatch.setattr(strategies, "MAX_DRIVER_ROWS", 3)
+    for strategy in ("fold_tree", "distinct_fold"):
+        with pytest.raises(SchemaTooLarge):
+            infer_schema(values(spark, ODD), strategy)
+
+
+def test_small_tries_give_the_same_counts(spark, sf):
+    from shapefuse.fusion.census import aggregate
+
+    df = collection(spark, sf, "C4")
+    pairs = lambda x: {tuple(r) for r in aggregate(x).collect()}
+    assert pairs(explode.scan(df, trie_nodes=5)) == pairs(explode.scan(df))
+
+
+def test_profile_counts_types_as_signatures_do(spark, sf):
+    from shapefuse.measures import distinct_types, sizes_of
+
+    for name in ("C2", "C4", "C9"):
+        df = collection(spark, sf, name)
+        a, b = sizes_of(explode.profile(df)).first(), distinct_types(df).agg({"n": "sum", "*": "count", "n_nodes": "sum"}).first()
+        assert (a.n_values, a.n_types, a.sum_sizes) == (b["sum(n)"], b["count(1)"], b["sum(n_nodes)"])
+    assert explode.shape_of({"b": 1, "a": [True]})[0] == explode.shape_of({"a": [False], "b": 2.5})[0] != explode.shape_of({"a": [1], "b": 1})[0]
+
+
+def test_spark_extraction_baseline(spark):
+    from shapefuse.baselines.other import spark_json_rows, variant_schema
+
+    df = values(spark, ['{"a": 1, "b": [1, "x"]}', '{"a": 2.5,\n "c": {"d": null, "e": true}}'])
+    got = {(r.path, r.kind) for r in spark_json_rows(df).collect()}
+    assert {("$", "Rec"), ("$.a", "Num"), ("$.b", "Arr"), ("$.b[*]", "Str"), ("$.c.e", "Bool")} <= got  # the number in b is lost
+    assert ("$.b[*]", "Num") not in got
+    text = spark_json_rows(df, primitivesAsString=True)
+    assert ("$.a", "Str") in {(r.path, r.kind) for r in text.collect()}
+    assert variant_schema(values(spark, ['{"a": 1}', '{"a": "x", "b": [true]}'])).first().ddl == "OBJECT<a: VARIANT, b: ARRAY<BOOLEAN>>"
+
+
+def test_sql_functions_against_plain_python(spark, sf):
+    from shapefuse.queries import all_queries
+
+    texts = {r.doc_id: r.json for r in collection(spark, sf, "C7").collect()}
+    got = {r.doc_id: r.type_text for r in all_queries()["udf_type_of"](spark, sf).collect()}
+    assert got == {k: render(infer_value(json.loads(t))) for k, t in texts.items()}
+    merged = {r.g: r.type_text for r in all_queries()["udaf_fuse"](spark, sf).collect()}
+    from functools import reduce
+
+    for g, text in merged.items():
+        types = [infer_value(json.loads(t)) for k, t in texts.items() if k % 3 == g]
+        assert starred(parse_type(text)) == starred(reduce(fuse, types))
+
+
+def test_sketches_are_close(spark, sf):
+    from shapefuse.measures import distinct_types
+    from shapefuse.queries import all_queries
+
+    exact = distinct_types(collection(spark, sf, "C4")).count()
+    row = all_queries()["approx_types"](spark, sf).first()
+    assert abs(row.n_types - exact) <= 0.15 * exact + 1 and abs(row.n_types_hll - exact) <= 0.05 * exact + 1
+    parts_ = {r.part: r.n_types for r in all_queries()["hll_per_part"](spark, sf).collect()}
+    exact = distinct_types(collection(spark, sf, "C2")).count()
+    assert abs(parts_["all"] - exact) <= 0.05 * exact + 1 and max(parts_.values()) == parts_["all"] and len(parts_) == 5
+
+
+def test_sizes_grow_with_the_subset(spark, sf):
+    from shapefuse.queries import all_queries
+
+    table = all_queries()["size_table"](spark, sf).collect()
+    order = ["1K", "10K", "100K", "all"]
+    for c in ("C1", "C2", "C3", "C4"):
+        own = sorted((r for r in table if r.collection == c), key=lambda r: order.index(r.subset))
+        assert [r.subset for r in own] == order
+        for a, b in zip(own, own[1:]):
+            assert a.n_types <= b.n_types and a.fused_size <= b.fused_size and a.n_values <= b.n_values
+        assert all(r.fused_size < r.sum_sizes for r in own)
+        if c in ("C1", "C2"):
+            assert all(r.ratio <= {"C1": 1.4, "C2": 4}[c] for r in own)
+
+
+def test_lost_marks_and_new_paths(spark):
+    from shapefuse.streaming.operators import findings
+
+    schema = infer_schema(values(spark, ['{"a": 1, "l": [{"k": 1}]}', '{"a": 2, "l": [], "o": null}'])).table
+    got = {tuple(r)[:3] for r in findings(values(spark, ['{"l": [{"k": 1}, {}], "n": "x"}', '{"a": "s", "l": []}']), schema).collect()}
+    assert got == {("$.a", None, "lost"), ("$.l[*].k", None, "lost"), ("$.n", "Str", "new"), ("$.a", "Str", "new")}
+
+
+def test_no_machine_local_folder_on_a_cluster(spark):
+    from shapefuse import ship
+
+    class Context:
+        master = "spark://host:7077"
+
+    class Session:
+        sparkContext = Context()
+
+        class conf:
+            get = staticmethod(lambda *a: None)
+
+    with pytest.raises(RuntimeError, match="checkpoint"):
+        ship.shared_folder(Session())
