@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
+from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
@@ -19,8 +21,10 @@ from shapefuse.ship import mapped
 MAX_POSITIVE, MAX_UNLABELLED = 4_000, 12_000
 #: Positives that have to share a feature.
 SUPPORT = 3
-#: A feature counts if at least this share of the unlabelled rows that have it is toxic, by the class prior.
-LEAST_SHARE = 0.4
+#: Decay of the weights, which keeps features that mark nothing small; stronger with fewer positives than FEW.
+DECAY, FEW = 1e-3, 30
+#: How far from the prior the share of unlabelled rows that reach TOXIC may be, as a part of it.
+SLACK = 0.1
 #: Word beginnings, in bytes, that count as features beside whole words.
 STEMS = (3, 4, 5, 6, 7)
 #: A document is called toxic from this score on.
@@ -49,22 +53,40 @@ def presence(row: np.ndarray, feature: np.ndarray) -> tuple[np.ndarray, np.ndarr
     return r[new], f[new]
 
 
-def logit(p: float, most: float) -> float:
-    p = min(max(p, 1e-4), most, 0.9)
-    return float(np.log(p / (1 - p)))
+def lean(positives: int) -> float:
+    """Standard errors by which a feature has to be more frequent among positives than in all texts to be weighed: about
+    one where there are few positives, three and more where there are thousands and chance has as many features to try."""
+    return max(1.0, 1.2 * math.log10(max(1, positives)) - 0.9)
+
+
+@dataclass
+class Presence:
+    """Which features rows hold, as pairs of row and feature numbers in the order of rows."""
+
+    row: np.ndarray
+    feature: np.ndarray
+    rows: int
+    features: int
+
+    def scores(self, weight: np.ndarray) -> np.ndarray:
+        return np.bincount(self.row, weights=weight[self.feature], minlength=self.rows)
+
+    def slopes(self, by_row: np.ndarray) -> np.ndarray:
+        return np.bincount(self.feature, weights=by_row[self.row], minlength=self.features)
 
 
 class PositiveUnlabelled:
-    """A logistic classifier over features that mark toxic text.
+    """A logistic classifier over the presence of words and word beginnings.
 
     The risk of calling clean text toxic is estimated as that of all unlabelled text less the prior's share of that of
-    the positives. The estimate is held at zero or more: where it falls below, a step goes up that part alone.
+    the positives. The estimate is held at zero or more: where it falls below, a step goes up that part alone. All
+    weights are decayed. Last, the bias is set so that about the prior's share of the unlabelled rows reaches TOXIC.
     """
 
     def __init__(self, chosen: np.ndarray, prior: float) -> None:
         self.chosen, self.prior = np.sort(chosen.astype(np.uint64)), min(max(prior, 1e-4), 0.9)
         self.weight = np.zeros(len(chosen))
-        self.bias = self.base = logit(self.prior, 1)
+        self.bias = min(math.log(self.prior / (1 - self.prior)), math.log(TOXIC / (1 - TOXIC)) - 1e-6)
 
     def members(self, feature: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         if not len(self.chosen) or not len(feature):
@@ -80,48 +102,45 @@ class PositiveUnlabelled:
     def __getstate__(self) -> dict:
         return {k: v for k, v in self.__dict__.items() if k != "_bits"}
 
-    def fit(self, rows: list[np.ndarray], positive: np.ndarray, unlabelled: np.ndarray, steps: int = 1500, rate: float = 0.05, decay: float = 2e-5) -> "PositiveUnlabelled":
-        """rows: the chosen features of each row, by number; a row may be positive, unlabelled or both."""
-        at = np.concatenate(rows) if rows else np.zeros(0, np.int64)
-        of = np.repeat(np.arange(len(rows)), [len(r) for r in rows])
-        p, u = positive / max(1, positive.sum()), unlabelled / max(1, unlabelled.sum())
+    def risk(self, f: np.ndarray, positive: np.ndarray, unlabelled: np.ndarray) -> tuple[float, float]:
+        """The two parts of the risk under scores f: of positives called clean, and of clean text called toxic (estimated)."""
+        p, u = positive / positive.sum(), unlabelled / unlabelled.sum()
+        as_negative = np.logaddexp(0, f)
+        return self.prior * float(p @ np.logaddexp(0, -f)), float(u @ as_negative) - self.prior * float(p @ as_negative)
+
+    def fit(self, x: Presence, positive: np.ndarray, unlabelled: np.ndarray, steps: int = 200, rate: float = 0.05) -> "PositiveUnlabelled":
+        """x: what the rows hold; a row may be positive, unlabelled or both."""
         if not positive.any() or not unlabelled.any():
             return self
-        theta = np.append(self.weight, self.bias)
+        decay = DECAY * max(1.0, FEW / positive.sum()) ** 2
+        p, u = positive / positive.sum(), unlabelled / unlabelled.sum()
+        theta = np.append(self.weight, math.log(self.prior / (1 - self.prior)))
         m = v = np.zeros(len(theta))
         for t in range(1, steps + 1):
-            f = theta[-1] + np.bincount(of, weights=theta[at], minlength=len(rows))
+            f = theta[-1] + x.scores(theta[:-1])
             q = 1 / (1 + np.exp(-np.clip(f, -30, 30)))
-            as_negative = np.logaddexp(0, f)
-            clean_risk = u @ as_negative - self.prior * (p @ as_negative)
             g_clean = (u - self.prior * p) * q
-            g = -self.prior * p * (1 - q) + g_clean if clean_risk >= 0 else -g_clean
-            slope = np.append(np.bincount(at, weights=g[of], minlength=len(theta) - 1), g.sum())
-            slope[:-1] += decay * theta[:-1]
+            g = -self.prior * p * (1 - q) + g_clean if self.risk(f, positive, unlabelled)[1] >= 0 else -g_clean
+            slope = np.append(x.slopes(g) + decay * theta[:-1], g.sum())
             m, v = 0.9 * m + 0.1 * slope, 0.999 * v + 0.001 * slope**2
             theta = theta - rate * (m / (1 - 0.9**t)) / (np.sqrt(v / (1 - 0.999**t)) + 1e-8)
         self.weight = theta[:-1]
-        # by the prior and the share of positives with a feature: how likely texts without one are toxic, and the bias at
-        # which those with one are toxic as often as they should be
-        own, some = np.bincount(of, weights=self.weight[at], minlength=len(rows)), np.array([len(r) > 0 for r in rows])
-        found, there = float(p[some].sum()), float(u[some].sum())
-        self.base = logit(self.prior * (1 - found) / max(1e-9, 1 - there), self.prior)
-        low, high = -30.0, self.bias + 3
-        for _ in range(60):
-            middle = (low + high) / 2
-            low, high = (middle, high) if u[some] @ (1 / (1 + np.exp(-np.clip(own[some] + middle, -30, 30)))) < self.prior * found else (low, middle)
-        self.bias = low
+        # the widest gap between scores near the one above which the prior's share of the unlabelled rows lies
+        own = np.sort(x.scores(self.weight)[unlabelled > 0])
+        low, high = (min(len(own) - 1, max(0, int(len(own) * (1 - share * self.prior)))) for share in (1 + SLACK, 1 - SLACK))
+        some = own[low : high + 2]
+        k = int(np.argmax(np.diff(some))) if len(some) > 1 else 0
+        self.bias = math.log(TOXIC / (1 - TOXIC)) - max(1e-9, float(some[k] + some[min(k + 1, len(some) - 1)]) / 2)
         return self
 
     def score(self, column: pa.Array) -> np.ndarray:
-        out = np.full(len(column), self.base)
+        out = np.full(len(column), self.bias)
         for first, end, row, feature in occurrences(column):
             at, which = self.members(feature)
             if len(at):
                 pairs = np.unique(row[at] * (len(self.chosen) + 1) + which)
                 r, w = pairs // (len(self.chosen) + 1), pairs % (len(self.chosen) + 1)
-                held = np.bincount(r, minlength=end - first) > 0
-                out[first:end] = np.where(held, self.bias + np.bincount(r, weights=self.weight[w], minlength=end - first), self.base)
+                out[first:end] += np.bincount(r, weights=self.weight[w], minlength=end - first)
         return 1 / (1 + np.exp(-np.clip(out, -40, 40)))
 
 
@@ -155,7 +174,8 @@ def frequencies(texts: DataFrame, features: np.ndarray) -> np.ndarray:
 
 def train(docs: DataFrame, labels: DataFrame, label: str = "toxic", key: str = "doc_id", text: str = "text") -> PositiveUnlabelled:
     """Fits on about MAX_POSITIVE positives and MAX_UNLABELLED other rows outside the held-out fourth. How often the
-    positives' features are in texts at large is counted over all documents outside that fourth.
+    positives' features are in texts at large is counted over all documents outside that fourth. All features that
+    SUPPORT positives share and that lean to them (see ``lean``) get a weight.
 
     Label 0 is used for the class prior alone (its share among labelled rows). Without a positive label every text
     gets the same low score.
@@ -177,25 +197,34 @@ def train(docs: DataFrame, labels: DataFrame, label: str = "toxic", key: str = "
     rate_p, rate_u, pooled = p / P, u / U, (p + u) / (P + U)
     z = (rate_p - rate_u) / np.sqrt(np.maximum(pooled * (1 - pooled), 0) * (1 / P + 1 / U) + 1e-12)
     prior = (n_pos or 0) / max(1, n)
-    toxic_share = prior * rate_p / ((u + 0.5) / U)  # of the texts with a feature, those that are toxic by the prior
-    chosen = chosen[(toxic_share >= LEAST_SHARE) & (z >= 4)]
-    model = PositiveUnlabelled(chosen, prior)
+    model = PositiveUnlabelled(chosen[z >= lean(P)], prior)
 
     def pick(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            out = [[] for _ in range(batch.num_rows)]
+            held, edges = [np.zeros(0, np.int64)], [np.zeros(1, np.int64)]
             for first, end, row, feature in occurrences(batch.column(0)):
                 at, which = model.members(feature)
-                for r, w in sorted(set(zip(row[at].tolist(), which.tolist()))):
-                    out[first + r].append(w)
-            yield pa.RecordBatch.from_arrays([pa.array(out, pa.list_(pa.int32())), batch.column(1), batch.column(2)], names=["x", "p", "u"])
+                pairs = np.unique(row[at] * (len(model.chosen) + 1) + which)
+                held.append(pairs % (len(model.chosen) + 1))
+                edges.append(edges[-1][-1] + np.searchsorted(pairs // (len(model.chosen) + 1), np.arange(1, end - first + 1)))
+            lists = pa.ListArray.from_arrays(pa.array(np.concatenate(edges).astype(np.int32)), pa.array(np.concatenate(held).astype(np.int32)))
+            yield pa.RecordBatch.from_arrays([lists, batch.column(1), batch.column(2)], names=["x", "p", "u"])
 
-    got = sorted((tuple(r["x"]), r["p"], r["u"]) for r in mapped(sample, pick, "x array<int>, p int, u int").collect())
-    return model.fit([np.array(x, np.int64) for x, _, _ in got], np.array([p for _, p, _ in got], float), np.array([u for _, _, u in got], float))
+    got = mapped(sample, pick, "x array<int>, p int, u int").toArrow()
+    lists = [np.asarray(x.values, np.int64) for x in got.column("x")]
+    p, u = (np.asarray(got.column(c), float) for c in ("p", "u"))
+    order = sorted(range(len(lists)), key=lambda i: (lists[i].tobytes(), p[i], u[i]))  # the fit is the same in whatever order rows arrive
+    size = [len(lists[i]) for i in order]
+    x = Presence(np.repeat(np.arange(len(order)), size), np.concatenate([lists[i] for i in order] or [np.zeros(0, np.int64)]), len(order), len(model.chosen))
+    return model.fit(x, p[order], u[order])
 
 
 def score_documents(docs: DataFrame, model: PositiveUnlabelled, text: str = "text", name: str = "score") -> DataFrame:
-    """Columns of docs and the probability that a text is toxic; a column of that name is replaced. Null is empty."""
+    """Columns of docs and the probability that a text is toxic; a column of that name is replaced, any other names are kept.
+
+    Null texts are scored as empty ones, very long texts by all of their words; repeated rows get the same score each,
+    and a score of exactly TOXIC is toxic. An empty table gives an empty result.
+    """
     docs = docs.drop(name) if name in docs.columns else docs
 
     def scored(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

@@ -285,3 +285,130 @@ def test_pipeline_on_odd_tables(spark, sf, tmp_path):
     extra = some.limit(2).withColumn("doc_id", F.lit(None).cast("long")).withColumn("text", F.lit(None).cast("string"))
     out = run(some.unionByName(some.limit(3)).unionByName(extra).withColumn("shard_", F.lit(1)).withColumn("size", F.lit("x")), "odd")
     assert set(out.columns) == {*real.columns, "shard_", "size", "shard", "slot"} and out.count() > 0
+
+
+# Classifiers against plain Python --------------------------------------------------------------------------------------
+
+
+def test_toxicity_equals_brute_force(spark, sf):
+    import math
+    import re
+    import zlib
+
+    from shapefuse.llm.queries import queries
+
+    real, labels = spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/labels.parquet")
+    texts = {r.doc_id: r.text or "" for r in real.collect()}
+    known = {r.doc_id: r.toxic for r in labels.collect()}
+    out = lambda d: zlib.crc32(str(d).encode()) % 4 == 2
+
+    def held(text):
+        found = set()
+        for w in re.findall(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", re.sub("[A-Z]", lambda m: m[0].lower(), text)):
+            raw = w.encode()
+            found |= {("word", raw)} | {("stem", raw[:n]) for n in toxicity.STEMS if len(raw) >= n}
+        return found
+
+    def number(feature):  # the operator's hash of a feature, from a text of that word alone
+        kind, raw = feature
+        column = pa.array([raw], pa.binary())
+        data, at = np.frombuffer(raw, np.uint8), np.array([0, len(raw)])
+        w = textbytes.words(data, at, np.ones(256, bool))
+        assert column[0].as_py() == raw
+        return int(w.hash[0]) if kind == "word" else int(textbytes.mix(w.prefix_hash(len(raw)) ^ np.uint64(0x5851F42D4C957F2D))[0])
+
+    # what is weighed: features of three positives that lean to them
+    seen = [d for d in texts if not out(d)]
+    positive = {texts[d] for d in seen if known.get(d) == 1}
+    p, u = {}, {}
+    for t in positive:
+        for f in held(t):
+            p[f] = p.get(f, 0) + 1
+    for d in seen:
+        for f in held(texts[d]):
+            u[f] = u.get(f, 0) + 1
+    P, U = len(positive), len(seen)
+    z = lambda a, b: (a / P - b / U) / math.sqrt((a + b) / (P + U) * (1 - (a + b) / (P + U)) * (1 / P + 1 / U) + 1e-12)
+    want = {f for f, a in p.items() if a >= toxicity.SUPPORT and z(a, u[f]) >= toxicity.lean(P)}
+    model = toxicity.train(real, labels)
+    assert sorted(map(number, want)) == model.chosen.tolist()
+    train = [known[d] for d in known if not out(d)]
+    assert abs(model.prior - sum(train) / len(train)) < 1e-12
+    # each score is the logistic of the bias and the weights of what a text holds
+    weight = dict(zip(model.chosen.tolist(), model.weight.tolist()))
+    by_feature = {f: weight[number(f)] for f in want}
+    got = {r.doc_id: r for r in queries()["op1_toxicity"](spark, sf).collect()}
+    assert got.keys() == texts.keys()
+    for d, t in texts.items():
+        f = model.bias + sum(by_feature.get(x, 0.0) for x in held(t))
+        assert abs(got[d].score - 1 / (1 + math.exp(-f))) < 1e-9 and got[d].predicted == (got[d].score >= toxicity.TOXIC)
+    assert len({round(r.score, 12) for r in got.values()}) > 0.8 * len(set(texts.values()))
+
+
+def test_risk_is_not_negative_where_it_counts():
+    import math
+
+    rng = np.random.default_rng(1)
+    f, positive, unlabelled = rng.normal(size=50), (rng.random(50) < 0.3).astype(float), (rng.random(50) < 0.8).astype(float)
+    model = toxicity.PositiveUnlabelled(np.zeros(0, np.uint64), 0.3)
+    of = lambda rows, g: sum(g(x) for x, r in zip(f, rows) if r) / sum(rows)
+    soft = lambda x: math.log1p(math.exp(x))
+    missed, alarmed = model.risk(f, positive, unlabelled)
+    assert abs(missed - 0.3 * of(positive, lambda x: soft(-x))) < 1e-12 and abs(alarmed - (of(unlabelled, soft) - 0.3 * of(positive, soft))) < 1e-12
+    # fitted to positives alone the second part would fall without end; the fit holds it near nought
+    x = toxicity.Presence(np.arange(40), np.arange(40), 60, 40)
+    some = np.arange(60)
+    fitted = toxicity.PositiveUnlabelled(np.arange(40, dtype=np.uint64), 0.5).fit(x, (some < 30).astype(float), np.ones(60), steps=2000)
+    scores = x.scores(fitted.weight) + fitted.bias
+    assert np.isfinite(scores).all() and scores[:30].min() > scores[40:].max()
+
+
+def test_quality_equals_plain_python(spark, sf):
+    import math
+    import re
+    from collections import Counter
+
+    from shapefuse.llm.queries import queries
+
+    def numbers(text):
+        raw = (text or "").encode()
+        kinds = Counter(int(quality._category[b]) for b in raw)
+        found = re.findall(rb"[^\x20\x09-\x0D]+", raw)
+        lines = re.findall(rb"[^\n]+", raw)
+        n, some, base = len(found), max(1, len(found)), max(1, len(raw))
+        up = lambda w: sum(65 <= b <= 90 for b in w)
+        ascii_ = lambda w: up(w) + sum(97 <= b <= 122 for b in w)
+        share = lambda hits: sum(hits) / some
+        marks = set(b"!',.:;?-\"")
+        plain = lambda b: 48 <= b <= 57 or 65 <= b <= 90 or 97 <= b <= 122 or b >= 128 or b in marks or b in b"\t\n\x0b\x0c\r "
+        distinct, top = len(set(found)), max(Counter(found).values(), default=0)
+        values = [kinds[k] / base for k in (1, 2, 4, 5, 6, 7, 8)]
+        values += [share(up(w) >= 2 and up(w) == ascii_(w) for w in found), share(len(w) > 1 and not plain(w[-1]) for w in found)]
+        values += [share(a == b for a, b in zip(found, found[1:])), share(ascii_(w) == 0 and not any(b >= 128 for b in w) for w in found), share(w[-1:] == b"!" for w in found)]
+        values += [1 - distinct / some, max(0.0, 1 - distinct / min(some, 60 * math.sqrt(some))), top / some, 1 - len(set(lines)) / max(1, len(lines))]
+        return [*values, *(math.log(v + 0.003) for v in values), math.log1p(len(raw)), math.log1p(n), base / some, max(1, len(lines)) / some]
+
+    real, labels = spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/labels.parquet")
+    model = quality.train(real, labels)
+    odd = ["", None, "A", "!! ??", "ABC abc ABC\n\nABC abc", "é É 日本", "a|b| c| 1 2", "x " * 500]
+    assert np.allclose(quality.features(pa.array(odd)), [numbers(t) for t in odd])
+    got = {r.doc_id: r.score for r in queries()["op10_quality"](spark, sf).collect()}
+    texts = {r.doc_id: r.text for r in real.collect()}
+    assert got.keys() == texts.keys()
+    for d, t in texts.items():
+        s = sum(w * (v - m) / k for w, v, m, k in zip(model.weight, numbers(t), model.mean, model.scale))
+        assert abs(got[d] - 1 / (1 + math.exp(-(model.slope * (s - model.cut) + math.log(quality.KEEP / (1 - quality.KEEP)))))) < 1e-6
+
+
+def test_pairs_are_ranked_by_logistic_loss():
+    rng = np.random.default_rng(3)
+    x = rng.normal(size=(300, 4))
+    y = (x @ np.array([2.0, -1.0, 0.0, 0.5]) + rng.logistic(size=300) > -1).astype(int)
+    model = quality.BradleyTerry(x, y)
+    z = (x - model.mean) / model.scale
+    good, bad = z[y == 1], z[y == 0]
+    loss = lambda w: float(np.mean(np.logaddexp(0, -((good[:, None, :] - bad[None, :, :]) @ w))))
+    # no small step in any direction makes all pairs' loss much lower
+    assert all(loss(model.weight) < loss(model.weight + d) + 0.01 for d in 0.3 * np.vstack([np.eye(4), -np.eye(4)]))
+    s = np.sort(z @ model.weight)
+    assert (s < model.cut).sum() == (y == 0).sum()

@@ -85,9 +85,10 @@ def test_classifier_edges(spark, real, labels):
 def test_nonnegative_risk_learns_from_positives_alone():
     rng = np.random.default_rng(0)
     truth = rng.random(4000) < 0.2
-    rows_ = [np.array([0]) if t else np.array([1]) if rng.random() < 0.5 else np.array([], int) for t in truth]
+    held = np.where(truth, 0, np.where(rng.random(4000) < 0.5, 1, -1))
+    x = toxicity.Presence(np.flatnonzero(held >= 0), held[held >= 0], 4000, 2)
     positive = (truth & (rng.random(4000) < 0.3)).astype(float)
-    model = toxicity.PositiveUnlabelled(np.array([5, 9], np.uint64), 0.2).fit(rows_, positive, np.ones(4000))
+    model = toxicity.PositiveUnlabelled(np.array([5, 9], np.uint64), 0.2).fit(x, positive, np.ones(4000))
     p = lambda x: 1 / (1 + np.exp(-(model.bias + sum(model.weight[i] for i in x))))
     assert p([0]) > 0.7 and p([1]) < 0.1 and p([]) < 0.1
 
