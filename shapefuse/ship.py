@@ -2,12 +2,14 @@
 
 from __future__ import annotations
 
+import re
 import tempfile
 import uuid
 import zipfile
 from pathlib import Path
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import types as T
 
 _sent: set[str] = set()
 
@@ -27,9 +29,26 @@ def ship(spark: SparkSession) -> None:
 
 
 def mapped(df: DataFrame, function, schema) -> DataFrame:
-    """mapInArrow with a function of this package."""
+    """mapInArrow with a function of this package. Columns may have any names: Spark's own method takes no dots or back
+    quotes in them, so such columns go by other names on the way."""
     ship(df.sparkSession)
-    return df.mapInArrow(function, schema)
+    odd = {c: f"odd_{i}_{uuid.uuid4().hex}" for i, c in enumerate(df.columns) if not re.fullmatch(r"\w+", c)}
+    if not odd:
+        return df.mapInArrow(function, schema)
+    names = df.columns
+    plain = df.toDF(*[odd.get(c, c) for c in names])
+    if not isinstance(schema, T.StructType):
+        return plain.mapInArrow(_renamed(function, names, {}), schema)
+    made = T.StructType([T.StructField(odd.get(f.name, f.name), f.dataType, f.nullable) for f in schema.fields])
+    return plain.mapInArrow(_renamed(function, names, odd), made).toDF(*schema.names)
+
+
+def _renamed(function, names: list[str], odd: dict[str, str]):
+    def run(batches):
+        for batch in function(b.rename_columns(names) for b in batches):
+            yield batch.rename_columns([odd.get(n, n) for n in batch.schema.names])
+
+    return run
 
 
 def shared_folder(spark: SparkSession) -> str:
