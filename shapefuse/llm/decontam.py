@@ -10,6 +10,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from shapefuse.llm.cluster import col, cut, flag_likely, fresh, salted_join
 from shapefuse.llm.textbytes import ALNUM, Words, blocks, mix, spaced, words
@@ -26,9 +27,6 @@ BROADCAST_DIGESTS = 100_000
 #: Rows that a task hands out at once.
 ROWS = 8192
 
-#: Words after A-Z become small: `[^\x00-\x2F\x3A-\x60\x7B-\x7F]+`; here before they do.
-WORD = r"[^\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+"
-
 
 def shingles(found: Words, size: int) -> tuple[np.ndarray, np.ndarray]:
     """Hashes of all ``size``-word shingles by first word, and whether each lies in one row."""
@@ -207,14 +205,25 @@ def find_windows(docs: DataFrame, benchmark: DataFrame, text: str = "text", item
     """
     docs = docs.drop(name) if name in docs.columns else docs
     found = _found(docs, benchmark, text, item, bench_text)
-    digest, flag = fresh(docs, "digest", "flag")
-    rows = flag_likely(docs.withColumn(digest, _digest(text)), digest, found, "digest", flag)
+    digest, flag, many = fresh(docs, "digest", "flag", "many")
+    counted = mapped(docs.withColumn(digest, _digest(text)), _word_counts(text, many), T.StructType([*docs.schema.fields, T.StructField(digest, T.StringType()), T.StructField(many, T.LongType())]))
+    rows = flag_likely(counted, digest, found, "digest", flag)
     hit = salted_join(rows.where(F.col(flag)).drop(flag), found.select(F.col("digest").alias(digest), F.struct("n_hit", "spans", "items").alias(name)), digest, "left")
     rest = rows.where(~F.col(flag)).drop(flag).withColumn(name, F.lit(None).cast(hit.schema[name].dataType))
     every = hit.select(*[col(c) for c in rest.columns]).unionByName(rest)
-    n_words = F.coalesce(F.regexp_count(col(text), F.lit(WORD)), F.lit(0)).cast("long")
-    made = F.struct(n_words.alias("n_words"), F.coalesce(F.col(name)["n_hit"], F.lit(0)).alias("n_hit"), F.coalesce(F.col(name)["spans"], F.array().cast("array<struct<first: bigint, end: bigint>>")).alias("spans"), F.coalesce(F.col(name)["items"], F.array().cast("array<string>")).alias("items"))
-    return every.withColumn(name, made).drop(digest)
+    made = F.struct(F.col(many).alias("n_words"), F.coalesce(F.col(name)["n_hit"], F.lit(0)).alias("n_hit"), F.coalesce(F.col(name)["spans"], F.array().cast("array<struct<first: bigint, end: bigint>>")).alias("spans"), F.coalesce(F.col(name)["items"], F.array().cast("array<string>")).alias("items"))
+    return every.withColumn(name, made).drop(digest, many)
+
+
+def _word_counts(text: str, name: str):
+    """Adds the number of words of a text."""
+
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            made = [np.diff(words(raw, at, ALNUM).rows) for _, _, raw, at in blocks(batch.column(batch.schema.names.index(text)))]
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(np.concatenate([np.zeros(0, np.int64), *made]), pa.int64())], names=[*batch.schema.names, name])
+
+    return count
 
 
 def decontaminate(docs: DataFrame, benchmark: DataFrame, text: str = "text", item: str = "item_id", bench_text: str = "text") -> DataFrame:
