@@ -175,12 +175,12 @@ def _(s, d):
     return reduce(DataFrame.unionByName, [checks.field_report(schema_of(s, d, c)).select(F.lit(c).alias("collection"), "*") for c in ("C1", "C4")])
 
 
-@query("path_coverage", f"SELECT 'whole' AS form, NULL AS path WHERE false UNION ALL SELECT 'frequent', path FROM {D.schema('C4')} s GROUP BY path HAVING sum(occurrences) < 0.3 * (SELECT count(*) FROM documents)")
+@query("path_coverage", f"SELECT 'whole' AS form, NULL AS path WHERE false UNION ALL SELECT 'frequent', path FROM {D.schema('C4')} s GROUP BY path HAVING sum(occurrences) < 0.5 * (SELECT count(*) FROM documents)")
 def _(s, d):
     """Paths of the data that a schema lacks: none for the merged one, those of few values for a skeleton."""
     df = collection(s, d, "C4")
     whole = checks.covers_paths(infer_schema(df, "fold_tree").table, df).select(F.lit("whole").alias("form"), "path")
-    thin = B.frequent_skeleton(schema_of(s, d, "C4"), read_table(s, d, "documents").count(), 0.3)
+    thin = B.frequent_skeleton(schema_of(s, d, "C4"), read_table(s, d, "documents").count(), 0.5)
     return whole.unionByName(checks.covers_paths(thin, df).select(F.lit("frequent").alias("form"), "path"))
 
 
