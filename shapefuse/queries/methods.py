@@ -17,6 +17,7 @@ from shapefuse.fusion.census import aggregate, with_optional
 from shapefuse.fusion.strategies import STRATEGIES, census, infer_schema
 from shapefuse.maintain import parts, store
 from shapefuse.queries import sqltext as D
+from shapefuse.ship import scratch
 from shapefuse.sources import parse_checked, read_table
 from shapefuse.types import parse_type, render
 from shapefuse.workloads.collections import DIRTY_REASON, collection, sql_of
@@ -121,7 +122,10 @@ def _(s, d):
 @query("incremental_equals_full", f"SELECT {_SCHEMA} FROM {D.schema('C2')} s")
 def _(s, d):
     df = collection(s, d, "C2")
-    return _plain(with_optional(store.merge(*(census(df.where(f"doc_id % 3 = {k}")) for k in range(3)))))
+    kept = store.SchemaStore(s, scratch(s, "thirds"))
+    for k in range(3):
+        kept.append(df.where(f"doc_id % 3 = {k}"), f"third-{k}")
+    return _plain(kept.schema())
 
 
 @query("subtract_equals_rest", f"SELECT {_SCHEMA} FROM {D.schema_from(D.nodes(f'SELECT * FROM ({sql_of('C1')}) x WHERE doc_id % 4 <> 0'))} s")
@@ -133,12 +137,11 @@ def _(s, d):
 @query("partition_refresh", f"SELECT {_SCHEMA} FROM {D.schema('C1')} s")
 def _(s, d):
     df = collection(s, d, "C1").withColumn("part", F.substring(F.get_json_object("json", "$.created"), 1, 7))
-    stale = parts.census_by_part(df.where("doc_id % 2 = 0"), "part")
-    changed = "1995-03"
-    kept = stale.where(F.col("part") != changed).select(*stale.columns)
-    other = parts.census_by_part(df.where("doc_id % 2 = 1"), "part").where(F.col("part") != changed)
-    fresh = parts.census_by_part(df.where(F.col("part") == changed), "part")
-    return _plain(with_optional(aggregate(kept.unionByName(other).unionByName(fresh).drop("part"))))
+    # a store of the months as they were, when half of one was missing; then that month alone is counted again
+    kept = store.SchemaStore(s, scratch(s, "months"))
+    kept.write(df.where("part != '1995-03' OR doc_id % 2 = 0"), "part")
+    kept.refresh(df, "part", ["1995-03"])
+    return _plain(kept.schema())
 
 
 _PARTS = f"SELECT CAST(c.doc_id * 4 // (SELECT count(*) FROM documents) AS BIGINT) AS part_id, c.doc_id, c.json FROM ({sql_of('C4')}) c"

@@ -304,3 +304,36 @@ def test_no_machine_local_folder_on_a_cluster(spark):
 
     with pytest.raises(RuntimeError, match="checkpoint"):
         ship.shared_folder(Session())
+
+
+def test_sinks_and_provenance(spark, tmp_path):
+    from shapefuse.apply.paths import project_paths
+    from shapefuse.sinks import discard, write_schema, write_typed
+    from shapefuse.sources import with_source
+
+    df = values(spark, ['{"a": 1, "k": "x"}', '{"a": 2, "k": "y"}', '{"k": "y"}'])
+    schema = infer_schema(df).table
+    write_schema(schema, str(tmp_path / "schema"))
+    assert to_tree(spark.read.parquet(str(tmp_path / "schema"))) == parse_type("{a?: Num, k: Str}")
+    typed = project_paths(df, schema, {"a": "$.a", "k": "$.k"})
+    write_typed(typed, str(tmp_path / "typed"), "k")
+    back = spark.read.parquet(str(tmp_path / "typed"))
+    assert {tuple(r) for r in back.select("doc_id", "a", "k").collect()} == {(0, 1.0, "x"), (1, 2.0, "y"), (2, None, "y")}
+    assert {p.name for p in (tmp_path / "typed").iterdir() if p.is_dir()} == {"k=x", "k=y"}
+    found = with_source(spark.read.text(str(tmp_path / "typed" / "k=x"))).select("source_file").distinct().collect()
+    assert len(found) == 1 and "k=x" in found[0].source_file
+    discard(typed)
+    (tmp_path / "in").mkdir()
+    (tmp_path / "in" / "a.json").write_text('{"a": 1}\n')
+    (tmp_path / "in" / "b.json").write_text('{"b": 1}\n')
+    named = {r.path: r.n_sources for r in parts.path_sources(read_json_lines(spark, str(tmp_path / "in"))).collect()}
+    assert named == {"$": 2, "$.a": 1, "$.b": 1}
+
+
+def test_rejection_rate_and_recall_curve(spark, sf):
+    from shapefuse.measures import recall_curve, rejection_rate
+
+    assert rejection_rate(spark.createDataFrame([(True,), (False,), (False,), (False,)], "accepted boolean")).first()[0] == 0.75
+    curve = recall_curve(collection(spark, sf, "C4")).orderBy("percent").collect()
+    assert [r.percent for r in curve] == [1, 10, 100] and curve[-1].recall == 1 and curve[-1].wrong_mandatory == 0
+    assert all(a.recall <= b.recall for a, b in zip(curve, curve[1:]))
