@@ -412,3 +412,21 @@ def test_pairs_are_ranked_by_logistic_loss():
     assert all(loss(model.weight) < loss(model.weight + d) + 0.01 for d in 0.3 * np.vstack([np.eye(4), -np.eye(4)]))
     s = np.sort(z @ model.weight)
     assert (s < model.cut).sum() == (y == 0).sum()
+
+
+def test_native_operators_run_no_python_before_their_cuts_either(spark, sf, monkeypatch):
+    real = spark.read.parquet(f"{sf}/documents.parquet")
+    talk = spark.read.parquet(f"{sf}/conversations.parquet").limit(50).unionByName(spark.createDataFrame([(1, 900, "user", "> a\n> b\nc")], "conv_id long, turn long, role string, text string").select("conv_id", "turn", "role", "text"))
+    plans = []
+
+    def noted(df):
+        plans.append(df._jdf.queryExecution().optimizedPlan().toString() + df._jdf.queryExecution().executedPlan().toString())
+        return cluster.cut(df)
+
+    for module in (mixing, chat):
+        monkeypatch.setattr(module, "cut", noted)
+    for out in (mixing.op5_mixing(real), mixing.in_order(mixing.mix_sources(real)), sharding.op7_sharding(real), sharding.shard_by_bytes(real), chat.op9_chat(talk)):
+        plans.append(out._jdf.queryExecution().executedPlan().toString())
+    assert len(plans) > 8
+    for plan in plans:
+        assert not any(x in plan for x in ("Python", "Pandas", "MapInArrow", "Cartesian"))
