@@ -8,7 +8,6 @@ import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql.streaming import StatefulProcessor
 
 from shapefuse.census.explode import _explode, nodes_of, step
 from shapefuse.infer.value import BadValue, load_json
@@ -132,31 +131,12 @@ def findings(sdf: DataFrame, schema: DataFrame) -> DataFrame:
     return new.unionByName(lost)
 
 
-class _First(StatefulProcessor):
-    """Hands out the first row of a key and remembers that it did."""
-
-    def init(self, handle) -> None:
-        self.seen = handle.getValueState("seen", "seen boolean")
-
-    def handleInputRows(self, key, rows, timerValues) -> Iterator[pd.DataFrame]:
-        docs = [int(f["doc_id"].min()) for f in rows]
-        if not self.seen.exists():
-            self.seen.update((True,))
-            yield pd.DataFrame({"path": [key[0]], "kind": [key[1]], "finding": [key[2]], "doc_id": [min(docs)]})
-
-    def close(self) -> None:
-        pass
-
-
 def drift(sdf: DataFrame, schema: DataFrame) -> DataFrame:
     """(path, kind, finding, doc_id) once for every new path and kind, and for every field that was mandatory in the schema
-    and that some record lacks. The state is a mark for each finding; on a stream it needs the RocksDB state store, and
-    where the session has none set, the older form of the same operator is used."""
+    and that some record lacks. The state is a mark for each finding."""
     found = findings(sdf, schema).withColumn("kind", F.coalesce("kind", F.lit("")))
     groups = found.groupBy("path", "kind", "finding")
     shape = "path string, kind string, finding string, doc_id long"
-    if "RocksDB" in sdf.sparkSession.conf.get("spark.sql.streaming.stateStore.providerClass", ""):
-        return groups.transformWithStateInPandas(_First(), shape, "append", "none")
 
     def first(key: tuple, frames: Iterator[pd.DataFrame], state) -> Iterator[pd.DataFrame]:
         docs = [int(f["doc_id"].min()) for f in frames]
