@@ -228,15 +228,15 @@ def well_formed(json: str = "json") -> "F.Column":
 def recursive(df: DataFrame) -> DataFrame:
     """Counts by a recursive query over VARIANT: JVM only, a job per level, no stream.
 
-    Spark stops a recursion at spark.sql.cteRecursionRowLimit rows (a million if not set), with an error; a session
-    that runs this form over more nodes has to raise the limit. The two other forms have none.
+    Spark stops a recursion at spark.sql.cteRecursionRowLimit rows (a million if not set) with an error, unless the query
+    asks for all rows, as LIMIT ALL does here; so nothing has to be set for any number of nodes.
     """
     return df.sparkSession.sql(
         f"""WITH RECURSIVE t(doc_id, path, parent, is_field, depth, v) AS (
           SELECT doc_id, '$', CAST(NULL AS STRING), false, 0, parse_json(json) FROM {{df}}
           UNION ALL
           SELECT t.doc_id, concat(t.path, {_STEP}), t.path, e.key IS NOT NULL, t.depth + CASE WHEN e.key IS NULL THEN 0 ELSE 1 END, e.value FROM t, LATERAL variant_explode(t.v) e)
-        SELECT path, parent, is_field, depth, {kind_sql("v")} AS kind, count(*) AS n, min(doc_id) AS first_doc FROM t GROUP BY ALL""",
+        SELECT path, parent, is_field, depth, {kind_sql("v")} AS kind, count(*) AS n, min(doc_id) AS first_doc FROM (SELECT * FROM t LIMIT ALL) n GROUP BY ALL""",
         df=df.where(well_formed()),
     )
 

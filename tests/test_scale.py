@@ -17,3 +17,23 @@ def built_sides(df):
 
 def test_nodes_are_not_gathered_for_their_schema(spark, sf):
     assert built_sides(QUERIES["nodes_with_schema"](spark, sf))[:1] == ["Right"]
+
+
+@pytest.mark.parametrize("name", ["strategy_census_sql"])
+def test_recursion_has_no_row_limit(spark, sf, name):
+    from shapefuse.queries import methods
+
+    made, collection = [], methods.collection
+
+    def limited(*args):
+        df = collection(*args)
+        df.sparkSession.conf.set("spark.sql.cteRecursionRowLimit", "100")
+        made.append(df.count())
+        return df
+
+    methods.collection = limited
+    try:
+        rows = QUERIES[name](spark, sf).collect()
+    finally:
+        methods.collection = collection
+    assert made[0] > 100 and rows
