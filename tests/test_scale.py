@@ -19,7 +19,7 @@ def test_nodes_are_not_gathered_for_their_schema(spark, sf):
     assert built_sides(QUERIES["nodes_with_schema"](spark, sf))[:1] == ["Right"]
 
 
-@pytest.mark.parametrize("name", ["strategy_census_sql"])
+@pytest.mark.parametrize("name", ["strategy_census_sql", "strategy_dirty_census_sql"])
 def test_recursion_has_no_row_limit(spark, sf, name):
     from shapefuse.queries import methods
 
