@@ -37,3 +37,12 @@ def test_recursion_has_no_row_limit(spark, sf, name):
     finally:
         methods.collection = collection
     assert made[0] > 100 and rows
+
+
+def test_naive_reduce_takes_any_number_of_values(spark):
+    from shapefuse.fusion.strategies import infer_schema
+
+    texts = """'[1]', '["x", null]', '{"a": 1}', '{', '{"b": [[]]}', '[1]'"""
+    many = spark.range(1_000_050).selectExpr("id AS doc_id", f"""CASE WHEN id < 6 THEN element_at(array({texts}), int(id) + 1) WHEN id = 1000049 THEN '{{"late": true}}' ELSE '5' END AS json""")
+    tree = infer_schema(many, "naive_reduce").tree
+    assert tree == infer_schema(many).tree and "late" in tree.parts["Rec"].fields
