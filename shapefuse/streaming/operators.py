@@ -2,14 +2,17 @@
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
 
 import pandas as pd
 import pyarrow as pa
+from py4j.java_gateway import get_field
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from shapefuse.census.explode import _explode, nodes_of, step
+from shapefuse.census.explode import TRIE_NODES, _explode, scan, step
+from shapefuse.fusion.trie import CountingTrie
 from shapefuse.infer.value import BadValue, load_json
 from shapefuse.maintain.store import SchemaStore
 from shapefuse.ship import mapped, scratch
@@ -20,7 +23,11 @@ from shapefuse.workloads.collections import SPARK, feed
 def feed_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
     """(doc_id, ts, json) of the feed collection as a file stream over the events."""
     schema = spark.read.parquet(f"{sf_dir}/events.parquet").schema
-    events = spark.readStream.schema(schema).option("maxFilesPerTrigger", 4).parquet(f"{sf_dir}/events[.]parquet")
+    return feed_of(spark.readStream.schema(schema).option("maxFilesPerTrigger", 4).parquet(f"{sf_dir}/events[.]parquet"))
+
+
+def feed_of(events: DataFrame) -> DataFrame:
+    """(doc_id, ts, json) of the feed collection from its events, as a table or a stream."""
     value = feed(SPARK).split("AS doc_id, ", 1)[1].rsplit(" AS json FROM events", 1)[0]
     # event time as an instant whose UTC reading is the column's, whatever the session's time zone
     at = F.expr("timestamp_micros(timestampdiff(MICROSECOND, TIMESTAMP_NTZ'1970-01-01 00:00:00', ts))")
@@ -32,53 +39,92 @@ def stream_nodes(sdf: DataFrame) -> DataFrame:
     return mapped(sdf.select("doc_id", "json"), _explode, "doc_id long, pos_path string, path string, parent string, depth int, kind string")
 
 
-def _timed_nodes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
-        rows = []
-        for doc, ts, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2).to_pylist()):
-            try:
-                rows += [(doc, ts, path, kind) for _, path, _, _, kind in nodes_of(load_json(text))]
-            except BadValue:
-                continue
-        if rows:
-            cols = list(zip(*rows))
-            yield pa.RecordBatch.from_arrays([pa.array(cols[0], pa.int64()), pa.array(cols[1], batch.schema.field(1).type), pa.array(cols[2], pa.string()), pa.array(cols[3], pa.string())], names=["doc_id", "ts", "path", "kind"])
-
-
-def timed_nodes(sdf: DataFrame) -> DataFrame:
-    """(doc_id, ts, path, kind): all nodes of a value carry its event time, so late ones are kept or dropped together."""
+def _pane_counts(pane: int):
+    names = ("ts", "path", "kind", "n")
+
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        tries: dict[int | None, tuple[CountingTrie, list]] = {}
+        kind = pa.timestamp("us")
+
+        def out() -> Iterator[pa.RecordBatch]:
+            rows = [(last[0], path, k, n) for trie, last in tries.values() for path, _, _, _, k, n, _ in trie.rows()]
+            tries.clear()
+            for i in range(0, len(rows), 50_000):
+                ts, path, k, n = zip(*rows[i : i + 50_000])
+                yield pa.RecordBatch.from_arrays([pa.array(ts, pa.int64()).cast(kind), pa.array(path, pa.string()), pa.array(k, pa.string()), pa.array(n, pa.int64())], names=list(names))
+
+        for batch in batches:
+            kind = batch.schema.field(0).type
+            for ts, text in zip(batch.column(0).cast(pa.int64()).to_pylist(), batch.column(1).to_pylist()):
+                try:
+                    value = load_json(text)
+                except BadValue:
+                    continue
+                at = None if ts is None else ts // pane
+                held = tries.get(at)
+                if held is None:
+                    held = tries[at] = (CountingTrie(), [ts])
+                elif ts is not None and ts > held[1][0]:
+                    held[1][0] = ts
+                held[0].add(value)
+            if sum(trie.size for trie, _ in tries.values()) > TRIE_NODES:
+                yield from out()
+        yield from out()
+
+    return count
+
+
+def pane_counts(sdf: DataFrame, width: str, slide: str | None = None) -> DataFrame:
+    """(ts, path, kind, n): partial counts of the nodes of values whose event times no window of that width and slide tells
+    apart; ts is the latest of them, so watermarks move as they do by single values, and all of them are kept or dropped
+    together."""
+    parse = sdf.sparkSession._jvm.org.apache.spark.sql.catalyst.util.IntervalUtils.fromIntervalString
+    micros = [get_field(x, "days") * 86_400_000_000 + get_field(x, "microseconds") for x in map(parse, (width, slide or width))]
     kind = sdf.schema["ts"].dataType.simpleString()
-    return mapped(sdf.select("doc_id", "ts", "json"), _timed_nodes, f"doc_id long, ts {kind}, path string, kind string")
+    return mapped(sdf.select("ts", "json"), _pane_counts(math.gcd(*micros)), f"ts {kind}, path string, kind string, n long")
 
 
 def stream_census(sdf: DataFrame) -> DataFrame:
     """Running counts over the whole stream; the state is a row per path and kind."""
-    return stream_nodes(sdf).groupBy("path", "kind").agg(F.count(F.lit(1)).alias("n"))
+    return scan(sdf).groupBy("path", "kind").agg(F.sum("n").alias("n"))
 
 
 def windowed_census(sdf: DataFrame, width: str, slide: str | None = None, late: str = "1 hour") -> DataFrame:
-    nodes = timed_nodes(sdf).withWatermark("ts", late)
+    counts = pane_counts(sdf, width, slide).withWatermark("ts", late)
     at = F.window("ts", width, slide) if slide else F.window("ts", width)
-    return nodes.groupBy(at.alias("w"), "path", "kind").agg(F.count(F.lit(1)).alias("n"))
+    return counts.groupBy(at.alias("w"), "path", "kind").agg(F.sum("n").alias("n"))
 
 
-def collect_stream(sdf: DataFrame, mode: str) -> DataFrame:
-    """Runs a stream over what is there now and gives its result as a table, by way of files in the shared folder.
+class Collected:
+    """A stream's result as a table, by way of files in the shared folder: each run takes what is there now and wasn't before.
 
     Each micro-batch replaces the files of its own number, so one that runs again counts once. In complete mode the
     last batch holds the result, in the others all of them do.
     """
-    spark, path = sdf.sparkSession, scratch(sdf.sparkSession, "stream")
-    done: list[int] = []
 
-    def put(batch: DataFrame, number: int) -> None:
-        batch.write.mode("overwrite").parquet(f"{path}/batch={number}")
-        done.append(number)
+    def __init__(self, sdf: DataFrame, mode: str) -> None:
+        self.sdf, self.mode, self.path = sdf, mode, scratch(sdf.sparkSession, "stream")
+        self.done: list[int] = []
+
+    def run(self) -> None:
+        def put(batch: DataFrame, number: int) -> None:
+            batch.write.mode("overwrite").parquet(f"{self.path}/batch={number}")
+            self.done.append(number)
 
-    sdf.writeStream.foreachBatch(put).outputMode(mode).option("checkpointLocation", f"{path}-offsets").trigger(availableNow=True).start().awaitTermination()
-    if not done:
-        return spark.createDataFrame([], sdf.schema)
-    return spark.read.schema(sdf.schema).parquet(*[f"{path}/batch={k}" for k in (done[-1:] if mode == "complete" else sorted(set(done)))])
+        self.sdf.writeStream.foreachBatch(put).outputMode(self.mode).option("checkpointLocation", f"{self.path}-offsets").trigger(availableNow=True).start().awaitTermination()
+
+    def table(self) -> DataFrame:
+        spark = self.sdf.sparkSession
+        if not self.done:
+            return spark.createDataFrame([], self.sdf.schema)
+        return spark.read.schema(self.sdf.schema).parquet(*[f"{self.path}/batch={k}" for k in (self.done[-1:] if self.mode == "complete" else sorted(set(self.done)))])
+
+
+def collect_stream(sdf: DataFrame, mode: str) -> DataFrame:
+    """Runs a stream over what is there now and gives its result as a table."""
+    out = Collected(sdf, mode)
+    out.run()
+    return out.table()
 
 
 def maintain(sdf: DataFrame, store: SchemaStore, checkpoint: str) -> None:
