@@ -46,3 +46,39 @@ def test_naive_reduce_takes_any_number_of_values(spark):
     many = spark.range(1_000_050).selectExpr("id AS doc_id", f"""CASE WHEN id < 6 THEN element_at(array({texts}), int(id) + 1) WHEN id = 1000049 THEN '{{"late": true}}' ELSE '5' END AS json""")
     tree = infer_schema(many, "naive_reduce").tree
     assert tree == infer_schema(many).tree and "late" in tree.parts["Rec"].fields
+
+
+def test_known_paths_are_sent_to_the_streams_nodes(spark, sf, monkeypatch):
+    from shapefuse.queries import relational
+
+    seen = []
+    monkeypatch.setattr(relational.S, "collect_stream", lambda sdf, mode: seen.append(sdf._jdf.queryExecution().analyzed().toString()) or spark.createDataFrame([], sdf.schema))
+    QUERIES["stream_validate"](spark, sf)
+    assert "ResolvedHint (strategy=broadcast)" in seen[0]
+
+
+def test_closed_form_where_claims_lack_nodes(spark, sf, tmp_path):
+    import duckdb
+    from shapefuse.queries import all_sql
+
+    lines = spark.createDataFrame([(4, 1, "N"), (4, 2, "R"), (5, 1, "A"), (5, 1, "R")], "l_orderkey long, l_partkey long, l_returnflag string")
+    lines.coalesce(1).write.parquet(f"{tmp_path}/lineitem.parquet")
+    (tmp_path / "labels.parquet").symlink_to(f"{sf}/labels.parquet")
+    duck = duckdb.connect()
+    duck.execute(f"CREATE VIEW lineitem AS SELECT * FROM '{tmp_path}/lineitem.parquet/*.parquet'")
+    got = [tuple(r) for r in QUERIES["keyed_claims_closed_form"](spark, str(tmp_path)).collect()]
+    assert got == duck.execute(all_sql()["keyed_claims_closed_form"]).fetchall() == [(37,)]
+
+
+def test_streams_count_by_panes(spark, sf):
+    from pyspark.sql import functions as F
+    from shapefuse.sources import read_table
+    from shapefuse.streaming import operators as S
+
+    feed = S.feed_of(read_table(spark, sf, "events"))
+    nodes = S.stream_nodes(feed).join(feed.select("doc_id", "ts"), "doc_id")
+    for width, slide in (("1 day", None), ("1 day", "6 hours"), ("10 hours", "4 hours")):
+        got = S.windowed_census(feed, width, slide)
+        want = nodes.groupBy(F.window("ts", width, slide).alias("w"), "path", "kind").agg(F.count(F.lit(1)).alias("n"))
+        assert got.exceptAll(want).isEmpty() and want.exceptAll(got).isEmpty()
+        assert S.pane_counts(feed, width, slide).agg(F.max("ts")).first() == feed.agg(F.max("ts")).first()
