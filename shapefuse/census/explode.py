@@ -214,30 +214,60 @@ def kind_sql(v: str) -> str:
     return f"CASE WHEN {s} LIKE 'OBJECT%' THEN 'Rec' WHEN {s} LIKE 'ARRAY%' THEN 'Arr' WHEN {s} = 'VOID' THEN 'Null' WHEN {s} = 'BOOLEAN' THEN 'Bool' WHEN {s} = 'STRING' THEN 'Str' ELSE 'Num' END"
 
 
-_STEP = r"""CASE WHEN e.key IS NULL THEN '[*]' WHEN e.key RLIKE '^[A-Za-z0-9_]+$' THEN concat('.', e.key) ELSE concat('."', replace(replace(e.key, '\\', '\\\\'), '"', '\\"'), '"') END"""
+_STEP = r"""CASE WHEN e.key IS NULL THEN '[*]' WHEN e.key RLIKE '^[A-Za-z0-9_]+\\z' THEN concat('.', e.key) ELSE concat('."', replace(replace(e.key, '\\', '\\\\'), '"', '\\"'), '"') END"""
+
+
+def _parsed(json: "F.Column", before: str, behind: str) -> "F.Column":
+    return F.try_parse_json(F.concat(F.lit(before), json, F.lit(behind))).isNotNull()
+
+
+def well_begun(json: str = "json") -> "F.Column":
+    """Whether a text is well-formed up to where an array around it ends, so that all its tokens are unless it ends early."""
+    text = F.col(json)
+    return _parsed(text, "[", "]") & ~(text.contains("\\u") & text.rlike(LONE_SURROGATE))
 
 
 def well_formed(json: str = "json") -> "F.Column":
     """What the scan takes for a value, in Spark's functions. VARIANT parsing stops after the first value; text behind it
     breaks at least one of two ways to wrap the whole, as an element and as a field."""
-    text = F.col(json)
-    whole = F.try_parse_json(F.concat(F.lit("["), text, F.lit("]"))).isNotNull() & F.try_parse_json(F.concat(F.lit('{"v":'), text, F.lit("}"))).isNotNull()
-    return whole & ~text.rlike(LONE_SURROGATE)
+    return well_begun(json) & _parsed(F.col(json), '{"v":', "}")
+
+
+#: Tokens of a well-formed text without escaped quotes: keys, strings, numbers, booleans. Its groups hold what stays.
+TOKEN = r'("[^"]*+"\s*+:)|(")[^"]*+(")|-?[0-9][-+.0-9eE]*+|(?:tru|fals)(e)'
+
+
+def plain_shape(json: str = "json") -> "F.Column":
+    """A well-begun text with its strings empty, its numbers 0 and its booleans true: the same keys, kinds and lengths, so
+    the same nodes, and well-formed exactly if the text is. Control characters, which a string in it can't hold, stand for
+    escapes and mark tokens."""
+    text = F.replace(F.replace(F.col(json), F.lit("\\\\"), F.lit("\x02b")), F.lit('\\"'), F.lit("\x02q"))
+    text = F.regexp_replace(text, TOKEN, "$1$2$3$4\x03")
+    for old, new in ((":\x03", ":"), ('""\x03', '""'), ("e\x03", "true"), ("\x03", "0"), ("\x02q", '\\"'), ("\x02b", "\\\\")):
+        text = F.replace(text, F.lit(old), F.lit(new))
+    return text
 
 
 def recursive(df: DataFrame) -> DataFrame:
     """Counts by a recursive query over VARIANT: JVM only, a job per level, no stream.
 
+    A recursion writes all its rows and runs its first step twice. So values of one shape go through it once, with their
+    number and least id, and shapes are written before; that is exact, and helps as far as shapes repeat. Rows of leaves
+    don't carry their VARIANT, which holds all keys of the value.
     Spark stops a recursion at spark.sql.cteRecursionRowLimit rows (a million if not set) with an error, unless the query
-    asks for all rows, as LIMIT ALL does here; so nothing has to be set for any number of nodes.
+    asks for all rows, as LIMIT ALL does here, and at a hundred levels unless it names more; so nothing has to be set.
     """
+    path = scratch(df.sparkSession, "shapes")
+    shapes = df.where(well_begun()).groupBy(plain_shape().alias("json")).agg(F.count(F.lit(1)).alias("n"), F.min("doc_id").alias("first_doc"))
+    shapes.write.parquet(path)
     return df.sparkSession.sql(
-        f"""WITH RECURSIVE t(doc_id, path, parent, is_field, depth, v) AS (
-          SELECT doc_id, '$', CAST(NULL AS STRING), false, 0, parse_json(json) FROM {{df}}
+        f"""WITH RECURSIVE t(n, first_doc, path, parent, is_field, depth, kind, v) MAX RECURSION LEVEL 1001 AS (
+          SELECT n, first_doc, '$', CAST(NULL AS STRING), false, 0, {kind_sql("v")}, v FROM (SELECT n, first_doc, parse_json(json) AS v FROM {{shapes}}) s
           UNION ALL
-          SELECT t.doc_id, concat(t.path, {_STEP}), t.path, e.key IS NOT NULL, t.depth + CASE WHEN e.key IS NULL THEN 0 ELSE 1 END, e.value FROM t, LATERAL variant_explode(t.v) e)
-        SELECT path, parent, is_field, depth, {kind_sql("v")} AS kind, count(*) AS n, min(doc_id) AS first_doc FROM (SELECT * FROM t LIMIT ALL) n GROUP BY ALL""",
-        df=df.where(well_formed()),
+          SELECT n, first_doc, path, parent, is_field, depth, kind, CASE WHEN kind IN ('Rec', 'Arr') THEN v END FROM (
+            SELECT t.n, t.first_doc, concat(t.path, {_STEP}) AS path, t.path AS parent, e.key IS NOT NULL AS is_field, t.depth + CASE WHEN e.key IS NULL THEN 0 ELSE 1 END AS depth, {kind_sql("e.value")} AS kind, e.value AS v FROM t, LATERAL variant_explode(t.v) e) s)
+        SELECT path, parent, is_field, depth, kind, sum(n) AS n, min(first_doc) AS first_doc FROM (SELECT * FROM t LIMIT ALL) n GROUP BY ALL""",
+        shapes=df.sparkSession.read.parquet(path).where(well_formed()),
     )
 
 

@@ -3,7 +3,9 @@
 import re
 
 import pytest
+from py4j.protocol import Py4JError
 
+from shapefuse.fusion.census import aggregate
 from shapefuse.queries import all_queries
 
 QUERIES = all_queries()
@@ -82,3 +84,45 @@ def test_streams_count_by_panes(spark, sf):
         want = nodes.groupBy(F.window("ts", width, slide).alias("w"), "path", "kind").agg(F.count(F.lit(1)).alias("n"))
         assert got.exceptAll(want).isEmpty() and want.exceptAll(got).isEmpty()
         assert S.pane_counts(feed, width, slide).agg(F.max("ts")).first() == feed.agg(F.max("ts")).first()
+
+
+def loop_rows(df):
+    """Rows of all steps of the recursions in a plan that ran."""
+    def below(plan):
+        for name in ("executedPlan", "plan"):
+            if plan.getClass().getSimpleName() in ("AdaptiveSparkPlanExec", "ShuffleQueryStageExec", "BroadcastQueryStageExec", "ResultQueryStageExec"):
+                try:
+                    return below(getattr(plan, name)())
+                except Py4JError:
+                    continue
+        own = plan.metrics().apply("numOutputRows").value() if plan.nodeName() == "UnionLoop" else 0
+        return own + sum(below(plan.children().apply(k)) for k in range(plan.children().size()))
+
+    return below(df._jdf.queryExecution().executedPlan())
+
+
+def test_recursion_takes_a_shape_once(spark):
+    from shapefuse.census import explode
+
+    texts = spark.range(3000).selectExpr("CASE WHEN id > 9 THEN id END AS doc_id", """concat('{"id": ', id - 1500, ', "s": "', id, '", "b": [', id % 2 = 0, ', {"k', id % 3, '\\\\\\\\": 1.5e-', id % 9, '}]}') AS json""")
+    got = explode.recursive(texts)
+    rows = sorted(map(str, got.collect()))
+    assert 0 < loop_rows(got) <= 100
+    assert rows == sorted(map(str, aggregate(explode.scan(texts)).select(got.columns).collect()))
+
+
+def test_recursion_on_odd_texts(spark):
+    from shapefuse.census import explode
+
+    texts = ["", " ", " 5 ", "null", "tru", "true", "01", "[1.]", "NaN", "[-0, 1E+5, true,false ,null]", "[ ]", "[]", "[0,0]", "1 2", "1,2", "1],[2", "],[", "1} ", '1,"a":2', "{}]", '"a"] \\', "\x03", "1]\x03", '{"x\x03":1}', '["a\\u0003"]', '{"a":1} x', '{"a":1,"a":2}', '{"a":1,"\\u0061":2}', '{"\\ud800":1}',
+             '{"\\u0022:":"\\\\"}', '{"a\\\\":"b\\\\\\""}', '{"q\\":1":"x\\":", "e":true, "1":-1}', '{"true" : \t[ 1 , "2"\n] }', '{"n\\n":{"":[[],{}]}}', '"' + 'x\\"\\\\' * 20_000 + '"']
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, json string")
+    got = explode.recursive(df)
+    assert sorted(map(str, got.collect())) == sorted(map(str, aggregate(explode.scan(df)).select(got.columns).collect()))
+
+
+def test_recursion_has_no_limit_of_a_hundred_levels(spark):
+    from shapefuse.census import explode
+
+    df = spark.createDataFrame([(1, "[" * 120 + "1" + "]" * 120)], "doc_id long, json string")
+    assert explode.recursive(df).count() == 121
